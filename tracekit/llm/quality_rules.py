@@ -24,7 +24,7 @@ COMMON = {
     "fr": "de la le et les des en un du une que est pour qui dans a par plus pas au sur ne se ce il sont avec son".split(),
 }
 #: Histogram distances above which a text fails, and the least characters and words for which they are looked at.
-MAX_CLASS, MAX_WORD, MIN_CHARS, MIN_WORDS = 0.20, 0.45, 200, 40
+MAX_CLASS, MAX_WORD, MIN_CHARS, MIN_WORDS = 0.25, 0.33, 200, 60
 _SYMBOLS = b"#*$%&|<>"
 _PUNCT = bytes(c for c in range(33, 127) if not chr(c).isalnum())
 _SPLIT = table(bytes([*range(0, 33), *_PUNCT]), lower=True)
@@ -44,6 +44,7 @@ _CLASS, _N_CLASS = _classes(), 7
 _IS_SYMBOL = np.isin(np.arange(256), list(_SYMBOLS))
 _LANGS = sorted(COMMON)
 _WORD_KEYS = {k: Words(pa.array([" ".join(v)]), FOLDED).hash for k, v in COMMON.items()}
+_UNIT = 1_000_000
 _WIDTH = max(map(len, COMMON.values())) + 1
 
 
@@ -80,7 +81,7 @@ def js_distance(p: np.ndarray, q: np.ndarray) -> np.ndarray:
 
 @dataclass
 class References:
-    """Counts by language (rows in the order of the language names), the last row for all other and unknown languages."""
+    """Mean histograms by language (rows in the order of the language names), the last row for all other and unknown languages."""
 
     classes: np.ndarray
     words: np.ndarray
@@ -91,7 +92,10 @@ def _lang_index(tags: list) -> np.ndarray:
 
 
 def fit_references(docs: DataFrame) -> References:
-    """Counts over every row of the corpus; only sums (a fixed number of cells per partition) are exchanged."""
+    """Sums of every text's normalised histograms, so long texts weigh no more than others; every row of the corpus
+    counts, and only sums (a fixed number of cells per partition) are exchanged, as whole numbers that add up alike in
+    any order.
+    """
     n = len(_LANGS) + 1
     width = _N_CLASS + len(_LANGS) * _WIDTH
 
@@ -101,6 +105,8 @@ def fit_references(docs: DataFrame) -> References:
             for a in range(0, batch.num_rows, 256):
                 part = batch.slice(a, 256)
                 c, w = histograms(part.column(1))
+                c = c * _UNIT // np.maximum(c.sum(-1, keepdims=True), 1)
+                w = w * _UNIT // np.maximum(w.sum(-1, keepdims=True), 1)
                 np.add.at(total, _lang_index(part.column(0).to_pylist()), np.c_[c, w.reshape(len(w), -1)])
         cells = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(cells, pa.int64()), pa.array(total.ravel()[cells], pa.int64())], names=["cell", "n"])

@@ -25,7 +25,7 @@ from tracekit.llm.textscan import FOLDED, U64, Words, grams, pack, planes, unpac
 
 N, PERCENT = 5, 75
 #: Sets in one part of a shard.
-PART = 3000
+PART = 400
 
 
 def sets_of(column, n: int = N) -> list[np.ndarray]:
@@ -107,13 +107,16 @@ def _record_fn(n: int, percent: int):
                 count = np.concatenate([unplanes(b[len(b) // 2 :], np.uint32) for b in blobs])
                 o = np.argsort(cell)
                 cell, count = cell[o] << U64(32), count[o]
-                for d, s in _chosen(left, ids, n):
+                chosen = _chosen(left, ids, n)
+                ends = np.cumsum([len(s) for _, s in chosen]).tolist()
+                at, found = _member(np.concatenate([s for _, s in chosen] or [np.zeros(0, U64)]) & U64(0xFFFFFFFF00000000), cell)
+                for (d, s), end in zip(chosen, ends):
                     k = len(s)
-                    at, many = _member(s & U64(0xFFFFFFFF00000000), cell)
+                    many = found[end - k : end]
                     alone = k - int(many.sum())
                     probe = k - -(-percent * k // 100) + 1 - alone
                     if probe > 0:
-                        t, c = s[many], count[at[many]]
+                        t, c = s[many], count[at[end - k : end][many]]
                         t = t[np.lexsort((t, c))]
                         index = k - -(-2 * percent * k // (100 + percent)) + 1 - alone
                         rows.append((d, k, probe, max(index, 0), planes(t)))

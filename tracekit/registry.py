@@ -1,5 +1,7 @@
 """Named queries over the given tables, and DuckDB SQL for those that SQL can express."""
 
+from tracekit.plans.oracles import ORACLE_SQL
+from tracekit.plans.queries import QUERIES
+
 FLAGSHIP = "flagship_recover"
-QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+__all__ = ["FLAGSHIP", "ORACLE_SQL", "QUERIES"]

@@ -69,21 +69,32 @@ def fixes(spark: SparkSession, sf_dir: str, fpl: int = 10, width: int = WIDTH, g
     rows = way.join(ends[0], "v_from").join(ends[1], "v_to").withColumn("s", F.explode(F.sequence(F.lit(0), F.lit(fpl - 1))))
     seq = F.col("legno") * fpl + F.col("s")
     at = lambda c: F.expr(f"(a{c} * ({fpl} - s) + b{c} * s) div {fpl}")
-    return rows.select("traj_id", seq.alias("seq"), F.timestamp_seconds(F.lit(1_704_067_200) + seq).alias("ts"), seq.cast("double").alias("t_s"), at("x").alias("x_mm"), at("y").alias("y_mm"), "legno", "is_stop")
+    rows = rows.select("traj_id", seq.alias("seq"), F.timestamp_seconds(F.lit(1_704_067_200) + seq).alias("ts"), seq.cast("double").alias("t_s"), at("x").alias("x_mm"), at("y").alias("y_mm"), "legno", "is_stop")
+    return rows
+
+
+def by_trip(df: DataFrame) -> DataFrame:
+    """Dealt by trip into the session's number of shuffle partitions.  Windows and kernels by trip, and joins with a
+    broadcast network, all keep this one exchange; an explicit number is not merged by size, since kernels cost far
+    more per byte than scans.
+    """
+    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), "traj_id")
 
 
 def add_noise(df: DataFrame, sigma_m: float, seed: str = "42") -> DataFrame:
     """Polar noise: uniform angle, zero-mean normal radius.  Drawn from a hash of (seed, traj_id, seq), so any
-    partitioning and any engine give the same offsets.
+    partitioning and any engine give the same offsets.  The exchange that follows also keeps these costly expressions
+    out of later joins' conditions.
     """
     if not sigma_m:
-        return df
+        return by_trip(df)
     digest = F.md5(F.concat_ws(":", F.lit(seed), F.col("traj_id"), F.col("seq")))
     u = [(F.conv(F.substring(digest, 8 * i + 1, 8), 16, 10).cast("long") + 0.5) / 4294967296.0 for i in range(3)]
     radius = sigma_m * F.sqrt(-2.0 * F.log(u[0])) * F.cos(2 * F.pi() * u[1])
     theta = 2 * F.pi() * u[2]
     df = df.withColumn("_r", radius).withColumn("_t", theta)
-    return df.withColumns({"x_mm": (F.col("x_mm") + F.round(1000.0 * F.col("_r") * F.cos("_t"))).cast("long"), "y_mm": (F.col("y_mm") + F.round(1000.0 * F.col("_r") * F.sin("_t"))).cast("long")}).drop("_r", "_t")
+    df = df.withColumns({"x_mm": (F.col("x_mm") + F.round(1000.0 * F.col("_r") * F.cos("_t"))).cast("long"), "y_mm": (F.col("y_mm") + F.round(1000.0 * F.col("_r") * F.sin("_t"))).cast("long")}).drop("_r", "_t")
+    return by_trip(df)
 
 
 def noisy(spark: SparkSession, sf_dir: str, sigma_m: float = 20, fpl: int = 10, gaps: bool = False) -> DataFrame:

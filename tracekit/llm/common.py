@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Compressed bytes that one document block aims at.
-BLOCK_BYTES = 16 << 20
-MIN_BLOCKS = 64
+BLOCK_BYTES = 8 << 20
+MIN_BLOCKS = 128
 UNKNOWN_SIZE = 1 << 58
 
 

@@ -6,9 +6,8 @@ smoothed towards its domain, that towards its address suffix, that towards all r
 aggregation over all rows; a row's own share is taken out of its prior.
 """
 
-from __future__ import annotations
-
 import re
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -17,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracekit.llm import common
-from tracekit.llm.textscan import buffer_of
+from tracekit.llm.textscan import buffer_of, release
 
 BITS = 15
 #: Labelled rows that the trigram model is fitted on, about.
@@ -114,6 +113,7 @@ def _counts(df: DataFrame, model: Model, text: str, html: bool) -> tuple[DataFra
         for a in range(0, len(rows), 10_000):
             kind, key, value = zip(*rows[a : a + 10_000])
             yield pa.RecordBatch.from_arrays([pa.array(kind, pa.int32()), pa.array(key, pa.string()), pa.array(value, pa.list_(pa.float64()))], names=["kind", "key", "c"])
+        release()
 
     sums = [F.sum(F.round(F.col("c")[i] * 1e6).cast("long")) for i in range(n)]  # whole numbers: any order gives the same sum
     seen = common.cut(df.select("_host", "_declared", text).mapInArrow(run, "kind int, key string, c array<double>").groupBy("kind", "key").agg(F.array(*sums).alias("c")))
@@ -145,30 +145,31 @@ def identify(df: DataFrame, model: Model, url, declared, text: str = "text", htm
         host = F.broadcast(host)
     keep = [c for c in (keep or df.columns) if c not in ("lang", "confidence", "text_lang", "host_lang", "_host", "_declared")]
     joined = df.select(*keep, "_host", "_declared", F.col(text).alias("_text")).join(host, F.col("_host") == F.col("host"), "left")
-    joined = joined.select(*keep, "_declared", "_text", "c_host", "c_domain", "c_suffix")
-    k = len(keep)
 
-    def run(batches):
-        for batch in batches:
-            col = _plain(batch.column(k + 1)) if html else batch.column(k + 1)
-            ll, size = likelihoods(col, model)
-            own = _softmax(ll) * (size > 0)[:, None]
-            prior = np.broadcast_to(base, ll.shape)
-            for i in (k + 4, k + 3, k + 2):  # suffix, domain, host
-                c = np.array([x or [0] * n for x in batch.column(i).to_pylist()], np.float64).reshape(-1, n) / 1e6
-                c = np.maximum(c - own, 0.0)
-                prior = (c + SMOOTHING * prior) / (c.sum(1, keepdims=True) + SMOOTHING)
-            post = _softmax(ll + np.log(prior) + told[[primary(d, langs) for d in batch.column(k).to_pylist()]]) if len(ll) else ll
-            best = post.argmax(1) if len(ll) else np.zeros(0, int)
-            none = size == 0
-            arrays = [batch.column(i) for i in range(k)] + [
-                pa.array([langs[i] for i in best], pa.string(), mask=none), pa.array(np.where(none, 0.0, post.max(1) if len(ll) else 0.0)),
-                pa.array([langs[i] for i in (own.argmax(1) if len(ll) else [])], pa.string(), mask=none), pa.array([langs[i] for i in (prior.argmax(1) if len(ll) else [])], pa.string()),
-            ]
-            yield pa.RecordBatch.from_arrays(arrays, names=[*keep, "lang", "confidence", "text_lang", "host_lang"])
-
-    kinds = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep)
-    return joined.mapInArrow(run, f"{kinds}{', ' if kinds else ''}lang string, confidence double, text_lang string, host_lang string")
+    def judge(texts: pa.Array, declared: pa.Array, *levels: pa.Array) -> pa.Array:
+        ll, size = likelihoods(_plain(texts) if html else texts, model)
+        own = _softmax(ll) * (size > 0)[:, None]
+        prior = np.broadcast_to(base, ll.shape)
+        for level in levels:  # suffix, domain, host
+            c = np.array([x or [0] * n for x in level.to_pylist()], np.float64).reshape(-1, n) / 1e6
+            c = np.maximum(c - own, 0.0)
+            prior = (c + SMOOTHING * prior) / (c.sum(1, keepdims=True) + SMOOTHING)
+        post = _softmax(ll + np.log(prior) + told[[primary(d, langs) for d in declared.to_pylist()]])
+        none = size == 0
+        parts = [
+            pa.array([langs[i] for i in post.argmax(1)], pa.string(), mask=none), pa.array(np.where(none, 0.0, post.max(1))),
+            pa.array([langs[i] for i in own.argmax(1)], pa.string(), mask=none), pa.array([langs[i] for i in prior.argmax(1)], pa.string()),
+        ]
+        release()
+        return pa.StructArray.from_arrays(parts, names=["lang", "confidence", "text_lang", "host_lang"])
+
+    def judged(it: Iterator[tuple[pa.Array, ...]]) -> Iterator[pa.Array]:
+        for texts, declared, suffix, domain, own_host in it:
+            yield judge(texts, declared, suffix, domain, own_host)
+
+    found = F.arrow_udf(judged, "lang string, confidence double, text_lang string, host_lang string")
+    out = joined.select(*keep, found("_text", "_declared", "c_suffix", "c_domain", "c_host").alias("_found"))
+    return out.select(*keep, "_found.lang", "_found.confidence", "_found.text_lang", "_found.host_lang")
 
 
 def identify_pages(pages: DataFrame, model: Model) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracekit.llm import common
-from tracekit.llm.substring import _first_of_runs, _member
+from tracekit.llm.substring import _first_of_runs, _member, _one, _two
 from tracekit.llm.textscan import FOLDED, U64, Words, grams, pack, planes, unpack, unplanes
 
 N, PERCENT = 5, 75
@@ -285,17 +285,17 @@ def classes(docs: DataFrame, n: int = N, percent: int = PERCENT, n_blocks: int |
     blocks = n_blocks or common.block_count(docs)
     dealt = common.blocks(docs, blocks)
     by_pid = dealt.groupBy("pid")
-    rows = common.cut(by_pid.applyInArrow(_profile_fn(n), "pid int, doc_id long, n long, digest binary"))
+    rows = common.cut(by_pid.applyInArrow(_one(_profile_fn(n)), "pid int, doc_id long, n long, digest binary"))
     held = rows.where("digest is not null").groupBy("pid", "digest").agg(F.min("doc_id").alias("first"))
     rep = held.groupBy("digest").agg(F.min("first").alias("rep"))
     held = common.cut(held.join(rep, "digest").where("rep is not null"))
     reps = held.where("first = rep").select("pid", "rep", "digest")
-    counts = by_pid.cogroup(reps.groupBy("pid")).applyInArrow(_frequency_fn(n, blocks), "bucket int, pid int, blob binary")
-    shared = counts.groupBy("bucket").applyInArrow(_frequent, "pid int, blob binary")
+    counts = by_pid.cogroup(reps.groupBy("pid")).applyInArrow(_two(_frequency_fn(n, blocks)), "bucket int, pid int, blob binary")
+    shared = counts.groupBy("bucket").applyInArrow(_one(_frequent), "pid int, blob binary")
     known = reps.select("pid", "rep", "digest", F.lit(None).cast("binary").alias("blob")).union(shared.select("pid", F.lit(None).cast("long"), F.lit(None).cast("binary"), "blob"))
-    records = common.cut(by_pid.cogroup(known.groupBy("pid")).applyInArrow(_record_fn(n, percent), _RECORD))
+    records = common.cut(by_pid.cogroup(known.groupBy("pid")).applyInArrow(_two(_record_fn(n, percent)), _RECORD))
     prefixes = records.mapInArrow(_prefix_fn(blocks), "bucket int, keys binary, reps binary, idx binary")
-    shards = common.cut(common.components(prefixes.groupBy("bucket").applyInArrow(_shard_edges, "a long, b long")).withColumnRenamed("node", "rep"))
+    shards = common.cut(common.components(prefixes.groupBy("bucket").applyInArrow(_one(_shard_edges), "a long, b long")).withColumnRenamed("node", "rep"))
     sized = shards.groupBy("component").agg(F.ceil(F.count(F.lit(1)) / F.lit(part)).cast("int").alias("parts"))
     placed = records.join(shards, "rep").join(sized, "component").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracekit.llm import common
-from tracekit.llm.textscan import U64, Words, grams, inside, pack, planes, unpack, unplanes
+from tracekit.llm.textscan import U64, Words, grams, inside, pack, planes, release, unpack, unplanes
 
 WINDOW, SEED = 20, 8
 _BLOB = "bucket int, pid int, blob binary"
@@ -30,6 +30,26 @@ _NULL_ID = np.iinfo(np.int64).max
 _NONE = U64(0xFFFFFFFFFFFFFFFF)
 
 
+def _one(f):
+    """Kernel of one group that leaves no freed memory behind; Spark reads its number of arguments."""
+
+    def kernel(table: pa.Table) -> pa.Table:
+        out = f(table)
+        release()
+        return out
+
+    return kernel
+
+
+def _two(f):
+    def kernel(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = f(left, right)
+        release()
+        return out
+
+    return kernel
+
+
 def _bucket_edges(n: int) -> np.ndarray:
     return (np.arange(1, n, dtype=np.float64) * (2.0**64 / n)).astype(U64)
 
@@ -280,12 +300,12 @@ def _parsed(docs: DataFrame, window: int, seed: int, n_blocks: int | None, extra
     n = n_blocks or common.block_count(docs)
     dealt = common.blocks(docs, n, extra=extra)
     by_pid = dealt.groupBy("pid")
-    seeds = by_pid.applyInArrow(_seed_fn(n, window, seed), _BLOB)
-    live = seeds.groupBy("bucket").applyInArrow(_repeated, "pid int, blob binary")
-    phrases = by_pid.cogroup(live.groupBy("pid")).applyInArrow(_phrase_fn(n, window, seed), _BLOB)
-    later = phrases.groupBy("bucket").applyInArrow(_earliest, "pid int, blob binary")
+    seeds = by_pid.applyInArrow(_one(_seed_fn(n, window, seed)), _BLOB)
+    live = seeds.groupBy("bucket").applyInArrow(_one(_repeated), "pid int, blob binary")
+    phrases = by_pid.cogroup(live.groupBy("pid")).applyInArrow(_two(_phrase_fn(n, window, seed)), _BLOB)
+    later = phrases.groupBy("bucket").applyInArrow(_one(_earliest), "pid int, blob binary")
     kept = f", rest {dealt.schema['rest'].dataType.simpleString()}" if extra else ""
-    return by_pid.cogroup(later.groupBy("pid")).applyInArrow(_result_fn(window, seed, bool(extra)), _RESULT_DDL + kept)
+    return by_pid.cogroup(later.groupBy("pid")).applyInArrow(_two(_result_fn(window, seed, bool(extra))), _RESULT_DDL + kept)
 
 
 def cut_text(docs: DataFrame, window: int = WINDOW, seed: int = SEED, n_blocks: int | None = None) -> DataFrame:

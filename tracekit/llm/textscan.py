@@ -6,6 +6,8 @@ Python string each.  All functions treat null as empty text.
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 
@@ -15,6 +17,14 @@ _STEP = 1 << 20
 SPACES = bytes([32, *range(9, 14)])
 
 
+def release() -> None:
+    """Gives freed memory back to the system, so that idle Python workers stay small."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def _stream(seed: int, n: int) -> np.ndarray:
     """n fixed odd 64-bit constants (splitmix sequence)."""
     with np.errstate(over="ignore"):

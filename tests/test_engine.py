@@ -96,6 +96,25 @@ def test_recovered_paths_are_connected_and_exact_without_noise(spark, sf_dir):
     assert matching.broken_links(matching.infer_path(matching.dedupe_edges(matched), edges), edges).count() == 0
 
 
+def test_corridors_match_like_the_whole_network(spark, sf_dir, tmp_path, monkeypatch):
+    S.edges(spark, sf_dir).write.parquet(f"{tmp_path}/edges")
+    kept = trips.resample(S.noisy(spark, sf_dir, 20), 7).select("traj_id", "seq", "x_mm", "y_mm")
+    off = kept.where("traj_id = 0").select(F.lit(-1).cast("long").alias("traj_id"), "seq", F.col("x_mm") + 10**9, "y_mm")
+    kept.union(off.toDF(*kept.columns)).write.parquet(f"{tmp_path}/kept")
+    edges, kept, p = spark.read.parquet(f"{tmp_path}/edges"), spark.read.parquet(f"{tmp_path}/kept"), matching.HmmParams.for_noise(20)
+
+    def rows(df):
+        return sorted(map(tuple, df.collect()))
+
+    nearest = matching.dedupe_edges(network.match_nearest(network.candidates(kept, edges, 60)))
+    calls = [lambda: matching.match_hmm(kept, edges, p), lambda: matching.recover(kept, edges, p), lambda: matching.infer_path(nearest, edges)]
+    whole = [rows(f()) for f in calls]
+    monkeypatch.setattr(network, "BROADCAST_EDGES", 1000)  # the whole network now refuses to be collected
+    with pytest.raises(ValueError):
+        network.Graph.collect(edges)
+    assert all(whole) and [rows(f()) for f in calls] == whole
+
+
 def test_measures(spark):
     edges = spark.createDataFrame([(i, i, i + 1, 100.0) for i in range(8)], "edge_id long, v_from long, v_to long, len_m double")
     path = lambda *e: spark.createDataFrame([(1, i, x) for i, x in enumerate(e)], "traj_id long, pos int, edge_id long")

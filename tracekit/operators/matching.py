@@ -2,6 +2,10 @@
 
 Emission: -(d / sigma_z)^2 / 2.  Transition: -|route - straight| / beta.  The best edge chain of a trip is found over
 all its fixes; where no move is feasible the chain breaks and restarts.
+
+A network of up to network.BROADCAST_EDGES edges is sent whole to every task.  Beyond, candidates come from an exchange
+by cell and each trip's kernel gets its own corridor of edges; `whole` forces either way.  Both give the same matches;
+gaps of a broken chain are filled inside the corridor only.
 """
 
 from __future__ import annotations
@@ -107,22 +111,37 @@ def _grouped(fixes: DataFrame, cand: DataFrame, p: HmmParams, keys):
     return fixes.select(*keys, "seq", "x_mm", "y_mm").join(best, [*keys, "seq"], "left")
 
 
-def _kernel(fixes: DataFrame, edges: DataFrame, p: HmmParams, keys, ddl: str, make, small=None) -> DataFrame:
-    keys = list(keys)
-    graph = Graph.collect(edges)
-    held = fixes.sparkSession.sparkContext.broadcast((graph.edge_id, graph.v_from, graph.v_to, graph.len_m))  # size checked above
-    rows = _grouped(fixes, network.candidates(fixes, edges, p.radius_m, small=True), p, keys)
+def _fits(edges: DataFrame, whole: bool | None) -> bool:
+    return edges.count() <= network.BROADCAST_EDGES if whole is None else whole
+
+
+def _longest(edges: DataFrame) -> float:
+    return edges.agg(F.max("len_m")).first()[0] or 0.0
+
 
-    def f(table: pa.Table) -> pa.Table:
+def _kernel(fixes: DataFrame, edges: DataFrame, p: HmmParams, keys, ddl: str, make, whole: bool | None = None) -> DataFrame:
+    keys, whole = list(keys), _fits(edges, whole)
+    rows = _grouped(fixes, network.candidates(fixes, edges, p.radius_m, small=whole), p, keys)
+
+    def work(table: pa.Table, g: Graph) -> pa.Table:
         table = table.sort_by("seq")
-        g = _shared(held)
         points = list(zip(table["x_mm"].to_pylist(), table["y_mm"].to_pylist()))
         options = [[(o["edge_id"], o["offset_m"], o["dist_m"]) for o in (x or [])] for x in table["options"].to_pylist()]
         before = g.settled
         chosen, moves = viterbi(points, options, g, p)
         return make(table, chosen, g, moves, g.settled - before)
 
-    return rows.groupBy(*keys).applyInArrow(f, ddl)
+    if whole:
+        held = _held(edges)
+        return rows.groupBy(*keys).applyInArrow(lambda table: work(table, _shared(held)), ddl)
+    placed = (F.when(F.col("options").isNotNull(), F.col(c)).alias(c) for c in ("x_mm", "y_mm"))
+    near = network.corridors(rows.select(*keys, "seq", *placed), edges, keys, p.radius_m + _longest(edges), p.detour, p.slack_m)
+    return rows.groupBy(*keys).cogroup(near.groupBy(*keys)).applyInArrow(lambda left, right: work(left, Graph.of_table(right)), ddl)
+
+
+def _held(edges: DataFrame):
+    graph = Graph.collect(edges)  # checks the size
+    return edges.sparkSession.sparkContext.broadcast((graph.edge_id, graph.v_from, graph.v_to, graph.len_m))
 
 
 _GRAPHS: dict = {}
@@ -144,7 +163,7 @@ def _key_table(table: pa.Table, n: int, columns: dict, keys=("traj_id",)) -> pa.
     return out
 
 
-def match_hmm(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams()) -> DataFrame:
+def match_hmm(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams(), whole: bool | None = None) -> DataFrame:
     """(traj_id, seq, edge_id, offset_m, dist_m): one edge per fix that has a candidate."""
 
     def make(table, chosen, g, moves, settled):
@@ -153,20 +172,20 @@ def match_hmm(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams()) ->
         s, e, off, d = zip(*got) if got else ((), (), (), ())
         return _key_table(table, len(got), {"seq": (s, pa.int64()), "edge_id": (e, pa.int64()), "offset_m": (off, pa.float64()), "dist_m": (d, pa.float64())})
 
-    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, seq long, edge_id long, offset_m double, dist_m double", make)
+    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, seq long, edge_id long, offset_m double, dist_m double", make, whole)
 
 
-def recover(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams()) -> DataFrame:
+def recover(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams(), whole: bool | None = None) -> DataFrame:
     """(traj_id, pos, edge_id): matching, de-duplication and gap filling in one kernel per trip."""
 
     def make(table, chosen, g, moves, settled):
         path = connect([o[0] for o in chosen if o], g)
         return _key_table(table, len(path), {"pos": (range(len(path)), pa.int32()), "edge_id": (path, pa.int64())})
 
-    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, pos int, edge_id long", make)
+    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, pos int, edge_id long", make, whole)
 
 
-def match_cost(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams()) -> DataFrame:
+def match_cost(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams(), whole: bool | None = None) -> DataFrame:
     """(traj_id, fixes, candidates, moves, settled): deterministic work of matching; settled counts vertices newly
     settled by route searches in the worker's shared graph, hence depends on what it has met before.
     """
@@ -175,7 +194,7 @@ def match_cost(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams()) -
         n = sum(len(x or []) for x in table["options"].to_pylist())
         return _key_table(table, 1, {"fixes": ([table.num_rows], pa.int64()), "candidates": ([n], pa.int64()), "moves": ([moves], pa.int64()), "settled": ([settled], pa.int64())})
 
-    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, fixes long, candidates long, moves long, settled long", make)
+    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, fixes long, candidates long, moves long, settled long", make, whole)
 
 
 def dedupe_edges(matched: DataFrame) -> DataFrame:
@@ -185,16 +204,26 @@ def dedupe_edges(matched: DataFrame) -> DataFrame:
     return rows.select("traj_id", (F.row_number().over(w) - 1).cast("int").alias("pos"), "edge_id")
 
 
-def infer_path(deduped: DataFrame, edges: DataFrame) -> DataFrame:
-    """(traj_id, pos, edge_id) with gaps filled, from any edge sequence."""
-    graph = Graph.collect(edges)
-    held = deduped.sparkSession.sparkContext.broadcast((graph.edge_id, graph.v_from, graph.v_to, graph.len_m))
+def infer_path(deduped: DataFrame, edges: DataFrame, whole: bool | None = None, detour: float = 2.0, slack_m: float = 300.0) -> DataFrame:
+    """(traj_id, pos, edge_id) with gaps filled, from any edge sequence.
+
+    With corridors, a gap is sure to be filled as it is with the whole network if its route is no longer than
+    detour * straight + slack_m, straight being the distance of both edges' first ends.
+    """
 
-    def f(table: pa.Table) -> pa.Table:
-        path = connect(table.sort_by("pos")["edge_id"].to_pylist(), _shared(held))
+    def work(table: pa.Table, g: Graph) -> pa.Table:
+        path = connect(table.sort_by("pos")["edge_id"].to_pylist(), g)
         return _key_table(table, len(path), {"pos": (range(len(path)), pa.int32()), "edge_id": (path, pa.int64())})
 
-    return deduped.select("traj_id", "pos", "edge_id").groupBy("traj_id").applyInArrow(f, "traj_id long, pos int, edge_id long")
+    ddl = "traj_id long, pos int, edge_id long"
+    rows = deduped.select("traj_id", "pos", "edge_id")
+    if _fits(edges, whole):
+        held = _held(edges)
+        return rows.groupBy("traj_id").applyInArrow(lambda table: work(table, _shared(held)), ddl)
+    ends = edges.select("edge_id", *(F.col("shape")[0][c].alias(c) for c in ("x_mm", "y_mm")))
+    points = rows.join(ends, "edge_id").select("traj_id", F.col("pos").alias("seq"), "x_mm", "y_mm")
+    near = network.corridors(points, edges, ["traj_id"], _longest(edges), detour, slack_m)
+    return rows.groupBy("traj_id").cogroup(near.groupBy("traj_id")).applyInArrow(lambda left, right: work(left, Graph.of_table(right)), ddl)
 
 
 def broken_links(path: DataFrame, edges: DataFrame) -> DataFrame:

@@ -6,10 +6,11 @@ import heapq
 import math
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracekit.functions.geometry import foot_point
+from tracekit.functions.geometry import distance_m, foot_point
+from tracekit.sources.io import checkpointed
 
 #: Edges up to which a network is sent whole to every task (about 60 bytes each).
 BROADCAST_EDGES = 2_000_000
@@ -57,13 +58,38 @@ def bounded_routes(edges: DataFrame, cutoff_m: float, sources: DataFrame | None
     for _ in range(max_rounds):
         step = frontier.join(net, frontier.dst == net.v_from).select("src", F.col("v_to").alias("dst"), (F.col("dist_mm") + F.col("len_mm")).alias("dist_mm"), F.col("edge_id").alias("prev_edge")).where(f"dist_mm <= {limit}")
         both = best.withColumn("fresh", F.lit(0)).union(step.withColumn("fresh", F.lit(1)))
-        merged = both.groupBy("src", "dst").agg(F.min(F.struct("dist_mm", "prev_edge", "fresh")).alias("m")).select("src", "dst", "m.dist_mm", "m.prev_edge", "m.fresh").checkpoint()
+        merged = both.groupBy("src", "dst").agg(F.min(F.struct("dist_mm", "prev_edge", "fresh")).alias("m")).select("src", "dst", "m.dist_mm", "m.prev_edge", "m.fresh")
+        merged = checkpointed(merged)
         best, frontier = merged.drop("fresh"), merged.where("fresh = 1").drop("fresh")
         if frontier.isEmpty():
             break
     return best
 
 
+def corridors(points: DataFrame, edges: DataFrame, keys: list[str], near_m: float, detour: float, slack_m: float, tile_m: int = 1000) -> DataFrame:
+    """(keys, edge_id, v_from, v_to, len_m): the part of the network that each trip can use, in place of the whole.
+
+    points: (keys, seq, x_mm, y_mm); rows without coordinates are passed over.  A route between two successive points
+    that is no longer than detour * straight + slack_m, and whose ends lie within near_m of them, has every vertex within
+    near_m and half that length of one of them, as an edge is never shorter than its chord.  The tiles around both hold
+    those vertices, and an edge belongs to the tile of its first vertex, so it comes once a trip.  Nothing is broadcast:
+    tiles meet edges in an equi-join, whose hot tiles adaptive execution splits.
+    """
+    size = tile_m * 1000
+    spot = F.when(F.col("x_mm").isNotNull() & F.col("y_mm").isNotNull(), F.struct("x_mm", "y_mm"))
+    before = Window.partitionBy(*keys).orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)
+    rows = points.select(*keys, "seq", spot.alias("here")).withColumn("prev", F.last("here", ignorenulls=True).over(before)).where("here is not null")
+    step = distance_m("prev.x_mm", "prev.y_mm", "here.x_mm", "here.y_mm")
+    margin = F.ceil((F.coalesce((detour * step + slack_m) / 2, F.lit(0.0)) + near_m) * 1000)
+    rows = rows.select(*keys, margin.alias("margin"), F.explode(F.array_compact(F.array("here", "prev"))).alias("at"))
+    for c in "xy":
+        low, high = (F.floor((F.col(f"at.{c}_mm") + sign * F.col("margin")) / size).cast("long") for sign in (-1, 1))
+        rows = rows.withColumn(f"tile_{c}", F.explode(F.sequence(low, high)))
+    tiles = rows.select(*keys, "tile_x", "tile_y").distinct()
+    net = edges.select("edge_id", "v_from", "v_to", "len_m", *(F.floor(F.col("shape")[0][f"{c}_mm"] / size).cast("long").alias(f"tile_{c}") for c in "xy"))
+    return tiles.join(net, ["tile_x", "tile_y"]).toDF(*(f"_{c}" for c in ("tile_x", "tile_y", *keys)), "edge_id", "v_from", "v_to", "len_m").select(*(F.col(f"_{k}").alias(k) for k in keys), "edge_id", "v_from", "v_to", "len_m")
+
+
 class Graph:
     """Adjacency arrays with memoised, radius-bounded shortest-path trees."""
 
@@ -82,8 +108,11 @@ class Graph:
         """From a frame whose size is checked."""
         n = edges.count()
         if n > BROADCAST_EDGES:
-            raise ValueError(f"{n} edges: cut the network into tiles, or join bounded_routes")
-        t = edges.select("edge_id", "v_from", "v_to", "len_m").toArrow()
+            raise ValueError(f"{n} edges: use corridors, or join bounded_routes")
+        return cls.of_table(edges.select("edge_id", "v_from", "v_to", "len_m").toArrow())
+
+    @classmethod
+    def of_table(cls, t) -> Graph:
         return cls(*(t[c].to_numpy() for c in ("edge_id", "v_from", "v_to", "len_m")))
 
     def tree(self, source: int, radius: float):

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,6 +12,7 @@ from tracekit.functions.geometry import path_wkt
 from tracekit.operators import matching, metrics, network, relational, reliability, thin, trips
 from tracekit.plans import experiments as X
 from tracekit.sources import fixtures as S
+from tracekit.sources import io
 from tracekit.streaming import online, windows
 
 SIGMA = 20
@@ -126,8 +126,6 @@ _register(lambda s, d: matching.infer_path(matching.dedupe_edges(_nearest(s, d))
 
 @_register
 def bounded_routes_400m(s, d):
-    if s.sparkContext.getCheckpointDir() is None:
-        s.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
     routes = network.bounded_routes(S.edges(s, d), 400)
     return routes.groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("dist_mm").alias("dist_mm"), F.sum("prev_edge").alias("edge_sum"))
 
@@ -203,7 +201,7 @@ _register(lambda s, d: _drained(windows.session_trips(windows.event_stream(s, d)
 @_register
 def stream_thin_parity(s, d):
     """Sliding-window thinning of the fixes arriving in several files, an end mark per trip in the last."""
-    folder = f"{s.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='stream-')}/{uuid.uuid4().hex}"
+    folder = f"{io.shared_folder(s)}/{uuid.uuid4().hex}"
     rows = _fixes(s, d).select("traj_id", "seq", "x_mm", "y_mm")
     ends = rows.select("traj_id").distinct().select("traj_id", F.lit(1 << 40).alias("seq"), F.lit(None).cast("long").alias("x_mm"), F.lit(None).cast("long").alias("y_mm"))
     for lo in range(0, 1200, 300):

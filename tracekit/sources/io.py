@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -9,6 +11,20 @@ from tracekit.functions.geometry import to_local_xy
 from tracekit.schema import FIX
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """spark.checkpoint.dir of the session, or the checkpoint folder in use, or a temporary one (tests)."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    return named or spark.sparkContext.getCheckpointDir() or "file://" + tempfile.mkdtemp(prefix="shared-")
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Reliable checkpoint, in the shared folder where the session has set no checkpoint folder itself."""
+    context = df.sparkSession.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(shared_folder(df.sparkSession))
+    return df.checkpoint()
+
+
 def read_fixes(spark: SparkSession, path: str, fmt: str = "parquet", schema=FIX) -> DataFrame:
     """parquet, orc, json or csv with an explicit schema."""
     reader = spark.read.schema(schema)

@@ -124,6 +124,8 @@ ORACLE_SQL = {
     "lattice_edges": _q("select edge_id, v_from, v_to, round(len_m, 6) as len_m from edges"),
     "truth_path": _q("select traj_id, pos, edge_id from truth"),
     "noisy_fixes_s20": _q("select traj_id, seq, x_mm, y_mm from fixes"),
+    "raw_trace": _q("select traj_id, seq from fixes"),
+    "truth_wkt": _q("select traj_id, 'LINESTRING (' || string_agg(printf('%.3f %.3f', ax / 1000.0::double, ay / 1000.0::double), ', ' order by pos) || ')' as wkt from truth join edges using (edge_id) group by traj_id"),
     "resample_5s": _q("select traj_id, seq, x_mm, y_mm from fixes where seq % 5 = 0"),
     "fix_profile": _q("""select traj_id, count(*) as n_fixes, round(max(t_s) - min(t_s), 6) as duration_s, round((max(x_mm) - min(x_mm)) / 1e6::double, 6) as width_km, round((max(y_mm) - min(y_mm)) / 1e6::double, 6) as height_km,
         round(median(step), 6) as median_step_s, coalesce(sum((step > 5)::int), 0)::bigint as n_gaps from (select *, t_s - lag(t_s) over (partition by traj_id order by seq) as step from fixes where k >= 5) group by traj_id"""),

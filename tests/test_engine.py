@@ -85,6 +85,23 @@ def test_viterbi_equals_enumeration():
         assert abs(total(best) - total([options[i].index(c) for i, c in enumerate(chosen)])) < 1e-9
 
 
+def test_every_edge_within_radius_takes_part(spark):
+    """A dozen nearer edges that lead nowhere do not hide the street driven on."""
+    streets = [(0, 0, 1, 0, 0, 100, 0), (1, 1, 2, 100, 0, 200, 0), *((10 + i, 10 + 2 * i, 11 + 2 * i, 130 + i, 30, 170 + i, 30) for i in range(12))]
+    rows = [(e, a, b, float(x1 - x0), [(x0 * 1000, y0 * 1000), (x1 * 1000, y1 * 1000)]) for e, a, b, x0, y0, x1, y1 in streets]
+    edges = spark.createDataFrame(rows, "edge_id long, v_from long, v_to long, len_m double, shape array<struct<x_mm:long,y_mm:long>>")
+    fixes = spark.createDataFrame([(1, 0, 50_000, 0), (1, 1, 150_000, 29_000)], "traj_id long, seq long, x_mm long, y_mm long")
+    for whole in (True, False):
+        got = matching.match_hmm(fixes, edges, matching.HmmParams(), whole).orderBy("seq").collect()
+        assert [r.edge_id for r in got] == [0, 1]
+        assert matching.match_cost(fixes, edges, matching.HmmParams(), whole).first().candidates == 2 * 14
+
+
+def test_route_bound_holds_whatever_is_memoised():
+    g = network.Graph([0, 1], [0, 1], [1, 2], [400.0, 400.0])
+    assert g.distance(0, 2, 1000) == 800 and g.distance(0, 2, 700) == math.inf
+
+
 def test_recovered_paths_are_connected_and_exact_without_noise(spark, sf_dir):
     edges = S.edges(spark, sf_dir)
     path = matching.recover(S.fixes(spark, sf_dir), edges, matching.HmmParams.for_noise(0))

@@ -1,7 +1,7 @@
 """Hidden-Markov map matching, path inference and connectivity.
 
 Emission: -(d / sigma_z)^2 / 2.  Transition: -|route - straight| / beta.  The best edge chain of a trip is found over
-all its fixes; where no move is feasible the chain breaks and restarts.
+all its fixes and, for each, all edges within radius_m; where no move is feasible the chain breaks and restarts.
 
 A network of up to network.BROADCAST_EDGES edges is sent whole to every task.  Beyond, candidates come from an exchange
 by cell and each trip's kernel gets its own corridor of edges; `whole` forces either way.  Both give the same matches;
@@ -13,7 +13,9 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,7 +28,6 @@ class HmmParams:
     sigma_z: float = 20.0
     beta: float = 10.0
     radius_m: float = 110.0
-    beam: int = 10
     detour: float = 2.0
     slack_m: float = 300.0
 
@@ -35,57 +36,63 @@ class HmmParams:
         return cls(sigma_z=max(float(sigma_m), 5.0), radius_m=3 * sigma_m + 50.0)
 
 
-def viterbi(points, options, graph: Graph, p: HmmParams):
-    """points: (x_mm, y_mm); options[i]: (edge_id, offset_m, dist_m).  Returns (chosen option or None per point, moves tried)."""
-    chosen, moves = [None] * len(points), 0
-    layer, start = None, 0
+def best_chain(points, bounds, edge, off, dist, graph: Graph, p: HmmParams):
+    """The best chain over flat candidate arrays; those of point i are bounds[i] to bounds[i + 1].
 
-    def finish(end):
-        nonlocal layer
+    Returns (row of the chosen candidate or -1 per point, moves tried).  Every candidate takes part; routes are looked up
+    once for each pair of end vertices.
+    """
+    chosen, moves = [-1] * len(points), 0
+    at = np.fromiter((graph.of[e] for e in edge.tolist()), np.int64, len(edge))
+    v_from, v_to, rest = graph.v_from[at], graph.v_to[at], graph.len_m[at] - off
+    emit = -0.5 * (dist / p.sigma_z) ** 2
+    layer: list[tuple] = []  # (point, best predecessor of each candidate)
+    score = None
+
+    def finish():
         if layer:
-            k = max(range(len(layer[-1])), key=lambda j: (layer[-1][j][0], -options[layer_at[-1]][j][0]))
-            for at, row in zip(reversed(layer_at), reversed(layer)):
-                chosen[at] = options[at][k]
-                k = row[k][1]
-        layer = None
+            first = bounds[layer[-1][0]]
+            k = int(np.lexsort((edge[first : first + len(score)], -score))[0])
+            for i, back in reversed(layer):
+                chosen[i] = int(bounds[i]) + k
+                k = int(back[k])
 
-    layer_at: list[int] = []
     for i in range(len(points)):
-        if not options[i]:
+        here = slice(bounds[i], bounds[i + 1])
+        if here.start == here.stop:
             continue
-        emit = [-0.5 * (o[2] / p.sigma_z) ** 2 for o in options[i]]
-        if layer is not None:
-            prev = layer_at[-1]
+        if layer:
+            prev = layer[-1][0]
+            last = slice(bounds[prev], bounds[prev + 1])
             straight = math.hypot(points[i][0] - points[prev][0], points[i][1] - points[prev][1]) / 1000.0
-            reach = p.detour * straight + p.slack_m
-            row = []
-            for (e2, o2, _), em in zip(options[i], emit):
-                best, arg = -math.inf, -1
-                v = int(graph.v_from[graph.of[e2]])
-                for a, (e1, o1, _) in enumerate(options[prev]):
-                    moves += 1
-                    before = layer[-1][a][0]
-                    if before == -math.inf:
-                        continue
-                    if e1 == e2 and o2 >= o1:
-                        route = o2 - o1
-                    else:
-                        i1 = graph.of[e1]
-                        route = float(graph.len_m[i1]) - o1 + graph.distance(int(graph.v_to[i1]), v, reach) + o2
-                    s = before - abs(route - straight) / p.beta
-                    if s > best:
-                        best, arg = s, a
-                row.append((best + em, arg))
-            if any(r[0] > -math.inf for r in row):
-                layer.append(row)
-                layer_at.append(i)
+            u, u_at = np.unique(v_to[last], return_inverse=True)
+            v, v_at = np.unique(v_from[here], return_inverse=True)
+            apart = graph.distances(u.tolist(), v.tolist(), p.detour * straight + p.slack_m)[u_at[:, None], v_at]
+            route = rest[last, None] + apart + off[here]
+            along = off[here] - off[last, None]
+            route = np.where((edge[last, None] == edge[here]) & (along >= 0), along, route)
+            s = score[:, None] - np.abs(route - straight) / p.beta
+            moves += s.size
+            back = s.argmax(0)
+            best = s[back, np.arange(len(back))]
+            if best.max() > -math.inf:
+                score = best + emit[here]
+                layer.append((i, back))
                 continue
-            finish(i)
-        layer, layer_at = [[(em, -1) for em in emit]], [i]
-    finish(len(points))
+            finish()
+        score, layer = emit[here], [(i, np.full(here.stop - here.start, -1))]
+    finish()
     return chosen, moves
 
 
+def viterbi(points, options, graph: Graph, p: HmmParams):
+    """points: (x_mm, y_mm); options[i]: (edge_id, offset_m, dist_m).  Returns (chosen option or None per point, moves tried)."""
+    flat = [o for row in options for o in row]
+    columns = (np.array([o[c] for o in flat], kind) for c, kind in enumerate((np.int64, np.float64, np.float64)))
+    chosen, moves = best_chain(points, np.cumsum([0, *map(len, options)]), *columns, graph, p)
+    return [flat[k] if k >= 0 else None for k in chosen], moves
+
+
 def connect(edges: list[int], graph: Graph, radius: float = 20_000.0) -> list[int]:
     """Consecutive repeats out, gaps filled by shortest routes (radius doubled as needed); an unreachable gap stays."""
     path: list[int] = []
@@ -103,12 +110,12 @@ def connect(edges: list[int], graph: Graph, radius: float = 20_000.0) -> list[in
     return path
 
 
-def _grouped(fixes: DataFrame, cand: DataFrame, p: HmmParams, keys):
-    """Each trip's fixes with their best candidates, packed before the exchange by trip."""
+def _grouped(fixes: DataFrame, cand: DataFrame, keys):
+    """Each trip's fixes with all their candidates, packed before the exchange by trip."""
     keys = list(keys)
     option = F.struct(F.round("dist_m", 6).alias("dist_m"), "edge_id", F.round("offset_m", 6).alias("offset_m"))
-    best = cand.groupBy(*keys, "seq").agg(F.slice(F.array_sort(F.collect_list(option)), 1, p.beam).alias("options"))
-    return fixes.select(*keys, "seq", "x_mm", "y_mm").join(best, [*keys, "seq"], "left")
+    near = cand.groupBy(*keys, "seq").agg(F.array_sort(F.collect_list(option)).alias("options"))
+    return fixes.select(*keys, "seq", "x_mm", "y_mm").join(near, [*keys, "seq"], "left")
 
 
 def _fits(edges: DataFrame, whole: bool | None) -> bool:
@@ -121,15 +128,19 @@ def _longest(edges: DataFrame) -> float:
 
 def _kernel(fixes: DataFrame, edges: DataFrame, p: HmmParams, keys, ddl: str, make, whole: bool | None = None) -> DataFrame:
     keys, whole = list(keys), _fits(edges, whole)
-    rows = _grouped(fixes, network.candidates(fixes, edges, p.radius_m, small=whole), p, keys)
+    rows = _grouped(fixes, network.candidates(fixes, edges, p.radius_m, small=whole), keys)
 
     def work(table: pa.Table, g: Graph) -> pa.Table:
         table = table.sort_by("seq")
         points = list(zip(table["x_mm"].to_pylist(), table["y_mm"].to_pylist()))
-        options = [[(o["edge_id"], o["offset_m"], o["dist_m"]) for o in (x or [])] for x in table["options"].to_pylist()]
+        options = table["options"].combine_chunks()
+        flat = options.flatten()
+        edge, off, dist = (flat.field(c).to_numpy(zero_copy_only=False) for c in ("edge_id", "offset_m", "dist_m"))
+        bounds = np.r_[0, np.cumsum(pc.fill_null(pc.list_value_length(options), 0).to_numpy(zero_copy_only=False))]
         before = g.settled
-        chosen, moves = viterbi(points, options, g, p)
-        return make(table, chosen, g, moves, g.settled - before)
+        chosen, moves = best_chain(points, bounds, edge, off, dist, g, p)
+        picked = [(int(edge[k]), float(off[k]), float(dist[k])) if k >= 0 else None for k in chosen]
+        return make(table, picked, g, moves, g.settled - before)
 
     if whole:
         held = _held(edges)
@@ -191,7 +202,7 @@ def match_cost(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams(), w
     """
 
     def make(table, chosen, g, moves, settled):
-        n = sum(len(x or []) for x in table["options"].to_pylist())
+        n = pc.sum(pc.list_value_length(table["options"])).as_py() or 0
         return _key_table(table, 1, {"fixes": ([table.num_rows], pa.int64()), "candidates": ([n], pa.int64()), "moves": ([moves], pa.int64()), "settled": ([settled], pa.int64())})
 
     return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, fixes long, candidates long, moves long, settled long", make, whole)

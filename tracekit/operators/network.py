@@ -14,6 +14,8 @@ from tracekit.sources.io import checkpointed
 
 #: Edges up to which a network is sent whole to every task (about 60 bytes each).
 BROADCAST_EDGES = 2_000_000
+#: Vertices that a graph's memoised trees hold together (about 200 bytes each).
+TREE_VERTICES = 2_000_000
 
 
 def _cells(edges: DataFrame, radius_m: float, cell_m: int) -> DataFrame:
@@ -101,7 +103,7 @@ class Graph:
         ends = [*starts[1:], len(order)] if len(order) else []
         self.out = {int(self.v_from[a]): [(int(self.v_to[i]), float(self.len_m[i]), int(self.edge_id[i])) for i in range(a, b)] for a, b in zip(starts, ends)}
         self.trees: dict = {}
-        self.settled = 0
+        self.settled = self.held = 0
 
     @classmethod
     def collect(cls, edges: DataFrame) -> Graph:
@@ -132,14 +134,23 @@ class Graph:
                     best[v] = (nd, e)
                     heapq.heappush(heap, (nd, v))
         self.settled += len(done)
-        if len(self.trees) > 20_000:
+        self.held += len(done) - (len(have[1]) if have else 0)
+        if self.held > TREE_VERTICES:
             self.trees.clear()
+            self.held = len(done)
         self.trees[source] = (radius, done)
         return done
 
     def distance(self, u: int, v: int, radius: float) -> float:
-        hit = self.tree(u, radius).get(v)
-        return hit[0] if hit else math.inf
+        return float(self.distances([u], [v], radius)[0, 0])
+
+    def distances(self, us: list[int], vs: list[int], radius: float) -> np.ndarray:
+        """us x vs; infinite beyond radius, however far a memoised tree goes.  Trees grow by steps of a half."""
+        wide = 500.0 * 1.5 ** math.ceil(math.log(max(radius / 500.0, 1.0), 1.5))
+        none = (math.inf,)
+        d = np.array([[t.get(v, none)[0] for v in vs] for t in (self.tree(u, max(radius, wide)) for u in us)])
+        d[d > radius] = math.inf
+        return d
 
     def route(self, u: int, v: int, radius: float) -> list[int] | None:
         """Edges from u to v."""

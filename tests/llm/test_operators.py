@@ -111,6 +111,18 @@ def test_language_evidence(spark):
     assert langid.identify_pages(spark.createDataFrame([], "page_id long, url string, html string"), model).count() == 0
 
 
+def test_markup_language_after_a_long_preamble(spark):
+    long = "<!-- licence <html lang='fr'> " + "x " * 200_000 + "-->\n" + " " * 3000 + "<!DOCTYPE html>"
+    pages = [(0, "<!--x-->\n <!DOCTYPE html><html class='a' lang='de-AT'>eins"), (1, f"{long}<html class='a' lang='de-AT'>eins"), (2, f"{long}<html><p>eins <html lang=fr>"), (3, "<!-- open <html lang=fr>"), (4, None)]
+    df = spark.createDataFrame([(i, "http://a.org/", h) for i, h in pages], "page_id long, url string, html string")
+    assert [r[0] for r in df.orderBy("page_id").select(langid.markup_lang("html")).collect()] == ["de-AT", "de-AT", None, None, None]
+    docs = spark.createDataFrame([(i, t, k) for i, (t, k) in enumerate([("eins zwei drei vier", "de"), ("un deux trois quatre", "fr")] * 5)], DDL + ", lang string")
+    model = langid.fit(docs)
+    tail = "<html lang=de>eins"
+    found = [langid.identify_pages(spark.createDataFrame([(i, "http://a.org/", f"<!--{'x' * n}-->{tail}") for i in range(2)], df.schema), model).first().confidence for n in (1, 3000)]
+    assert abs(found[0] - found[1]) < 1e-9  # the preamble is no text
+
+
 # ordinal quality ------------------------------------------------------------------------------------------------------
 
 

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tracekit.llm import common
@@ -172,9 +172,14 @@ def identify(df: DataFrame, model: Model, url, declared, text: str = "text", htm
     return out.select(*keep, "_found.lang", "_found.confidence", "_found.text_lang", "_found.host_lang")
 
 
+def markup_lang(html: str) -> Column:
+    """The lang of the page's first <html> tag outside comments, wherever it stands; null for none."""
+    tag = F.regexp_extract(F.regexp_replace(html, r"(?s)<!--.*?(?:-->|\z)", " "), r"(?i)<html\b[^>]*", 0)
+    return F.nullif(F.regexp_extract(tag, r"(?i)\blang\s*=\s*[\"']?([A-Za-z0-9_-]+)", 1), F.lit(""))
+
+
 def identify_pages(pages: DataFrame, model: Model) -> DataFrame:
-    declared = F.nullif(F.regexp_extract("html", r"(?is)^.{0,2000}?<html\b[^>]*?\blang\s*=\s*[\"']?([A-Za-z0-9_-]+)", 1), F.lit(""))
-    return identify(pages, model, F.col("url"), declared, text="html", html=True, keep=["page_id", "url"])
+    return identify(pages, model, F.col("url"), markup_lang("html"), text="html", html=True, keep=["page_id", "url"])
 
 
 def accept(docs: DataFrame, model: Model, min_confidence: float = 0.5) -> DataFrame:

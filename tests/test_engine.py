@@ -173,6 +173,24 @@ def test_stream_equals_batch(spark, sf_dir, tmp_path, files):
         assert sorted((r.traj_id, r.seq) for r in online.settle(changes).collect()) == want
 
 
+@pytest.mark.parametrize("deal, delay, some_late", [("seq % 4", None, False), ("(seq + 37 * (seq % 3)) div 250", 80, False), ("seq % 4", 100, True)])
+def test_stream_of_files_out_of_order(spark, sf_dir, tmp_path, deal, delay, some_late):
+    rows = S.noisy(spark, sf_dir).select("traj_id", "seq", "ts", "x_mm", "y_mm").where("traj_id < 3").withColumn("file", F.expr(deal)).cache()
+    ends = rows.select("traj_id").distinct().selectExpr("traj_id", f"{1 << 40} as seq", "cast(null as timestamp) as ts", "cast(null as long) as x_mm", "cast(null as long) as y_mm")
+    for i in sorted(r.file for r in rows.select("file").distinct().collect()):
+        rows.where(F.col("file") == i).drop("file").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    ends.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(ends.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    for method, mode in (("sliding", "append"), ("incremental", "update")):
+        changes = windows.run_to_table(online.thin_stream(stream, method, 80, 16, "area", delay_s=delay), f"o_{method}_{abs(hash((deal, delay)))}", mode)
+        late = changes.where("op = 'late'").select("traj_id", "seq")
+        fed = rows.join(late, ["traj_id", "seq"], "left_anti")
+        batch = thin.thin_sliding(fed, 80, 16, "area") if method == "sliding" else thin.thin_incremental(fed, 80, "area")
+        assert (late.count() > 0) == some_late
+        assert sorted((r.traj_id, r.seq) for r in online.settle(changes).collect()) == sorted((r.traj_id, r.seq) for r in batch.collect())
+    rows.unpersist()
+
+
 def test_online_state_is_bounded_and_counts_late_fixes():
     s, x, y = online.SlidingState(80, 8, "area"), [random.Random(3).randint(0, 10**6) for _ in range(3000)], list(range(3000))
     out = []

@@ -103,39 +103,54 @@ class GrowingState:
         return self
 
 
-def thin_stream(fixes: DataFrame, method: str = "sliding", pct: float = 80, window: int = 16, weight: str = "norm_linear", ttl: str | None = None) -> DataFrame:
+def thin_stream(fixes: DataFrame, method: str = "sliding", pct: float = 80, window: int = 16, weight: str = "norm_linear", ttl: str | None = None, delay_s: float | None = None) -> DataFrame:
     """Streaming thinning of (traj_id, seq, x_mm, y_mm).
 
     sliding: append mode, rows are final.  incremental: update mode, rows are '+'/'-' changes.  A row with null
-    coordinates ends its trip: the rest of the window is final and the state is dropped.  Fixes of one trip that arrive
-    out of order within a micro-batch are put in order; older ones than what the state holds count as late and are
-    left out.  State is one pickled value per trip: O(window) for sliding, the kept fixes for incremental.
+    coordinates ends its trip: the rest of the window is final and the state is dropped; it must not come before the
+    trip's last micro-batch.
+
+    Fixes may arrive in any order.  They wait in the trip's state and are thinned in order of seq: with delay_s (needs a
+    column ts) once the trip's newest ts is more than delay_s seconds past theirs, its watermark; without, at the trip's end.
+    A fix behind the last one thinned, or repeating a seq, comes out as a row with op 'late' and is not thinned.  State is
+    one pickled value per trip: the waiting fixes, and O(window) for sliding, the kept fixes for incremental.
     """
     sliding = method == "sliding"
 
     def update(key, frames, state):
-        s = pickle.loads(state.get[0]) if state.exists else (SlidingState(pct, window, weight) if sliding else GrowingState(pct, weight))
+        s, waiting, newest = pickle.loads(state.get[0]) if state.exists else (SlidingState(pct, window, weight) if sliding else GrowingState(pct, weight), [], float("-inf"))
         if state.exists and not sliding:
             s.revive(weight)
-        rows, ended = [], False
+        rows = []
         pdf = pd.concat(list(frames), ignore_index=True)
         ended = bool(pdf["x_mm"].isna().any())
-        pdf = pdf.dropna(subset=["x_mm"]).sort_values("seq", kind="stable")
-        for seq, x, y in zip(pdf["seq"].tolist(), pdf["x_mm"].tolist(), pdf["y_mm"].tolist()):
-            got = s.push(int(seq), int(x), int(y))
-            rows += [("+", *g) for g in got] if sliding else [(c, *f) for c, f in got]
+        pdf = pdf.dropna(subset=["x_mm"])
+        waiting += zip(*(pdf[c].astype(kind).tolist() for c, kind in (("seq", "int64"), ("x_mm", "int64"), ("y_mm", "int64"), ("ts", "float64"))))
+        waiting.sort(key=lambda f: f[0])
+        newest = max([newest, *pdf["ts"].dropna()])
+        ready = 0
+        if ended:
+            ready = len(waiting)
+        elif delay_s is not None:
+            ready = next((i for i, f in enumerate(waiting) if not f[3] < newest - delay_s), len(waiting))
+        for seq, x, y, _ in waiting[:ready]:
+            late = s.late
+            got = s.push(seq, x, y)
+            rows += [("late", seq, x, y)] if s.late > late else [("+", *g) for g in got] if sliding else [(c, *f) for c, f in got]
+        del waiting[:ready]
         if ended:
             rows += [("+", *g) for g in s.flush()] if sliding else []
             state.remove()
         else:
-            state.update((pickle.dumps(s),))
+            state.update((pickle.dumps((s, waiting, newest)),))
         yield pd.DataFrame({"traj_id": [key[0]] * len(rows), "op": [r[0] for r in rows], "seq": [r[1] for r in rows], "x_mm": [r[2] for r in rows], "y_mm": [r[3] for r in rows]}).astype({"traj_id": "int64", "seq": "int64", "x_mm": "int64", "y_mm": "int64"})
 
-    rows = fixes.select("traj_id", "seq", "x_mm", "y_mm")
+    ts = F.col("ts") if delay_s is not None else F.lit(None)
+    rows = fixes.select("traj_id", "seq", "x_mm", "y_mm", ts.cast("double").alias("ts"))
     return rows.groupBy("traj_id").applyInPandasWithState(update, "traj_id long, op string, seq long, x_mm long, y_mm long", "state binary", "append" if sliding else "update", "NoTimeout")
 
 
 def settle(changes: DataFrame) -> DataFrame:
-    """What remains after all '+' and '-' changes."""
-    sign = F.sum(F.when(F.col("op") == "+", 1).otherwise(-1))
+    """What remains after all '+' and '-' changes; 'late' rows are none."""
+    sign = F.sum(F.when(F.col("op") == "+", 1).when(F.col("op") == "-", -1).otherwise(0))
     return changes.groupBy("traj_id", "seq", "x_mm", "y_mm").agg(sign.alias("_n")).where("_n > 0").drop("_n")

@@ -132,6 +132,18 @@ def test_corridors_match_like_the_whole_network(spark, sf_dir, tmp_path, monkeyp
     assert all(whole) and [rows(f()) for f in calls] == whole
 
 
+def test_detour_that_leaves_the_corridor(spark):
+    """Over a river: 200 m apart, 6.1 km by road."""
+    line = [(0, 0), *((100, y) for y in range(0, 3100, 100)), *((200, y) for y in range(3000, -100, -100)), (300, 0)]
+    rows = [(i, i, i + 1, 100.0, [tuple(1000 * c for c in q) for q in line[i : i + 2]]) for i in range(len(line) - 1)]
+    edges = spark.createDataFrame(rows, "edge_id long, v_from long, v_to long, len_m double, shape array<struct<x_mm:long,y_mm:long>>")
+    fixes = spark.createDataFrame([(1, 0, 50_000, 0), (1, 1, 250_000, 0)], "traj_id long, seq long, x_mm long, y_mm long")
+    ends = spark.createDataFrame([(1, 0, 0), (1, 1, len(rows) - 1)], "traj_id long, pos int, edge_id long")
+    for f in (lambda w: matching.recover(fixes, edges, matching.HmmParams(radius_m=20), w), lambda w: matching.infer_path(ends, edges, w)):
+        whole, parts = ([tuple(r) for r in f(w).orderBy("pos").collect()] for w in (True, False))
+        assert whole == parts == [(1, i, i) for i in range(len(rows))]
+
+
 def test_measures(spark):
     edges = spark.createDataFrame([(i, i, i + 1, 100.0) for i in range(8)], "edge_id long, v_from long, v_to long, len_m double")
     path = lambda *e: spark.createDataFrame([(1, i, x) for i, x in enumerate(e)], "traj_id long, pos int, edge_id long")

@@ -4,8 +4,8 @@ Emission: -(d / sigma_z)^2 / 2.  Transition: -|route - straight| / beta.  The be
 all its fixes and, for each, all edges within radius_m; where no move is feasible the chain breaks and restarts.
 
 A network of up to network.BROADCAST_EDGES edges is sent whole to every task.  Beyond, candidates come from an exchange
-by cell and each trip's kernel gets its own corridor of edges; `whole` forces either way.  Both give the same matches;
-gaps of a broken chain are filled inside the corridor only.
+by cell and each trip's kernel gets its own corridor of edges; `whole` forces either way.  Both give the same matches and
+paths: gaps whose shortest route may leave the corridor are filled in a second pass, each inside a corridor of its own.
 """
 
 from __future__ import annotations
@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 
 from tracekit.operators import network
 from tracekit.operators.network import Graph
+from tracekit.sources.io import checkpointed
 
 
 @dataclass(frozen=True)
@@ -93,6 +94,10 @@ def viterbi(points, options, graph: Graph, p: HmmParams):
     return [flat[k] if k >= 0 else None for k in chosen], moves
 
 
+#: Longest route that connect() finds: 500 m doubled while within its radius.
+ROUTE_M = 16_000.0
+
+
 def connect(edges: list[int], graph: Graph, radius: float = 20_000.0) -> list[int]:
     """Consecutive repeats out, gaps filled by shortest routes (radius doubled as needed); an unreachable gap stays."""
     path: list[int] = []
@@ -110,6 +115,48 @@ def connect(edges: list[int], graph: Graph, radius: float = 20_000.0) -> list[in
     return path
 
 
+_PARTS = "traj_id long, pos int, edge_id long, next_edge long"
+
+
+def _parts(table: pa.Table, steps, graph: Graph, detour: float, slack_m: float) -> pa.Table:
+    """The path of steps (edge_id, x_mm, y_mm) in _PARTS, filled where the corridor is sure to hold the shortest route;
+    next_edge stands where it is not.
+    """
+    out: list[list] = []
+    last = None
+    for e, x, y in steps:
+        if last and last[0] != e:
+            u, v = int(graph.v_to[graph.of[last[0]]]), int(graph.v_from[graph.of[e]])
+            bound = detour * math.hypot(x - last[1], y - last[2]) / 1000.0 + slack_m
+            way = [] if u == v else graph.route(u, v, bound) if graph.distance(u, v, bound) < math.inf else None
+            if way is not None:
+                out += [[w, None] for w in way]
+            else:
+                out[-1][1] = e
+        if not last or last[0] != e:
+            out.append([e, None])
+        last = (e, x, y)
+    n = len(out)
+    return _key_table(table, n, {"pos": (range(n), pa.int32()), "edge_id": ([o[0] for o in out], pa.int64()), "next_edge": ([o[1] for o in out], pa.int64())})
+
+
+def _filled(parts: DataFrame, edges: DataFrame) -> DataFrame:
+    """Second pass: every open gap is filled as with the whole network, in a corridor that holds all routes of ROUTE_M."""
+    parts = checkpointed(parts)
+    gaps = parts.where("next_edge is not null")
+    end = lambda i, name: edges.select(F.col("edge_id").alias(name), *(F.col("shape")[i][c].alias(c) for c in ("x_mm", "y_mm")))
+    spots = [gaps.join(end(i, c), c).select("traj_id", "pos", F.lit(seq).alias("seq"), "x_mm", "y_mm") for seq, (i, c) in enumerate(((1, "edge_id"), (0, "next_edge")))]
+    near = network.corridors(spots[0].union(spots[1]), edges, ["traj_id", "pos"], _longest(edges), 0.0, ROUTE_M)
+
+    def work(left: pa.Table, right: pa.Table) -> pa.Table:
+        way = connect([left["edge_id"][0].as_py(), left["next_edge"][0].as_py()], Graph.of_table(right))[1:-1]
+        return _key_table(left, len(way), {"nth": (range(1, len(way) + 1), pa.int32()), "edge_id": (way, pa.int64())}, ("traj_id", "pos"))
+
+    ways = gaps.groupBy("traj_id", "pos").cogroup(near.groupBy("traj_id", "pos")).applyInArrow(work, "traj_id long, pos int, nth int, edge_id long")
+    rows = parts.select("traj_id", "pos", F.lit(0).alias("nth"), "edge_id").union(ways)
+    return rows.select("traj_id", (F.row_number().over(Window.partitionBy("traj_id").orderBy("pos", "nth")) - 1).cast("int").alias("pos"), "edge_id")
+
+
 def _grouped(fixes: DataFrame, cand: DataFrame, keys):
     """Each trip's fixes with all their candidates, packed before the exchange by trip."""
     keys = list(keys)
@@ -193,7 +240,13 @@ def recover(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams(), whol
         path = connect([o[0] for o in chosen if o], g)
         return _key_table(table, len(path), {"pos": (range(len(path)), pa.int32()), "edge_id": (path, pa.int64())})
 
-    return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, pos int, edge_id long", make, whole)
+    def part(table, chosen, g, moves, settled):
+        spots = zip(chosen, table["x_mm"].to_pylist(), table["y_mm"].to_pylist())
+        return _parts(table, [(o[0], x, y) for o, x, y in spots if o], g, p.detour, p.slack_m)
+
+    if _fits(edges, whole):
+        return _kernel(fixes, edges, p, ["traj_id"], "traj_id long, pos int, edge_id long", make, True)
+    return _filled(_kernel(fixes, edges, p, ["traj_id"], _PARTS, part, False), edges)
 
 
 def match_cost(fixes: DataFrame, edges: DataFrame, p: HmmParams = HmmParams(), whole: bool | None = None) -> DataFrame:
@@ -218,8 +271,8 @@ def dedupe_edges(matched: DataFrame) -> DataFrame:
 def infer_path(deduped: DataFrame, edges: DataFrame, whole: bool | None = None, detour: float = 2.0, slack_m: float = 300.0) -> DataFrame:
     """(traj_id, pos, edge_id) with gaps filled, from any edge sequence.
 
-    With corridors, a gap is sure to be filled as it is with the whole network if its route is no longer than
-    detour * straight + slack_m, straight being the distance of both edges' first ends.
+    With corridors, gaps whose route is longer than detour * straight + slack_m, straight being the distance of both
+    edges' first ends, take the second pass.
     """
 
     def work(table: pa.Table, g: Graph) -> pa.Table:
@@ -232,9 +285,14 @@ def infer_path(deduped: DataFrame, edges: DataFrame, whole: bool | None = None,
         held = _held(edges)
         return rows.groupBy("traj_id").applyInArrow(lambda table: work(table, _shared(held)), ddl)
     ends = edges.select("edge_id", *(F.col("shape")[0][c].alias(c) for c in ("x_mm", "y_mm")))
-    points = rows.join(ends, "edge_id").select("traj_id", F.col("pos").alias("seq"), "x_mm", "y_mm")
+    points = rows.join(ends, "edge_id").select("traj_id", F.col("pos").alias("seq"), "edge_id", "x_mm", "y_mm")
     near = network.corridors(points, edges, ["traj_id"], _longest(edges), detour, slack_m)
-    return rows.groupBy("traj_id").cogroup(near.groupBy("traj_id")).applyInArrow(lambda left, right: work(left, Graph.of_table(right)), ddl)
+
+    def part(left: pa.Table, right: pa.Table) -> pa.Table:
+        left = left.sort_by("seq")
+        return _parts(left, list(zip(*(left[c].to_pylist() for c in ("edge_id", "x_mm", "y_mm")))), Graph.of_table(right), detour, slack_m)
+
+    return _filled(points.groupBy("traj_id").cogroup(near.groupBy("traj_id")).applyInArrow(part, _PARTS), edges)
 
 
 def broken_links(path: DataFrame, edges: DataFrame) -> DataFrame:

@@ -97,6 +97,14 @@ def test_every_edge_within_radius_takes_part(spark):
         assert matching.match_cost(fixes, edges, matching.HmmParams(), whole).first().candidates == 2 * 14
 
 
+def test_bounded_routes_do_not_stop_with_a_live_frontier(spark):
+    edges = spark.createDataFrame([(i, i, i + 1, 100.0) for i in range(5)], "edge_id long, v_from long, v_to long, len_m double")
+    start = spark.createDataFrame([(0,)], "v long")
+    assert network.bounded_routes(edges, 500, start).count() == 6
+    with pytest.raises(RuntimeError):
+        network.bounded_routes(edges, 500, start, max_rounds=3)
+
+
 def test_route_bound_holds_whatever_is_memoised():
     g = network.Graph([0, 1], [0, 1], [1, 2], [400.0, 400.0])
     assert g.distance(0, 2, 1000) == 800 and g.distance(0, 2, 700) == math.inf

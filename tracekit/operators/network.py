@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+import itertools
 import math
 
 import numpy as np
@@ -47,17 +48,20 @@ def match_nearest(cand: DataFrame) -> DataFrame:
     return cand.groupBy("traj_id", "seq").agg(best.alias("b")).select("traj_id", "seq", "b.edge_id", "b.offset_m", "b.dist_m")
 
 
-def bounded_routes(edges: DataFrame, cutoff_m: float, sources: DataFrame | None = None, max_rounds: int = 200) -> DataFrame:
+def bounded_routes(edges: DataFrame, cutoff_m: float, sources: DataFrame | None = None, max_rounds: int | None = None) -> DataFrame:
     """(src, dst, dist_mm, prev_edge) of all shortest routes up to cutoff_m, by joining a frontier with the edges.
 
     Lengths are rounded to whole millimetres, so any order of additions agrees.  The frontier's size is the only
-    thing the driver sees; each round is checkpointed.  Ties keep the smallest last edge.
+    thing the driver sees; each round is checkpointed.  Ties keep the smallest last edge.  Rounds go on until the
+    frontier is empty; going beyond max_rounds, if given, is an error.
     """
     net = edges.select("edge_id", "v_from", "v_to", F.round(F.col("len_m") * 1000).cast("long").alias("len_mm"))
     start = sources.select(F.col("v").alias("src")) if sources is not None else net.select(F.col("v_from").alias("src")).distinct()
     best = start.select("src", F.col("src").alias("dst"), F.lit(0).cast("long").alias("dist_mm"), F.lit(-1).cast("long").alias("prev_edge"))
     frontier, limit = best, int(cutoff_m * 1000)
-    for _ in range(max_rounds):
+    for done in itertools.count():
+        if done == max_rounds:
+            raise RuntimeError(f"routes up to {cutoff_m} m need more than {max_rounds} rounds")
         step = frontier.join(net, frontier.dst == net.v_from).select("src", F.col("v_to").alias("dst"), (F.col("dist_mm") + F.col("len_mm")).alias("dist_mm"), F.col("edge_id").alias("prev_edge")).where(f"dist_mm <= {limit}")
         both = best.withColumn("fresh", F.lit(0)).union(step.withColumn("fresh", F.lit(1)))
         merged = both.groupBy("src", "dst").agg(F.min(F.struct("dist_mm", "prev_edge", "fresh")).alias("m")).select("src", "dst", "m.dist_mm", "m.prev_edge", "m.fresh")

@@ -1,6 +1,8 @@
 import random
 
-from tracekit.llm.ngram_join import classes, join_local, keep_one
+import numpy as np
+
+from tracekit.llm.ngram_join import Forest, classes, join_local, keep_one
 
 
 def shingles(t):
@@ -42,29 +44,37 @@ def made(seed, n=200):
 
 
 def test_matches_brute_force(spark):
-    for seed, part in ((1, 3000), (2, 7)):
+    """Parts of 100,000, 1500 and 200 n-grams: shards of one part, of some, and nearly a set each."""
+    for seed, part in ((1, 100_000), (2, 1500), (3, 200)):
         rows = made(seed)
         df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
-        assert sorted(map(tuple, classes(df, n_blocks=5, part=part).collect())) == brute(rows)
+        assert sorted(map(tuple, classes(df, n_blocks=5, part_grams=part).collect())) == brute(rows)
 
 
 def test_trie_join_equals_all_pairs():
     r = random.Random(5)
-    for _ in range(30):
+    for trial in range(60):
         base = [sorted(r.sample(range(80), r.randint(1, 30))) for _ in range(4)]
         rows = []
         for i in range(40):
             s = set(r.choice(base)) ^ set(r.sample(range(80), r.choice([0, 1, 2, 5])))
             if s:
-                rows.append((i, len(s) + r.choice([0, 0, 2]), tuple(sorted(s)), i % 2))
-        for between in (False, True):
-            got, want = join_local(rows, 75, between), __import__("tracekit.llm.ngram_join", fromlist=["Forest"]).Forest()
-            for a in rows:
-                for b in rows:
-                    inter = len(set(a[2]) & set(b[2]))
-                    if a[0] < b[0] and not (between and a[3] == b[3]) and 100 * inter >= 75 * (a[1] + b[1] - inter):
-                        want.join(a[0], b[0])
-            assert [got.find(x[0]) for x in rows] == [want.find(x[0]) for x in rows]
+                rows.append((i, len(s) + r.choice([0, 0, 2]), sorted(s), i % 5 if trial % 3 == 2 else i, trial % 3 == 0 or i % 2 == 0, trial % 3 == 0 or i % 2 == 1))
+        got, want = Forest(), Forest()
+        for cls in {x[3] for x in rows}:
+            same = [x[0] for x in rows if x[3] == cls]
+            for f in (got, want):
+                [f.join(same[0], x) for x in same]
+        columns = [np.array(c) for c in zip(*((x[0], x[1], x[3]) for x in rows))]
+        links = join_local(*columns, [np.array(x[2], np.uint64) for x in rows], np.array([x[4] for x in rows]), np.array([x[5] for x in rows]), 75)
+        for x, y in links:
+            got.join(x, y)
+        for a in rows:
+            for b in rows:
+                inter = len(set(a[2]) & set(b[2]))
+                if a[0] != b[0] and a[4] and b[5] and 100 * inter >= 75 * (a[1] + b[1] - inter):
+                    want.join(a[0], b[0])
+        assert [got.find(x[0]) for x in rows] == [want.find(x[0]) for x in rows]
 
 
 def test_edge_cases(spark):
@@ -74,3 +84,8 @@ def test_edge_cases(spark):
     got = sorted(map(tuple, classes(df, n_blocks=3).collect()), key=repr)
     assert got == sorted([(5, 3, 5), (5, 3, 5), (3, 1, 3), (3, 2, 3), (None, 3, 5), (None, 0, None), (9, 1, 3)], key=repr)
     assert sorted((r.doc_id for r in keep_one(df).collect()), key=repr) == [3, 5, None, None]
+    rows = [(5, "b text of some seven words here", 2), (5, "a text of some seven words here", 9), (5, "a text of some seven words here", 1)]
+    for n in (1, 3):
+        kept = keep_one(spark.createDataFrame(rows, "doc_id long, text string, rest int").repartition(n), n_blocks=2).collect()
+        assert [tuple(r) for r in kept] == [(5, "a text of some seven words here", 1)]
+    assert keep_one(df.limit(0)).count() == 0

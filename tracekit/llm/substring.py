@@ -50,8 +50,15 @@ def _two(f):
     return kernel
 
 
-def _bucket_edges(n: int) -> np.ndarray:
-    return (np.arange(1, n, dtype=np.float64) * (2.0**64 / n)).astype(U64)
+def _bucket_of(keys: np.ndarray, n: int) -> np.ndarray:
+    """Bucket of each 64-bit key, ascending with the key: its leading bits scaled to n."""
+    return ((keys >> U64(32)) * U64(n) >> U64(32)).astype(np.int64)
+
+
+def _slots(bucket: np.ndarray):
+    """(bucket, slice) of the runs of an ascending bucket column: work and rows follow the keys, not the buckets."""
+    at = np.flatnonzero(_first_of_runs(bucket)).tolist()
+    return [(int(bucket[a]), slice(a, b)) for a, b in zip(at, [*at[1:], len(bucket)])]
 
 
 def _sliding(x: np.ndarray, width: int, op) -> np.ndarray:
@@ -103,8 +110,7 @@ def _rows(pid: int, parts: list[tuple[int, bytes]]) -> pa.Table:
 
 def _pieces(keys: np.ndarray, n: int):
     """(bucket, slice) of ascending keys."""
-    cuts = np.r_[0, np.searchsorted(keys, _bucket_edges(n)), len(keys)]
-    return [(b, slice(cuts[b], cuts[b + 1])) for b in range(n) if cuts[b] < cuts[b + 1]]
+    return _slots(_bucket_of(keys, n))
 
 
 def _first_of_runs(*cols: np.ndarray) -> np.ndarray:

@@ -10,6 +10,7 @@ import ctypes
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 U64 = np.uint64
 _STEP = 1 << 20
@@ -71,6 +72,14 @@ def buffer_of(column) -> tuple[np.ndarray, np.ndarray]:
     return data[offs[0] : offs[-1]], offs - offs[0]
 
 
+def row_slices(column, most: int = 1 << 20):
+    """(first row, rows) of consecutive pieces of about `most` text bytes, one row at least each."""
+    size = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False) if len(column) else np.zeros(0, np.int64)
+    piece = np.cumsum(size, dtype=np.int64) // most
+    at = np.flatnonzero(np.r_[True, piece[1:] != piece[:-1]]) if len(size) else []
+    yield from zip(at, np.diff(np.r_[at, len(size)]))
+
+
 class Words:
     """Word boundaries of a text column: ``starts``/``ends`` (bytes), ``ptr`` (first word of each row), ``hash``."""
 

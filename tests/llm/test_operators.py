@@ -100,7 +100,7 @@ def test_language_evidence(spark):
     say = lambda k, n: " ".join(r.choice(vocab[k]) for _ in range(n))
     docs = spark.createDataFrame([(i, say(k, 60), k) for i in range(90) for k in vocab], DDL + ", lang string")
     model = langid.fit(docs)
-    assert model.langs == ["de", "en", "fr"]
+    assert model.langs == ["de", "en", "fr", "und"]
     rows = [(i, f"http://www.a{'def'[i % 3]}.{['de', 'com', 'fr'][i % 3]}/x", f"<html lang='{['de', 'en', 'fr'][i % 3]}-XX'><p>{say(['de', 'en', 'fr'][i % 3], 20)}</p>") for i in range(120)]
     rows += [(900, "http://www.ad.de/y", "<html><p>ok</p>"), (901, None, None), (902, "x", ""), (903, "http://h.fr:80/", "<script>the with</script><!-- the -->")]
     got = {x.page_id: x for x in langid.identify_pages(spark.createDataFrame(rows, "page_id long, url string, html string"), model).collect()}
@@ -123,6 +123,105 @@ def test_markup_language_after_a_long_preamble(spark):
     assert abs(found[0] - found[1]) < 1e-9  # the preamble is no text
 
 
+def plain_trigrams(text):
+    fold = [c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in text.encode()] + [32, 32]
+    for a, b, c in zip(fold, fold[1:], fold[2:]):
+        if (a, b) != (32, 32):
+            x = (a * 0x9E3779B1 % 2**32) ^ (b * 0x85EBCA77 % 2**32) ^ (c * 0xC2B2AE3D % 2**32)
+            yield x * 0x27D4EB2F % 2**32 >> 17, (a, b, c)
+
+
+def test_language_posterior_equals_plain_bayes(spark):
+    r = random.Random(14)
+    vocab = {"de": "der und schön haus nicht".split(), "en": "the with house thing".split(), "fr": "le être maison que".split()}
+    docs = spark.createDataFrame([(i * 3 + j, " ".join(r.choice(vocab[k]) for _ in range(30)), k) for i in range(20) for j, k in enumerate(vocab)], DDL + ", lang string")
+    model = langid.fit(docs)
+    rows = [(i, f"http://{r.choice(['a.b.de', 'c.b.de', 'x.org', 'y.fr'])}/", r.choice([None, "de", "en-GB", "it"]), r.choice(["xqzj vvkw qq zzz jjj", "", None, " ".join(r.choice(vocab[r.choice(list(vocab))]) for _ in range(9))])) for i in range(60)]
+    got = langid.identify(spark.createDataFrame(rows, "id long, url string, said string, text string"), model, F.col("url"), F.col("said"), keep=["id"])
+    got = {x.id: x for x in got.collect()}
+    n, like, own = 4, {}, {}
+    for i, _, _, t in rows:
+        cells = list(plain_trigrams(t or ""))
+        ll = [sum(model.logp[k][c] for c, _ in cells) for k in range(3)]
+        other = sum(np.logaddexp(sum(model.letters[x] for x in f), -15 * np.log(2)) - np.log(2) for _, f in cells)
+        ll.append(other if other > sum(model.logp[3][c] for c, _ in cells) else -np.inf)
+        like[i] = np.array(ll) * min(1, 40 / max(1, len(cells)))
+        letters = any(f[0] != 32 for _, f in cells)
+        e = np.exp(like[i] - like[i].max())
+        own[i] = e / e.sum() if letters else np.zeros(n)
+    tag = {None: 5, "de": 0, "en-GB": 1, "it": 4}
+    total, told, count = sum(own.values()), np.zeros((6, n)), {}
+    for i, u, d, _ in rows:
+        told[tag[d]] += own[i]
+        h = u[7:-1]
+        for key in (h, ".".join(h.split(".")[-2:]) + "/", h.split(".")[-1] + "//"):
+            count[key] = count.get(key, 0) + own[i]
+    told = np.log((told + 0.5) / (told.sum(0) + 3))
+    for i, u, d, _ in rows:
+        if not own[i].sum():
+            assert got[i].lang is None and got[i].confidence == 0
+            continue
+        h, prior = u[7:-1], (total + 1) / (total.sum() + n)
+        for key in (h.split(".")[-1] + "//", ".".join(h.split(".")[-2:]) + "/", h):
+            c = np.maximum(count[key] - own[i], 0)
+            prior = (c + 5 * prior) / (c.sum() + 5)
+        x = like[i] + np.log(prior) + told[tag[d]]
+        e = np.exp(x - x.max())
+        assert got[i].lang == model.langs[int(x.argmax())] and abs(got[i].confidence - (e / e.sum()).max()) < 1e-4
+
+
+def test_rows_do_not_touch_their_neighbours():
+    """Scores of a row are the same alone, in any order and beside any other row."""
+    import pyarrow as pa
+
+    texts = ["hello there", "ok", "", None, "zzz", "abc", "a", "é", "hello there", "word " * 50]
+    lm = langid.Model(["a", "b", "und"], np.random.RandomState(1).randn(3, 1 << 15).astype(np.float32), np.random.RandomState(2).randn(256))
+    om = ordinal.Model(np.random.RandomState(3).randn(ordinal._SIZE).astype(np.float32), np.array([0.0, 1.0]))
+    alone = [(langid.likelihoods(pa.array([t], pa.string()), lm)[0][0].tolist(), ordinal.scores(pa.array([t], pa.string()), om)[0]) for t in texts]
+    r = random.Random(1)
+    for _ in range(20):
+        order = [r.randrange(len(texts)) for _ in range(r.randint(1, 30))]
+        column = pa.array([texts[i] for i in order], pa.string())
+        ll, s = langid.likelihoods(column, lm)[0], ordinal.scores(column, om)
+        assert [(x.tolist(), y) for x, y in zip(ll, s)] == [alone[i] for i in order]
+
+
+def test_unknown_languages_and_junk_are_rejected(spark):
+    r = random.Random(5)
+    say = lambda words, n: " ".join(r.choice(words) for _ in range(n))
+    vocab = {"en": "the with house thing over under".split(), "de": "der und schön haus nicht über".split()}
+    docs = [(i * 2 + j, say(vocab[k], 40), k, "s") for i in range(60) for j, k in enumerate(vocab)]
+    bad = [(900, "xq zjk vvwq pqx jjz kqwx zzvq", "en", "s"), (901, "нет никто не знает этот язык", "de", "s"), (902, "kaikille tänään hyvää huomenta metsään", "de", "s"), (903, "12 %% 34", "en", "s"), (904, None, None, None), (905, "", "xx", "s")]
+    df = spark.createDataFrame(docs + bad, DDL + ", lang string, source string").withColumn("confidence", F.lit("mine")).withColumn("text_lang", F.lit(1))
+    model = langid.fit(spark.createDataFrame(docs, DDL + ", lang string, source string"))
+    kept = langid.accept(df, model)
+    assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect()) == sorted(d[0] for d in docs)
+    assert langid.accept(df.limit(0), model).count() == 0
+
+
+def test_markup_is_taken_out_in_one_pass():
+    assert langid.plain("a<b c='x'>d</b><!-- e --><script>f<g></script >h&amp;<style>i").split() == ["a", "d", "h&"]
+    assert langid.plain("a<!--b-->c").split() == ["a", "c"] and langid.plain("x < y").split() == ["x", "<", "y"]
+    assert langid.plain("<script>no</script>yes").strip() == "yes" and langid.plain("a<!-- open").strip() == "a"
+    import time
+
+    for piece in ("<!--", "<script>", "<", "<a "):
+        began = time.perf_counter()
+        langid.plain(piece * 500_000)
+        assert time.perf_counter() - began < 5
+
+
+def test_samples_are_whole_and_stable(spark):
+    from tracekit.llm import common
+
+    df = spark.range(50_000).withColumnRenamed("id", "doc_id")
+    one, two = (sorted(r.doc_id for r in common.smallest(df.repartition(n), 40, "doc_id").collect()) for n in (1, 9))
+    assert one == two and len(one) == 40
+    assert common.smallest(df.limit(7), 40, "doc_id").count() == 7 and common.smallest(df.limit(0), 40, "doc_id").count() == 0
+    same = spark.range(9000).selectExpr("1L as doc_id")
+    assert common.smallest(same, 40, "doc_id").count() == 40
+
+
 # ordinal quality ------------------------------------------------------------------------------------------------------
 
 
@@ -143,6 +242,34 @@ def test_ordinal_grades(spark):
     assert ordinal.grade(spark.createDataFrame([], DDL), ordinal.fit_local([], np.array([], int), 3)).count() == 0
 
 
+def test_ordinal_scores_equal_plain_sums(spark):
+    r = random.Random(16)
+    texts = [" ".join(r.choice(["Aa", "bé", "c", "ddd"]) for _ in range(r.randint(0, 12))) for _ in range(40)] + [None, "x", "xy"]
+    model = ordinal.Model(np.random.RandomState(5).randn(ordinal._SIZE).astype(np.float32), np.array([-0.5, 0.7]))
+    from tracekit.llm.textscan import FOLDED, Words
+    import pyarrow as pa
+
+    word = {w: int(Words(pa.array([w.decode()]), FOLDED).hash[0]) >> 47 for w in {x for t in texts for x in (t or "").encode().lower().split()}}
+    got = {x.doc_id: x for x in ordinal.grade(spark.createDataFrame(list(enumerate(texts)), DDL), model).collect()}
+    for i, t in enumerate(texts):
+        raw = (t or "").encode()
+        w = raw.lower().split()
+        s = sum(float(model.weights[word[x]]) / len(w) ** 0.5 for x in w)
+        for a, b, c in zip(raw, raw[1:], raw[2:]):
+            x = (a * 0x9E3779B1 % 2**32) ^ (b * 0x85EBCA77 % 2**32) ^ (c * 0xC2B2AE3D % 2**32)
+            s += float(model.weights[(x * 0x27D4EB2F % 2**32 >> 17) + (1 << 17)]) * 8 / len(raw)
+        want = [1 / (1 + np.exp(k - s)) for k in model.thresholds]
+        assert np.allclose(got[i].tails, want, atol=1e-4) and abs(got[i].expected_grade - sum(want)) < 2e-4 and got[i].kept == (got[i].tails[0] >= 0.5)
+
+
+def test_conflicting_ratings_take_the_lowest(spark):
+    docs = spark.createDataFrame([(i, "good fine text" if i % 2 else "junk spam ###") for i in range(60)], DDL)
+    low = [(i, i % 2) for i in range(60)]
+    one = ordinal.fit(docs, spark.createDataFrame(low, "doc_id long, grade int"), 2)
+    two = ordinal.fit(docs, spark.createDataFrame(low + [(i, 1) for i in range(60)] + [(None, 1), (3, None), (999, 1)], "doc_id long, grade int"), 2)
+    assert np.array_equal(one.weights, two.weights) and np.array_equal(one.thresholds, two.thresholds)
+
+
 # licences -------------------------------------------------------------------------------------------------------------
 
 

@@ -1,7 +1,8 @@
 """Language identification by Bayesian evidence fusion.
 
-Evidence: tempered byte-trigram likelihoods of the whole text (naive Bayes, fitted on a bounded labelled sample), the
-declared markup language (its confusion with the text's language, counted over all rows), and a prior per host that is
+Evidence: tempered byte-trigram likelihoods of the whole text (naive Bayes, fitted on a bounded labelled sample), with
+one more class `und` for text that chance or its letters' frequencies explain better than all known
+languages together, the declared markup language (its confusion with the text's language, counted over all rows), and a prior per host that is
 smoothed towards its domain, that towards its address suffix, that towards all rows.  The counts come from one grouped
 aggregation over all rows; a row's own share is taken out of its prior.
 """
@@ -9,6 +10,7 @@ aggregation over all rows; a row's own share is taken out of its prior.
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from html import unescape
 
 import numpy as np
 import pyarrow as pa
@@ -16,62 +18,85 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tracekit.llm import common
-from tracekit.llm.textscan import buffer_of, release
+from tracekit.llm.textscan import buffer_of, release, row_slices
 
 BITS = 15
-#: Labelled rows that the trigram model is fitted on, about.
+#: Labelled rows that the trigram model is fitted on.
 SAMPLE_ROWS = 3000
 #: A text's trigrams weigh as this many independent ones at most.
 EVIDENCE = 40.0
 SMOOTHING = 5.0
-#: Hosts up to which their priors are sent whole to every task; beyond, they are joined by an exchange.
-BROADCAST_HOSTS = 50_000
+#: Hosts up to which their priors are sent whole to every task; beyond, they are joined by an exchange in which each host
+#: is dealt over SALTS keys.
+BROADCAST_HOSTS, SALTS = 50_000, 64
+OTHER = "und"
 _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if 97 <= c <= 122 or c >= 128 else 32 for c in range(256)], np.uint32)
-_MARKUP = re.compile(r"<!--.*?-->|<(script|style)\b[^>]*>.*?</\1\s*>|<[^>]*>", re.S | re.I)
+_TAG = re.compile(r"<(!--|(?:script|style)\b)?", re.I)
 
 
 @dataclass
 class Model:
-    langs: list[str]
-    logp: np.ndarray  # language x bucket, float32
+    langs: list[str]  # the last is OTHER
+    logp: np.ndarray  # language x bucket, float32; the last row is the mean of all languages
+    letters: np.ndarray  # log frequency of each folded byte over all languages
 
 
-def _cells(data: np.ndarray) -> np.ndarray:
-    """Bucket of the trigram that starts at each byte."""
-    b = _FOLD[data]
-    x = np.r_[b, np.full(2, 32, np.uint32)]
-    return ((x[:-2] * np.uint32(0x9E3779B1) ^ x[1:-1] * np.uint32(0x85EBCA77) ^ x[2:] * np.uint32(0xC2B2AE3D)) * np.uint32(0x27D4EB2F)) >> np.uint32(32 - BITS)
+def _trigrams(data: np.ndarray, offs: np.ndarray):
+    """(bucket, three folded bytes, counts or not) of the trigram that starts at each byte.  Every row ends as if two
+    blanks followed; trigrams that begin with two blanks tell nothing and do not count.
+    """
+    row = np.repeat(np.arange(len(offs) - 1), np.diff(offs))
+    x = np.full(len(data) + 2 * (len(offs) - 1), 32, np.uint32)
+    at = np.arange(len(data)) + 2 * row
+    x[at] = _FOLD[data]
+    a, b, c = x[at], x[at + 1], x[at + 2]
+    cell = ((a * np.uint32(0x9E3779B1) ^ b * np.uint32(0x85EBCA77) ^ c * np.uint32(0xC2B2AE3D)) * np.uint32(0x27D4EB2F)) >> np.uint32(32 - BITS)
+    return cell, (a, b, c), (a != 32) | (b != 32)
 
 
 def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model:
-    """Trigram model from about `sample_rows` rows with a known lang, chosen by a hash of the id."""
-    rated = docs.where("lang is not null and text is not null")
-    share = min(1.0, sample_rows / max(1, rated.count()))
-    picked = rated.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(1_000_000)) < int(share * 1_000_000)).select("lang", "text").collect()
-    langs = sorted({r.lang for r in picked})
-    counts = np.ones((max(1, len(langs)), 1 << BITS)) * 0.1
+    """Trigram model from the sample_rows rows with a lang whose ids have the least hash.
+
+    Null lang rows teach nothing, null texts count as empty; rows that repeat an id stand in order of their texts.
+    Without rows only `und` is known.  Only doc_id, lang and text are read.
+    """
+    rated = docs.where("lang is not null").select("doc_id", "lang", "text")
+    picked = common.smallest(rated, sample_rows, "doc_id", "lang").collect()
+    langs = sorted({r.lang for r in picked} - {OTHER})
+    counts = np.full((len(langs) + 1, 1 << BITS), 0.1)
+    letters = np.ones(256)
     for r in picked:
-        data = np.frombuffer(r.text.encode(), np.uint8)
-        if len(data):
-            counts[langs.index(r.lang)] += np.bincount(_cells(data), minlength=1 << BITS)
-    return Model(langs or ["und"], np.log(counts / counts.sum(1, keepdims=True)).astype(np.float32))
+        data = np.frombuffer((r.text or "").encode(), np.uint8)
+        if len(data) and r.lang != OTHER:
+            cell, _, live = _trigrams(data, np.array([0, len(data)]))
+            counts[langs.index(r.lang)] += np.bincount(cell[live], minlength=1 << BITS)
+            letters += np.bincount(_FOLD[data], minlength=256)
+    p = counts / counts.sum(1, keepdims=True)
+    p[-1] = p[: max(1, len(langs))].mean(0)
+    return Model([*langs, OTHER], np.log(p).astype(np.float32), np.log(letters / letters.sum()))
 
 
 def likelihoods(column, model: Model) -> tuple[np.ndarray, np.ndarray]:
-    """(rows x languages tempered log-likelihood, letters of each row)."""
+    """(rows x languages tempered log-likelihood, letters of each row); a row's values depend on its own text only."""
     out, size = np.zeros((len(column), len(model.langs))), np.zeros(len(column))
-    step = 256
-    for a in range(0, len(column), step):
-        data, offs = buffer_of(column.slice(a, step))
+    for a, k in row_slices(column):
+        data, offs = buffer_of(column.slice(a, k))
         if not len(data):
             continue
-        cells = _cells(data)
-        n = np.diff(offs)
-        live = np.flatnonzero(n)
-        for k in range(len(model.langs)):
-            out[a + live, k] = np.add.reduceat(model.logp[k][cells], offs[live], dtype=np.float64)
-        size[a + live] = np.add.reduceat(_FOLD[data] != 32, offs[live], dtype=np.int64)
-        out[a : a + len(n)] *= np.minimum(1.0, EVIDENCE / np.maximum(n, 1))[:, None]
+        cell, folded, counts = _trigrams(data, offs)
+        live = np.flatnonzero(np.diff(offs))
+        first = offs[live]
+        for i in range(len(model.langs) - 1):
+            out[a + live, i] = np.add.reduceat(model.logp[i][cell] * counts, first, dtype=np.float64)
+        chance = np.logaddexp(sum(model.letters[x] for x in folded), -BITS * np.log(2.0)) - np.log(2.0)
+        other = np.add.reduceat(chance * counts, first)
+        any_of = np.add.reduceat(model.logp[-1][cell] * counts, first, dtype=np.float64)
+        out[a + live, -1] = np.where(other > any_of, other, -np.inf)  # a text of several known languages is not OTHER
+        size[a + live] = np.add.reduceat(folded[0] != 32, first, dtype=np.int64)
+        n = np.add.reduceat(counts, first, dtype=np.int64)
+        out[a + live] *= np.minimum(1.0, EVIDENCE / np.maximum(n, 1))[:, None]
+    if len(model.langs) == 1:
+        out[:] = 0.0
     return out, size
 
 
@@ -80,8 +105,35 @@ def _softmax(x: np.ndarray) -> np.ndarray:
     return e / e.sum(1, keepdims=True)
 
 
+def plain(html: str) -> str:
+    """The page's text: comments, scripts, styles and tags become blanks, character references characters.  One pass; what is left open runs to the end of
+    the page (comments, scripts, styles) or stays as text (a lone `<`).
+    """
+    out, at, low = [], 0, None
+    while (tag := _TAG.search(html, at)) is not None:
+        start, kind = tag.start(), (tag.group(1) or "").lower()
+        out.append(html[at:start])
+        if kind == "!--":
+            end = html.find("-->", start + 4)
+            at = len(html) if end < 0 else end + 3
+        elif kind:
+            low = html.lower() if low is None else low
+            low = low if len(low) == len(html) else html
+            end = low.find(f"</{kind}", start)
+            end = low.find(">", end) if end >= 0 else -1
+            at = len(html) if end < 0 else end + 1
+        else:
+            end = html.find(">", start)
+            if end < 0:
+                at = start
+                break
+            at = end + 1
+        out.append(" ")
+    return unescape("".join(out) + html[at:])
+
+
 def _plain(html) -> pa.Array:
-    return pa.array([_MARKUP.sub(" ", t) if t else "" for t in html.to_pylist()], pa.large_string())
+    return pa.array([plain(t) if t else "" for t in html.to_pylist()], pa.large_string())
 
 
 def primary(tag: str | None, langs: list[str]) -> int:
@@ -122,9 +174,10 @@ def _counts(df: DataFrame, model: Model, text: str, html: bool) -> tuple[DataFra
         said[int(r.key)] = np.array(r.c) / 1e6
     host = seen.where("kind = 0").select(F.col("key").alias("host"), F.col("c").alias("c_host"))
     host = host.withColumn("domain", F.substring_index("host", ".", -2)).withColumn("suffix", F.substring_index("host", ".", -1))
+    host = host.withColumn("_salt", F.pmod(F.xxhash64("host"), F.lit(SALTS)))  # a suffix may hold most hosts
     for level in ("domain", "suffix"):
         part = host.groupBy(level).agg(F.array(*[F.sum(F.col("c_host")[i]) for i in range(n)]).alias(f"c_{level}"))
-        host = host.join(part, level)
+        host = host.join(part.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))), [level, "_salt"])
     return host.select("host", "c_host", "c_domain", "c_suffix"), said
 
 
@@ -133,7 +186,8 @@ def identify(df: DataFrame, model: Model, url, declared, text: str = "text", htm
 
     lang is null (confidence 0) where the text has no letter: no evidence about its own language.  Null urls share one
     host; null or unknown declared tags are evidence of their own kind.  Texts are read whole.  Ties go to the first
-    language by name.  New columns replace kept ones of the same name.  An empty table gives an empty result.
+    language by name.  `und` is text in none of the fitted languages.  A row's result does not depend on rows beside it,
+    but for the priors counted over all.  New columns replace kept ones of the same name.  An empty table gives an empty result.
     """
     n, langs = len(model.langs), model.langs
     df = _evidence_columns(df, url, declared)
@@ -141,10 +195,16 @@ def identify(df: DataFrame, model: Model, url, declared, text: str = "text", htm
     total = said.sum(0)
     base = (total + 1.0) / (total.sum() + n)
     told = np.log((said + 0.5) / (said.sum(0, keepdims=True) + 0.5 * (n + 2)))
+    on = F.col("_host") == F.col("host")
     if host.count() <= BROADCAST_HOSTS:
         host = F.broadcast(host)
-    keep = [c for c in (keep or df.columns) if c not in ("lang", "confidence", "text_lang", "host_lang", "_host", "_declared")]
-    joined = df.select(*keep, "_host", "_declared", F.col(text).alias("_text")).join(host, F.col("_host") == F.col("host"), "left")
+    else:  # a host may hold a third of all rows
+        df = df.withColumn("_salt", F.pmod(F.xxhash64(text), F.lit(SALTS)).cast("int"))
+        host = host.withColumn("_piece", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        on = on & (F.col("_salt") == F.col("_piece"))
+    keep = [c for c in (keep or df.columns) if c not in ("lang", "confidence", "text_lang", "host_lang", "_host", "_declared", "_salt", "_text")]
+    salt = ["_salt"] if "_salt" in df.columns else []
+    joined = df.select(*keep, "_host", "_declared", *salt, F.col(text).alias("_text")).join(host, on, "left")
 
     def judge(texts: pa.Array, declared: pa.Array, *levels: pa.Array) -> pa.Array:
         ll, size = likelihoods(_plain(texts) if html else texts, model)
@@ -183,8 +243,12 @@ def identify_pages(pages: DataFrame, model: Model) -> DataFrame:
 
 
 def accept(docs: DataFrame, model: Model, min_confidence: float = 0.5) -> DataFrame:
-    """Rows whose language is settled, all columns unchanged; source stands for the host, lang for the declaration."""
-    names = docs.columns
-    rows = docs.withColumnRenamed("lang", "_lang") if "lang" in names else docs
-    judged = identify(rows, model, F.col("source"), F.col("_lang"))
-    return judged.where((F.col("lang").isNotNull()) & (F.col("confidence") >= min_confidence)).select(*[F.col("_lang").alias("lang") if c == "lang" else F.col(c) for c in names])
+    """Rows whose language is settled, all columns unchanged; source stands for the host, lang for the declaration.
+
+    Rejected: texts without a letter (null and empty ones too), texts that no fitted language explains (`und`), and
+    texts whose best language is less likely than min_confidence.  Repeated rows are judged alike.  An empty table gives
+    an empty result.  Columns named lang, confidence, text_lang and host_lang come through as they are.
+    """
+    rows = docs.select(F.struct("*").alias("_row"), F.col("text").alias("text"), F.col("source").alias("_source"), F.col("lang").alias("_lang"))
+    judged = identify(rows, model, F.col("_source"), F.col("_lang"), keep=["_row"])
+    return judged.where((F.col("lang") != OTHER) & (F.col("confidence") >= min_confidence)).select("_row.*")

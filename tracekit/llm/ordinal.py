@@ -13,10 +13,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracekit.llm.textscan import FOLDED, U64, Words
+from tracekit.llm import common
+from tracekit.llm.textscan import FOLDED, U64, Words, row_slices
 
 WORD_BITS, GRAM_BITS = 17, 15
-#: Rated rows that the model is fitted on, about.
+#: Rated documents that the model is fitted on.
 SAMPLE_ROWS = 6000
 _SIZE = (1 << WORD_BITS) + (1 << GRAM_BITS)
 
@@ -28,7 +29,7 @@ class Model:
 
 
 def _features(column):
-    """(cell, row, value) of all features: words by 1/sqrt(words), trigrams by 8/trigrams."""
+    """(cell, row, value) of all features: words by 1/sqrt(words), trigrams within the row's own bytes by 8/bytes."""
     w = Words(column, FOLDED)
     n = w.counts()
     doc = w.doc_of_word()
@@ -38,6 +39,8 @@ def _features(column):
         d = w.data.astype(np.uint32)
         g = ((d[:-2] * np.uint32(0x9E3779B1) ^ d[1:-1] * np.uint32(0x85EBCA77) ^ d[2:] * np.uint32(0xC2B2AE3D)) * np.uint32(0x27D4EB2F)) >> np.uint32(32 - GRAM_BITS)
         row = np.repeat(np.arange(w.rows), size)[: len(g)]
+        own = np.arange(2, len(g) + 2) < w.offs[row + 1]
+        g, row = g[own], row[own]
         cells.append(g.astype(np.int64) + (1 << WORD_BITS))
         rows.append(row)
         values.append((8.0 / np.maximum(size, 1))[row])
@@ -45,12 +48,12 @@ def _features(column):
 
 
 def scores(column, model: Model) -> np.ndarray:
+    """Linear scores; a row's score depends on its own text only."""
     out = np.zeros(len(column))
-    for a in range(0, len(column), 256):
-        part = column.slice(a, 256)
-        cell, row, value = _features(part)
+    for a, k in row_slices(column):
+        cell, row, value = _features(column.slice(a, k))
         if len(cell):
-            out[a : a + len(part)] = np.bincount(row, model.weights[cell] * value, minlength=len(part))
+            out[a : a + k] = np.bincount(row, model.weights[cell] * value, minlength=k)
     return out
 
 
@@ -62,8 +65,9 @@ def fit_local(texts: list, grades: np.ndarray, levels: int, rounds: int = 120, r
     """Full-batch Adam on the cumulative-link likelihood."""
     grades = np.asarray(grades)
     cells, rows, values = [], [], []
-    for a in range(0, len(texts), 256):
-        cell, row, value = _features(pa.array(texts[a : a + 256], pa.string()))
+    column = pa.array(texts, pa.large_string())
+    for a, k in row_slices(column):
+        cell, row, value = _features(column.slice(a, k))
         key, at = np.unique(row * _SIZE + cell, return_inverse=True)
         cells.append((key % _SIZE).astype(np.int32))
         rows.append((key // _SIZE + a).astype(np.int32))
@@ -101,10 +105,14 @@ def fit_local(texts: list, grades: np.ndarray, levels: int, rounds: int = 120, r
 
 
 def fit(docs: DataFrame, ratings: DataFrame, levels: int, sample_rows: int = SAMPLE_ROWS) -> Model:
-    """ratings: (doc_id, grade 0..levels-1); about sample_rows of them, chosen by a hash of the id, are used."""
-    rated = ratings.where("doc_id is not null and grade is not null")
-    share = min(1.0, sample_rows / max(1, rated.count()))
-    picked = rated.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(1_000_000)) < int(share * 1_000_000))
+    """ratings: (doc_id, grade 0..levels-1); the sample_rows ids of least hash are used.
+
+    Null ids and grades are left out; an id rated more than once counts with its lowest grade; rated ids without a
+    document teach nothing; documents that repeat an id are examples each, null texts count as empty.  Without ratings
+    all weights are zero.  Other columns are not read.
+    """
+    rated = ratings.where("doc_id is not null and grade is not null").groupBy("doc_id").agg(F.min("grade").alias("grade"))
+    picked = common.smallest(rated, sample_rows, "doc_id")
     rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").orderBy("doc_id", "text").collect()
     return fit_local([r.text for r in rows], np.array([r.grade for r in rows], int), levels)
 

@@ -17,11 +17,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tracekit.llm import common
 from tracekit.llm.textscan import SPACES, U64, Words, mix, table
 
-#: Labelled rows that terms, examples and calibration come from, about.
+#: Labelled documents that terms, examples and calibration come from.
 SAMPLE_ROWS = 9000
-MAX_TERMS, MIN_G2, MIN_ODDS, ANCHOR, NEIGHBOURS, BLOCK = 2048, 20.0, 3.0, 1.0, 25, 64
+MIN_G2, MIN_ODDS, ANCHOR, NEIGHBOURS, BLOCK = 20.0, 3.0, 1.0, 25, 64
 THRESHOLD = 0.3
 _SPLIT = table(bytes([*SPACES, *range(0, 9), *range(14, 32), *range(33, 48), *range(58, 65), *range(91, 97), *range(123, 128)]), lower=True)
 
@@ -52,8 +53,8 @@ def _pairs(keys: np.ndarray, rows: np.ndarray):
     return keys[at], rows[at], np.diff(np.r_[at, len(keys)])
 
 
-def select_terms(texts: list, labels: np.ndarray, max_terms: int = MAX_TERMS) -> np.ndarray:
-    """Ascending keys of the terms with the largest likelihood-ratio statistic against the label."""
+def select_terms(texts: list, labels: np.ndarray) -> np.ndarray:
+    """Ascending keys of all terms whose likelihood-ratio statistic against the label is MIN_G2 or more."""
     parts = {}
     for a in range(0, len(texts), 512):
         keys, rows, _ = terms_of(pa.array(texts[a : a + 512], pa.string()))
@@ -80,9 +81,13 @@ def select_terms(texts: list, labels: np.ndarray, max_terms: int = MAX_TERMS) ->
 
     g2 = 2 * (part(pos, n1, share) + part(neg, n0, share))
     odds = ((pos + 0.5) / (n1 - pos + 0.5)) / ((neg + 0.5) / (n0 - neg + 0.5))
-    ok = np.flatnonzero((g2 >= MIN_G2) & (odds >= MIN_ODDS))
-    ok = ok[np.lexsort((keys[ok], -g2[ok]))][:max_terms]
-    return np.sort(keys[ok])
+    return np.sort(keys[(g2 >= MIN_G2) & (odds >= MIN_ODDS)])
+
+
+def all_terms(texts: list) -> np.ndarray:
+    """Ascending keys of every term of the texts."""
+    keys = [np.unique(terms_of(pa.array(texts[a : a + 512], pa.string()))[0]) for a in range(0, len(texts), 512)]
+    return np.unique(np.concatenate(keys)) if keys else np.zeros(0, U64)
 
 
 def vectors(column, terms: np.ndarray):
@@ -219,13 +224,18 @@ def training_rows(labels: DataFrame) -> DataFrame:
     return labels.where("doc_id is not null and toxic is not null").where(F.crc32(F.col("doc_id").cast("string")) % 4 != 2)
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, neighbours: int = NEIGHBOURS) -> Model:
-    """Model from about sample_rows of the labelled rows, chosen by a hash of the id; frequencies from all documents."""
-    share = min(1.0, sample_rows / max(1, labels.count()))
-    picked = labels.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(7)), F.lit(1_000_000)) < int(share * 1_000_000)).select("doc_id", "toxic").dropDuplicates(["doc_id"])
+def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS, neighbours: int = NEIGHBOURS, every_term: bool = False) -> Model:
+    """Model from the sample_rows labelled ids of least hash; document frequencies from all documents.
+
+    every_term: vectors hold all terms of the examples, not only those that tell the label.  An id labelled more than
+    once is toxic if any label says so; labelled ids without a document teach nothing; documents that repeat an id are
+    examples each.  Without labels every score is low.
+    """
+    marked = labels.where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+    picked = common.smallest(marked, sample_rows, "doc_id", salt=7)
     rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").orderBy("doc_id", "text").collect()
     y = np.array([int(r.toxic) for r in rows], np.int64)
-    terms = select_terms([r.text for r in rows], y)
+    terms = all_terms([r.text for r in rows]) if every_term else select_terms([r.text for r in rows], y)
 
     def frequency(batches):
         df, n = np.zeros(len(terms), np.int64), 0

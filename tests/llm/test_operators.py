@@ -143,7 +143,7 @@ def test_language_posterior_equals_plain_bayes(spark):
     for i, _, _, t in rows:
         cells = list(plain_trigrams(t or ""))
         ll = [sum(model.logp[k][c] for c, _ in cells) for k in range(3)]
-        other = sum(np.logaddexp(sum(model.letters[x] for x in f), -15 * np.log(2)) - np.log(2) for _, f in cells)
+        other = sum(max(sum(model.letters[x] for x in f), -15 * np.log(2)) for _, f in cells)
         ll.append(other if other > sum(model.logp[3][c] for c, _ in cells) else -np.inf)
         like[i] = np.array(ll) * min(1, 40 / max(1, len(cells)))
         letters = any(f[0] != 32 for _, f in cells)
@@ -175,7 +175,7 @@ def test_rows_do_not_touch_their_neighbours():
     import pyarrow as pa
 
     texts = ["hello there", "ok", "", None, "zzz", "abc", "a", "é", "hello there", "word " * 50]
-    lm = langid.Model(["a", "b", "und"], np.random.RandomState(1).randn(3, 1 << 15).astype(np.float32), np.random.RandomState(2).randn(256))
+    lm = langid.Model(["a", "b", "und"], np.random.RandomState(1).randn(3, 1 << 15).astype(np.float32), np.random.RandomState(2).randn(256).astype(np.float32))
     om = ordinal.Model(np.random.RandomState(3).randn(ordinal._SIZE).astype(np.float32), np.array([0.0, 1.0]))
     alone = [(langid.likelihoods(pa.array([t], pa.string()), lm)[0][0].tolist(), ordinal.scores(pa.array([t], pa.string()), om)[0]) for t in texts]
     r = random.Random(1)

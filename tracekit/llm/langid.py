@@ -42,16 +42,19 @@ class Model:
 
 
 def _trigrams(data: np.ndarray, offs: np.ndarray):
-    """(bucket, three folded bytes, counts or not) of the trigram that starts at each byte.  Every row ends as if two
-    blanks followed; trigrams that begin with two blanks tell nothing and do not count.
+    """(bucket, three folded bytes) of the trigram that starts at each byte.  Every row ends as if two blanks followed;
+    trigrams that begin with two blanks tell nothing and have the bucket past the last.
     """
-    row = np.repeat(np.arange(len(offs) - 1), np.diff(offs))
-    x = np.full(len(data) + 2 * (len(offs) - 1), 32, np.uint32)
-    at = np.arange(len(data)) + 2 * row
-    x[at] = _FOLD[data]
-    a, b, c = x[at], x[at + 1], x[at + 2]
+    a = _FOLD[data]
+    b, c = np.full_like(a, 32), np.full_like(a, 32)
+    b[:-1], c[:-2] = a[1:], a[2:]
+    size = np.diff(offs)
+    b[offs[1:][size > 0] - 1] = 32
+    c[offs[1:][size > 0] - 1] = 32
+    c[offs[1:][size > 1] - 2] = 32
     cell = ((a * np.uint32(0x9E3779B1) ^ b * np.uint32(0x85EBCA77) ^ c * np.uint32(0xC2B2AE3D)) * np.uint32(0x27D4EB2F)) >> np.uint32(32 - BITS)
-    return cell, (a, b, c), (a != 32) | (b != 32)
+    cell[(a == 32) & (b == 32)] = 1 << BITS
+    return cell, (a, b, c)
 
 
 def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model:
@@ -68,33 +71,31 @@ def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model:
     for r in picked:
         data = np.frombuffer((r.text or "").encode(), np.uint8)
         if len(data) and r.lang != OTHER:
-            cell, _, live = _trigrams(data, np.array([0, len(data)]))
-            counts[langs.index(r.lang)] += np.bincount(cell[live], minlength=1 << BITS)
+            cell, _ = _trigrams(data, np.array([0, len(data)]))
+            counts[langs.index(r.lang)] += np.bincount(cell, minlength=(1 << BITS) + 1)[:-1]
             letters += np.bincount(_FOLD[data], minlength=256)
     p = counts / counts.sum(1, keepdims=True)
     p[-1] = p[: max(1, len(langs))].mean(0)
-    return Model([*langs, OTHER], np.log(p).astype(np.float32), np.log(letters / letters.sum()))
+    return Model([*langs, OTHER], np.log(p).astype(np.float32), np.log(letters / letters.sum()).astype(np.float32))
 
 
 def likelihoods(column, model: Model) -> tuple[np.ndarray, np.ndarray]:
     """(rows x languages tempered log-likelihood, letters of each row); a row's values depend on its own text only."""
     out, size = np.zeros((len(column), len(model.langs))), np.zeros(len(column))
-    for a, k in row_slices(column):
+    tables = np.c_[model.logp, np.zeros(len(model.logp), np.float32)]
+    for a, k in row_slices(column, 1 << 18):
         data, offs = buffer_of(column.slice(a, k))
         if not len(data):
             continue
-        cell, folded, counts = _trigrams(data, offs)
+        cell, folded = _trigrams(data, offs)
         live = np.flatnonzero(np.diff(offs))
-        first = offs[live]
-        for i in range(len(model.langs) - 1):
-            out[a + live, i] = np.add.reduceat(model.logp[i][cell] * counts, first, dtype=np.float64)
-        chance = np.logaddexp(sum(model.letters[x] for x in folded), -BITS * np.log(2.0)) - np.log(2.0)
-        other = np.add.reduceat(chance * counts, first)
-        any_of = np.add.reduceat(model.logp[-1][cell] * counts, first, dtype=np.float64)
-        out[a + live, -1] = np.where(other > any_of, other, -np.inf)  # a text of several known languages is not OTHER
+        first, counts = offs[live], cell != 1 << BITS
+        ll = np.stack([np.add.reduceat(t[cell], first, dtype=np.float64) for t in tables], 1)
+        chance = np.maximum(model.letters[folded[0]] + model.letters[folded[1]] + model.letters[folded[2]], np.float32(-BITS * np.log(2.0)))
+        other = np.add.reduceat(chance * counts, first, dtype=np.float64)
+        ll[:, -1] = np.where(other > ll[:, -1], other, -np.inf)  # a text of several known languages is not OTHER
         size[a + live] = np.add.reduceat(folded[0] != 32, first, dtype=np.int64)
-        n = np.add.reduceat(counts, first, dtype=np.int64)
-        out[a + live] *= np.minimum(1.0, EVIDENCE / np.maximum(n, 1))[:, None]
+        out[a + live] = ll * np.minimum(1.0, EVIDENCE / np.maximum(np.add.reduceat(counts, first, dtype=np.int64), 1))[:, None]
     if len(model.langs) == 1:
         out[:] = 0.0
     return out, size
@@ -204,7 +205,8 @@ def identify(df: DataFrame, model: Model, url, declared, text: str = "text", htm
         on = on & (F.col("_salt") == F.col("_piece"))
     keep = [c for c in (keep or df.columns) if c not in ("lang", "confidence", "text_lang", "host_lang", "_host", "_declared", "_salt", "_text")]
     salt = ["_salt"] if "_salt" in df.columns else []
-    joined = df.select(*keep, "_host", "_declared", *salt, F.col(text).alias("_text")).join(host, on, "left")
+    words = text if text in keep else "_text"
+    joined = df.select(*keep, "_host", "_declared", *salt, *([] if text in keep else [F.col(text).alias("_text")])).join(host, on, "left")
 
     def judge(texts: pa.Array, declared: pa.Array, *levels: pa.Array) -> pa.Array:
         ll, size = likelihoods(_plain(texts) if html else texts, model)
@@ -228,7 +230,7 @@ def identify(df: DataFrame, model: Model, url, declared, text: str = "text", htm
             yield judge(texts, declared, suffix, domain, own_host)
 
     found = F.arrow_udf(judged, "lang string, confidence double, text_lang string, host_lang string")
-    out = joined.select(*keep, found("_text", "_declared", "c_suffix", "c_domain", "c_host").alias("_found"))
+    out = joined.select(*keep, found(words, "_declared", "c_suffix", "c_domain", "c_host").alias("_found"))
     return out.select(*keep, "_found.lang", "_found.confidence", "_found.text_lang", "_found.host_lang")
 
 
@@ -249,6 +251,8 @@ def accept(docs: DataFrame, model: Model, min_confidence: float = 0.5) -> DataFr
     texts whose best language is less likely than min_confidence.  Repeated rows are judged alike.  An empty table gives
     an empty result.  Columns named lang, confidence, text_lang and host_lang come through as they are.
     """
-    rows = docs.select(F.struct("*").alias("_row"), F.col("text").alias("text"), F.col("source").alias("_source"), F.col("lang").alias("_lang"))
-    judged = identify(rows, model, F.col("_source"), F.col("_lang"), keep=["_row"])
-    return judged.where((F.col("lang") != OTHER) & (F.col("confidence") >= min_confidence)).select("_row.*")
+    own = [f"_{i}" for i in range(len(docs.columns))]
+    named = dict(zip(docs.columns, own))
+    judged = identify(docs.toDF(*own), model, F.col(named["source"]), F.col(named["lang"]), text=named["text"])
+    kept = judged.where((F.col("lang") != OTHER) & (F.col("confidence") >= min_confidence))
+    return kept.select([F.col(own[i]).alias(c) for i, c in enumerate(docs.columns)])

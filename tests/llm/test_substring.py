@@ -58,6 +58,25 @@ def test_factors_name_an_equal_source(spark):
             assert text[r.doc_id][f.start : f.start + f.words] == text[f.source_id][f.source_start : f.source_start + f.words]
 
 
+def test_parse_is_greedy_and_covers_by_factors(spark):
+    """The longer of both matches is taken; factors run left to right, each reaching beyond the last; removal is theirs."""
+    w = [f"t{i}" for i in range(300)]
+    rows = [(1, " ".join(w[:60])), (2, " ".join(w[30:120])), (3, " ".join(w[:120])), (4, " ".join(w[:40] + ["x"] + w[41:90])), (5, "same " * 90)]
+    rows += [x for x in made(40, 21) if x[0] is not None and x[0] > 10]
+    text = {i: (t or "").split() for i, t in rows}
+    for blocks in (1, 7):
+        got = {x.doc_id: x for x in remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), n_blocks=blocks).collect()}
+        for x in got.values():
+            spans = [(f.start, f.start + f.words) for f in x.factors]
+            assert all(a[0] < b[0] and a[1] < b[1] for a, b in zip(spans, spans[1:]))
+            assert x.n_removed == len({k for a, b in spans for k in range(a, b)})
+            for f in x.factors:
+                assert text[x.doc_id][f.start : f.start + f.words] == text[f.source_id][f.source_start : f.source_start + f.words]
+                assert (f.source_id, f.source_start) < (x.doc_id, f.start)
+        assert [(f.start, f.words, f.source_id) for f in got[3].factors] == [(0, 60, 1), (41, 79, 2)]
+        assert [(f.start, f.words) for f in got[5].factors] == [(1, 89)]
+
+
 def test_empty_and_clashing_columns(spark):
     assert remove_repeats(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     df = spark.createDataFrame([(1, "a b", 5, b"x", 0)], "doc_id long, text string, pid int, blob binary, bucket int")

@@ -1,10 +1,11 @@
 """Exact duplicate-passage removal by relative Lempel-Ziv parsing against an index of document blocks.
 
-The corpus is dealt into blocks.  Every block is a reference: its 20-word phrases, as (hash, first document, first
-start), form one shard-wise index over all blocks.  A document is parsed left to right; a factor starts where a phrase
-occurs earlier and grows while the next phrase occurs earlier too, continuing the same source where it can; words that
-no phrase covers are literals.  Every phrase across a factor border is looked up like any other, so the words covered
-by factors are exactly those covered by an earlier-occurring phrase.
+The corpus is dealt into blocks, and every block is a reference: its 20-word phrases, as (hash, first document, first
+start), form one index over all blocks, cut into shards by hash.  A document is parsed left to right.  Where a phrase
+occurs earlier, a factor starts and takes the longer of two matches: along the phrase's first place in the corpus, phrase
+by phrase, and along its first place in the own block, word by word.  The parse goes on behind the factor, after a look
+at its border: a phrase that starts inside the factor, reaches beyond it and occurs earlier starts the next factor.
+Words outside all factors are literals and stay.
 
 To keep the exchange small, only phrases whose minimal 8-word seed (winnowing: each 20-word phrase holds one) occurs
 more than once in the corpus are looked up; equal phrases have equal seeds, so this loses none.  Within a block, equal
@@ -201,53 +202,81 @@ def _earliest(table: pa.Table) -> pa.Table:
     return pa.table({"pid": pa.array([p for p, _ in out], pa.int32()), "blob": pa.array([x for _, x in out], pa.binary())})
 
 
-def parse(block: _Block, found: tuple) -> tuple[np.ndarray, list]:
-    """(covered words, factors): factors are (row, first word, words, source id, source start)."""
-    covered = np.zeros(block.total + 1, np.int32)
+def _place(h1: np.ndarray, h2: np.ndarray, f1: np.ndarray, f2: np.ndarray):
+    """(position, found) of each hash pair among ascending pairs."""
+    at, end = np.searchsorted(f1, h1, "left"), np.searchsorted(f1, h1, "right")
+    found = np.zeros(len(h1), bool)
+    while (open_ := np.flatnonzero(~found & (at < end))).size:
+        found[open_] = f2[at[open_]] == h2[open_]
+        at[open_] += ~found[open_]
+    return np.minimum(at, max(len(f1) - 1, 0)), found
+
+
+def _matches(block: _Block, found: tuple):
+    """Every phrase of the block that occurs earlier: (word it starts at, source id, source start, word at which the
+    block has it first or -1), ascending.
+    """
+    none = (np.zeros(0, np.int64),) * 4
     low, ok, keys = block.seeds()
     if not len(low):
-        return covered[:-1] > 0, []
+        return none
     keys = np.sort(keys)
     own = np.unique(keys[1:][keys[1:] == keys[:-1]])  # a phrase that occurs twice in the block has such a seed
     h1 = grams(block.words.hash, block.window, 1)
-    at = np.flatnonzero(ok & (_member(low, own)[1] | _member(h1, np.sort(found[0]))[1]))
+    f1, f2, fid, fat = found
+    o = np.lexsort((f2, f1))
+    f1, f2, fid, fat = f1[o], f2[o], fid[o], fat[o]
+    at = np.flatnonzero(ok & (_member(low, own)[1] | _member(h1, f1)[1]))
     if not len(at):
-        return covered[:-1] > 0, []
+        return none
     h1, h2 = h1[at], grams(block.words.hash, block.window, 2)[at]
     order = np.lexsort((at, h2, h1))
-    new = np.empty(len(at), bool)
-    new[order] = _first_of_runs(h1[order], h2[order])
-    origin = np.empty(len(at), np.int64)
-    lead = order[np.flatnonzero(_first_of_runs(h1[order], h2[order]))]
-    origin[order] = lead[np.cumsum(_first_of_runs(h1[order], h2[order])) - 1]
-    doc = np.searchsorted(block.words.ptr, at, side="right") - 1
-    src, src_at = block.ids[doc[origin]].copy(), (at - block.words.ptr[doc])[origin].copy()
-    hit = ~new
-    f1, f2, fid, fat = found
-    if len(f1):
-        o = np.lexsort((f2, f1))
-        f1, f2, fid, fat = f1[o], f2[o], fid[o], fat[o]
-        pos, there = _member(h1, f1)
-        for _ in range(4):  # equal first hashes with another second one stand next to each other
-            other = there & (f2[pos] != h2) & (pos + 1 < len(f1))
-            if not other.any():
-                break
-            pos = np.where(other, np.minimum(pos + 1, len(f1) - 1), pos)
-            there = there & (f1[pos] == h1)
-        there &= f2[pos] == h2
-        src[there], src_at[there] = fid[pos[there]], fat[pos[there]]
-        hit |= there
-    at, doc, src, src_at = at[hit], doc[hit], src[hit], src_at[hit]
-    np.add.at(covered, at, 1)
-    np.add.at(covered, at + block.window, -1)
-    covered = np.cumsum(covered[:-1]) > 0
-    factors = []
-    if len(at):
-        go_on = (at[1:] == at[:-1] + 1) & (doc[1:] == doc[:-1]) & (src[1:] == src[:-1]) & (src_at[1:] == src_at[:-1] + 1)
-        first = np.flatnonzero(np.r_[True, ~go_on])
-        last = np.r_[first[1:] - 1, len(at) - 1]
-        factors = list(zip(doc[first].tolist(), (at[first] - block.words.ptr[doc[first]]).tolist(), (at[last] - at[first] + block.window).tolist(), src[first].tolist(), src_at[first].tolist()))
-    return covered, factors
+    new = _first_of_runs(h1[order], h2[order])
+    first = np.empty(len(at), np.int64)
+    first[order] = at[order[np.flatnonzero(new)]][np.cumsum(new) - 1]
+    doc = np.searchsorted(block.words.ptr, first, side="right") - 1
+    src, src_at = block.ids[doc].copy(), first - block.words.ptr[doc]
+    pos, there = _place(h1, h2, f1, f2)
+    src[there], src_at[there] = fid[pos[there]], fat[pos[there]]
+    hit = there | (first < at)
+    return at[hit], src[hit], src_at[hit], np.where(first < at, first, -1)[hit]
+
+
+def parse(block: _Block, found: tuple) -> tuple[np.ndarray, list]:
+    """(covered words, factors): factors are (row, first word, words, source id, source start), left to right."""
+    at, src, src_at, own = _matches(block, found)
+    w, width, factors = block.words, block.window, []
+    covered = np.zeros(block.total + 1, np.int32)
+    if not len(at):
+        return covered[:-1] > 0, factors
+    doc = np.searchsorted(w.ptr, at, side="right") - 1
+    near = (at[1:] == at[:-1] + 1) & (doc[1:] == doc[:-1])
+
+    def ends(go_on):
+        """Last match of the unbroken run that each match is in."""
+        stop = np.flatnonzero(np.r_[~go_on, True])
+        return stop[np.searchsorted(stop, np.arange(len(at)))]
+
+    reach = at[ends(near)] + width  # words up to here lie in phrases that all occur earlier
+    along = at[ends(near & (src[1:] == src[:-1]) & (src_at[1:] == src_at[:-1] + 1))] + width
+    i, spans = 0, []
+    while i < len(at):
+        p, end, place = int(at[i]), int(along[i]), (int(src[i]), int(src_at[i]))
+        if own[i] >= 0 and end < reach[i]:
+            o = int(own[i])
+            d = int(np.searchsorted(w.ptr, o, side="right")) - 1
+            most = min(int(reach[i]) - p, int(w.ptr[d + 1]) - o)
+            differ = np.flatnonzero(w.hash[p : p + most] != w.hash[o : o + most])
+            if p + (size := int(differ[0]) if len(differ) else most) > end:
+                end, place = p + size, (int(block.ids[d]), o - int(w.ptr[d]))
+        row = int(doc[i])
+        factors.append((row, p - int(w.ptr[row]), end - p, *place))
+        spans.append((p, end))
+        i = int(np.searchsorted(at, end - width + 1))  # the first phrase that reaches beyond the factor
+    a, b = np.array(spans).T
+    np.add.at(covered, a, 1)
+    np.add.at(covered, b, -1)
+    return np.cumsum(covered[:-1]) > 0, factors
 
 
 def _result_fn(window: int, seed: int, carry: bool):
@@ -303,8 +332,8 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, seed: int = SEED, n_bl
 
 
 def _parsed(docs: DataFrame, window: int, seed: int, n_blocks: int | None, extra: list) -> DataFrame:
-    n = n_blocks or common.block_count(docs)
-    dealt = common.blocks(docs, n, extra=extra)
+    dealt = common.blocks(docs, n_blocks or common.block_count(docs), extra=extra)
+    n = n_blocks or common.shard_count(docs)
     by_pid = dealt.groupBy("pid")
     seeds = by_pid.applyInArrow(_one(_seed_fn(n, window, seed)), _BLOB)
     live = seeds.groupBy("bucket").applyInArrow(_one(_repeated), "pid int, blob binary")

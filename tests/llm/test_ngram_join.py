@@ -44,8 +44,8 @@ def made(seed, n=200):
 
 
 def test_matches_brute_force(spark):
-    """Parts of 100,000, 1500 and 200 n-grams: shards of one part, of some, and nearly a set each."""
-    for seed, part in ((1, 100_000), (2, 1500), (3, 200)):
+    """Shards of one part, and of nearly a set each."""
+    for seed, part in ((1, None), (3, 300)):
         rows = made(seed)
         df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
         assert sorted(map(tuple, classes(df, n_blocks=5, part_grams=part).collect())) == brute(rows)

@@ -27,8 +27,10 @@ from tracekit.llm.substring import _bucket_of, _first_of_runs, _member, _one, _s
 from tracekit.llm.textscan import FOLDED, U64, Words, grams, pack, planes, release, row_slices, unpack, unplanes
 
 N, PERCENT = 5, 75
-#: N-grams in one part of a shard at most (a single larger set is a part of its own), and the pivots that all parts meet.
-PART_GRAMS, PIVOTS = 1_000_000, 8
+#: N-grams in one task of the last step at most (a single larger set is a task's own), and the pivots that all parts meet.
+TASK_GRAMS, PIVOTS = 1_000_000, 8
+#: Least and most n-grams of a part of the first step; between, a quarter of a shuffle partition's share.
+PART_GRAMS = (4096, 65_536)
 
 
 def sets_of(column, n: int = N) -> list[np.ndarray]:
@@ -322,8 +324,14 @@ def _chains(records: DataFrame, buckets: int) -> DataFrame:
     return common.cut(common.components(prefixes.groupBy("bucket").applyInArrow(_one(_shard_edges), "a long, b long")).withColumnRenamed("node", "rep"))
 
 
-def _links(records: DataFrame, buckets: int, percent: int, part_grams: int) -> DataFrame:
+def _part_grams(records: DataFrame) -> int:
+    total = records.agg(F.sum(F.length("grams") / 8)).first()[0] or 0
+    return int(min(max(total / (4 * int(records.sparkSession.conf.get("spark.sql.shuffle.partitions"))), PART_GRAMS[0]), PART_GRAMS[1]))
+
+
+def _links(records: DataFrame, buckets: int, percent: int, part_grams: int | None) -> DataFrame:
     """(a, b): links whose closure joins all records with Jaccard of percent or more."""
+    task_grams, part_grams = part_grams or TASK_GRAMS, part_grams or _part_grams(records)
     fields = ["rep", "n", "probe", "idx", "grams", "cls"]
     placed = common.cut(_dealt(records, _chains(records, buckets), part_grams))
     both = [F.lit(True).alias("probes"), F.lit(True).alias("indexed")]
@@ -346,11 +354,11 @@ def _links(records: DataFrame, buckets: int, percent: int, part_grams: int) -> D
     known = common.components(met.join(wide.select("rep", "cls").toDF("a", "ca"), "a").join(wide.select("rep", "cls").toDF("b", "cb"), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
     wide = wide.join(known.toDF("cls", "head"), "cls", "left").withColumn("cls", F.coalesce("head", "cls")).select(fields)
     wide = common.cut(wide)
-    rest = _dealt(wide, _chains(wide, buckets), part_grams)
+    rest = _dealt(wide, _chains(wide, buckets), task_grams)
     counts = rest.groupBy("component", "cls").agg(F.count(F.lit(1)).alias("size"))
     most = counts.groupBy("component").agg(F.max(F.struct("size", "cls")).alias("m")).select("component", F.col("m.cls").alias("largest"))
     rest = common.cut(rest.join(most, "component").withColumn("minor", F.col("cls") != F.col("largest")))
-    minors = rest.where("minor").groupBy("component").agg(F.ceil(F.sum(F.length("grams") / 8) / F.lit(part_grams)).cast("int").alias("groups"))
+    minors = rest.where("minor").groupBy("component").agg(F.ceil(F.sum(F.length("grams") / 8) / F.lit(task_grams)).cast("int").alias("groups"))
     rest = rest.join(minors.withColumn("groups", F.greatest("groups", F.lit(1))), "component")
     task = ["component", "i", "part", "rep", "n", "cls", "grams"]
     probes = rest.where("minor").withColumn("i", F.pmod(F.xxhash64("rep", F.lit(1)), F.col("groups")).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
@@ -359,7 +367,7 @@ def _links(records: DataFrame, buckets: int, percent: int, part_grams: int) -> D
     return links.union(met).union(last)
 
 
-def classes(docs: DataFrame, n: int = N, percent: int = PERCENT, n_blocks: int | None = None, part_grams: int = PART_GRAMS) -> DataFrame:
+def classes(docs: DataFrame, n: int = N, percent: int = PERCENT, n_blocks: int | None = None, part_grams: int | None = None) -> DataFrame:
     """(doc_id, n_shingles, component_id), one row per input row.
 
     Two rows link when 100 * |intersection| >= percent * |union| of their sets of distinct n-word shingles (A-Z

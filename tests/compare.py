@@ -46,8 +46,8 @@ def compare(spark, name: str, sf_dir: str) -> str:
         return f"{name}: COLUMNS {cols} against {sorted(names)}"
     at = [names.index(c) for c in cols]
     want = sorted(repr(tuple(plain(r[i]) for i in at)) for r in rel.fetchall())
-    bad = [(a, b) for a, b in zip(got, want) if a != b]
-    verdict = "equal" if got == want else f"DIFFERENT {len(got)} {len(want)} {bad[:3]}"
+    bad = [sorted(set(got) - set(want))[:3], sorted(set(want) - set(got))[:3]]
+    verdict = "equal" if got == want else f"DIFFERENT {len(got)} {len(want)} {bad}"
     return f"{name}: {verdict}, rows {len(got)}, {took:.1f} s, SQL {time.time() - began:.1f} s"
 
 

@@ -85,6 +85,80 @@ def test_viterbi_equals_enumeration():
         assert abs(total(best) - total([options[i].index(c) for i, c in enumerate(chosen)])) < 1e-9
 
 
+def test_matching_and_inference_equal_plain_python(spark, sf_dir):
+    """Candidates by a look at every edge, routes by a search of the whole graph, the best chain by dynamic programming."""
+    import heapq
+
+    p, edges = matching.HmmParams.for_noise(20), S.edges(spark, sf_dir)
+    kept = thin.thin_global(reliability.reliability(S.noisy(spark, sf_dir).where("traj_id < 2")), 95, rel="w_rel", topology="no_new")
+    net = [(r.edge_id, r.v_from, r.v_to, r.len_m, *(c for q in r["shape"] for c in q)) for r in edges.collect()]
+    by, out = {e[0]: e for e in net}, {}
+    for e in net:
+        out.setdefault(e[1], []).append(e)
+
+    def dijkstra(u, radius):
+        best, heap = {u: (0.0, None)}, [(0.0, u)]
+        while heap:
+            d, x = heapq.heappop(heap)
+            if d > best[x][0]:
+                continue
+            for e in out.get(x, ()):
+                if d + e[3] <= radius and (e[2] not in best or d + e[3] < best[e[2]][0]):
+                    best[e[2]] = (d + e[3], e)
+                    heapq.heappush(heap, (d + e[3], e[2]))
+        return best
+
+    def near(x, y):
+        got = []
+        for e, _, _, _, ax, ay, bx, by_ in net:
+            if min(ax, bx) - 1e5 - p.radius_m * 1e3 > x or max(ax, bx) + p.radius_m * 1e3 < x or min(ay, by_) - p.radius_m * 1e3 > y or max(ay, by_) + p.radius_m * 1e3 < y:
+                continue
+            dx, dy = bx - ax, by_ - ay
+            t = max(0.0, min(1.0, ((x - ax) * dx + (y - ay) * dy) / (dx * dx + dy * dy)))
+            d = math.hypot(x - ax - t * dx, y - ay - t * dy) / 1000
+            if d <= p.radius_m:
+                got.append((e, t * math.hypot(dx, dy) / 1000, d))
+        return got
+
+    got, paths = {}, {}
+    for r in matching.match_hmm(kept, edges, p).collect():
+        got.setdefault(r.traj_id, {})[r.seq] = r.edge_id
+    for r in matching.recover(kept, edges, p).orderBy("pos").collect():
+        paths.setdefault(r.traj_id, []).append(r.edge_id)
+    trips_ = {}
+    for r in kept.orderBy("seq").collect():
+        trips_.setdefault(r.traj_id, []).append((r.seq, r.x_mm, r.y_mm))
+    for trip, fixes in trips_.items():
+        options = [near(x, y) for _, x, y in fixes]
+
+        def move(i, a, b):
+            straight = math.dist(fixes[i - 1][1:], fixes[i][1:]) / 1000
+            if a[0] == b[0] and b[1] >= a[1]:
+                return -abs(b[1] - a[1] - straight) / p.beta
+            apart = dijkstra(by[a[0]][2], p.detour * straight + p.slack_m).get(by[b[0]][1])
+            return -math.inf if apart is None else -abs(by[a[0]][3] - a[1] + apart[0] + b[1] - straight) / p.beta
+
+        score = {o: -0.5 * (o[2] / p.sigma_z) ** 2 for o in options[0]}
+        for i in range(1, len(fixes)):
+            score = {b: max(s + move(i, a, b) for a, s in score.items()) - 0.5 * (b[2] / p.sigma_z) ** 2 for b in options[i]}
+        mine = [next(o for o in options[i] if o[0] == got[trip][seq]) for i, (seq, _, _) in enumerate(fixes)]
+        total = -0.5 * (mine[0][2] / p.sigma_z) ** 2 + sum(move(i, mine[i - 1], mine[i]) - 0.5 * (mine[i][2] / p.sigma_z) ** 2 for i in range(1, len(mine)))
+        assert abs(total - max(score.values())) < 1e-3
+        steps = [e for i, (e, _, _) in enumerate(mine) if not i or mine[i - 1][0] != e]
+        length = by[steps[0]][3] + sum(dijkstra(by[a][2], 1e9)[by[b][1]][0] + by[b][3] for a, b in zip(steps, steps[1:]))
+        assert abs(sum(by[e][3] for e in paths[trip]) - length) < 1e-3
+
+
+def test_a_detour_beyond_the_first_corridor(spark):
+    """A gap whose only route is 60 km long: two wider corridors later both ways agree."""
+    line = [(0, 0), *((100, y) for y in range(0, 31_000, 1000)), *((200, y) for y in range(30_000, -1000, -1000)), (300, 0)]
+    rows = [(i, i, i + 1, math.dist(*line[i : i + 2]), [tuple(1000 * c for c in q) for q in line[i : i + 2]]) for i in range(len(line) - 1)]
+    edges = spark.createDataFrame(rows, "edge_id long, v_from long, v_to long, len_m double, shape array<struct<x_mm:long,y_mm:long>>")
+    ends = spark.createDataFrame([(1, 0, 0), (1, 1, len(rows) - 1), (2, 0, len(rows) - 1), (2, 1, 0)], "traj_id long, pos int, edge_id long")
+    whole, parts = ([tuple(r) for r in matching.infer_path(ends, edges, w).orderBy("traj_id", "pos").collect()] for w in (True, False))
+    assert whole == parts == [*((1, i, i) for i in range(len(rows))), (2, 0, len(rows) - 1), (2, 1, 0)]  # no way back
+
+
 def test_every_edge_within_radius_takes_part(spark):
     """A dozen nearer edges that lead nowhere do not hide the street driven on."""
     streets = [(0, 0, 1, 0, 0, 100, 0), (1, 1, 2, 100, 0, 200, 0), *((10 + i, 10 + 2 * i, 11 + 2 * i, 130 + i, 30, 170 + i, 30) for i in range(12))]
@@ -188,7 +262,7 @@ def test_stream_equals_batch(spark, sf_dir, tmp_path, files):
         (part.union(ends) if i == files - 1 else part).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     for method, mode, batch in (("sliding", "append", thin.thin_sliding(rows, 80, 16, "area")), ("incremental", "update", thin.thin_incremental(rows, 80, "area"))):
-        changes = windows.run_to_table(online.thin_stream(stream, method, 80, 16, "area"), f"t_{method}_{files}", mode)
+        changes = windows.run_to_files(online.thin_stream(stream, method, 80, 16, "area"), mode)
         want = sorted((r.traj_id, r.seq) for r in batch.collect())
         assert sorted((r.traj_id, r.seq) for r in online.settle(changes).collect()) == want
 
@@ -202,7 +276,7 @@ def test_stream_of_files_out_of_order(spark, sf_dir, tmp_path, deal, delay, some
     ends.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     stream = spark.readStream.schema(ends.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     for method, mode in (("sliding", "append"), ("incremental", "update")):
-        changes = windows.run_to_table(online.thin_stream(stream, method, 80, 16, "area", delay_s=delay), f"o_{method}_{abs(hash((deal, delay)))}", mode)
+        changes = windows.run_to_files(online.thin_stream(stream, method, 80, 16, "area", delay_s=delay), mode)
         late = changes.where("op = 'late'").select("traj_id", "seq")
         fed = rows.join(late, ["traj_id", "seq"], "left_anti")
         batch = thin.thin_sliding(fed, 80, 16, "area") if method == "sliding" else thin.thin_incremental(fed, 80, "area")
@@ -211,6 +285,25 @@ def test_stream_of_files_out_of_order(spark, sf_dir, tmp_path, deal, delay, some
     rows.unpersist()
 
 
+def test_reliable_stream_equals_batch_and_trips_time_out(spark, sf_dir, tmp_path):
+    """No end marks: a trip ends when the watermark is a minute past it, moved on by a far later trip."""
+    rows = S.noisy(spark, sf_dir).select("traj_id", "seq", "ts", "t_s", "x_mm", "y_mm").where("traj_id < 3").cache()
+    for i in range(3):
+        rows.where(f"seq % 300 div 100 = {i} and seq div 300 = 0").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    fed = rows.where("seq < 300")
+    for i in range(2):
+        later = fed.limit(1).select(F.lit(99 + i).cast("long").alias("traj_id"), F.lit(0).cast("long").alias("seq"), F.expr("timestamp'2031-01-01' + interval 1 day"), "t_s", "x_mm", "y_mm")
+        later.toDF(*rows.columns).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    for method, mode in (("sliding", "append"), ("incremental", "update")):
+        changes = windows.run_to_files(online.thin_stream(stream, method, 80, 16, delay_s=5, timeout_s=60, reliable=True), mode)
+        rel = reliability.reliability(fed)
+        batch = thin.thin_sliding(rel, 80, 16, rel="w_rel") if method == "sliding" else thin.thin_incremental(rel, 80, rel="w_rel")
+        assert changes.where("op = 'late'").count() == 0
+        assert sorted((r.traj_id, r.seq) for r in online.settle(changes).where("traj_id < 3").collect()) == sorted((r.traj_id, r.seq) for r in batch.collect())
+    rows.unpersist()
+
+
 def test_online_state_is_bounded_and_counts_late_fixes():
     s, x, y = online.SlidingState(80, 8, "area"), [random.Random(3).randint(0, 10**6) for _ in range(3000)], list(range(3000))
     out = []
@@ -247,6 +340,36 @@ def test_relational_and_io(spark, sf_dir, tmp_path):
     assert abs(r.x / 1000 - r.d) < 1 and r.w == "LINESTRING (1.500 0.000)"
 
 
+def test_capped_trips_meet_and_thin_alike(spark, sf_dir):
+    df = trips.cap_trips(S.noisy(spark, sf_dir), 150)
+    assert df.groupBy("traj_id", "part_id").count().agg(F.max("count")).first()[0] <= 150
+    kept = thin.thin_global(df, 80, "area", topology="off", keys=("traj_id", "part_id"))
+    ends = df.groupBy("traj_id", "part_id").agg(F.min("seq").alias("a"), F.max("seq").alias("b")).collect()
+    have = {(r.traj_id, r.part_id, r.seq) for r in kept.collect()}
+    assert all((r.traj_id, r.part_id, s) in have for r in ends for s in (r.a, r.b))
+    share = kept.select("traj_id", "seq").distinct().count() / S.noisy(spark, sf_dir).count()
+    assert 0.19 < share < 0.21  # as uncapped, but for the fixes that pieces share
+
+
+def test_sources_and_sinks(spark, sf_dir, tmp_path):
+    fix = S.noisy(spark, sf_dir).select("traj_id", "seq", "ts", "t_s", "x_mm", "y_mm").where("traj_id = 1")
+    fix.write.parquet(str(tmp_path / "p"))
+    from tracekit.schema import FIX
+
+    assert windows.run_to_files(io.stream_fixes(spark, str(tmp_path / "p"), schema=fix.schema), "append").count() == fix.count()
+    assert FIX.names
+    rate = io.rate_fixes(spark, 50, 5)
+    assert rate.isStreaming and rate.columns == ["traj_id", "seq", "ts", "x_mm", "y_mm"]
+    io.write_bucketed(fix, "bucketed_fixes", 4)
+    plan = spark.table("bucketed_fixes").groupBy("traj_id").count()._jdf.queryExecution().executedPlan().toString()
+    assert spark.table("bucketed_fixes").count() == fix.count() and "Exchange" not in plan
+    spark.sql("drop table bucketed_fixes")
+    scores = metrics.score(S.truth(spark, sf_dir), S.truth(spark, sf_dir), S.edges(spark, sf_dir))
+    r = relational.approximate_profile(scores, S.truth(spark, sf_dir)).first()
+    exact = S.truth(spark, sf_dir).select("edge_id").distinct().count()
+    assert abs(r.edges - exact) < 0.1 * exact and r.median_error == 0
+
+
 def test_plans_exchange_once_before_the_kernel(spark, sf_dir):
     df = thin.thin_global(reliability.reliability(spark.read.parquet(f"{sf_dir}/lineitem.parquet").selectExpr("l_suppkey traj_id", "l_orderkey seq", "0D t_s", "l_partkey x_mm", "l_partkey y_mm")), 90, rel="w_rel")
     plan = df._jdf.queryExecution().executedPlan().toString()

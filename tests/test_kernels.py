@@ -59,6 +59,35 @@ def test_equal_to_rescanning(weight):
         assert K.sliding(x, y, 70, 1000, weight)[0] == K.incremental(x, y, 70, weight)[0]
 
 
+def plain_global(x, y, pct, weight, topology, rel=None):
+    """Reference: weights, crossings and vetoes anew at every step, from the definition."""
+    w, n = W.scalar(weight), len(x)
+    live, parked = list(range(n)), {}
+    fixed = {f for i, j in naive_crossings(x, y) for f in (i, i + 1, j, j + 1)} if topology == "strict" else set()
+    while len(live) > K.keep_count(n, pct):
+        best = None
+        for p in range(1, len(live) - 1):
+            a, b, c = live[p - 1 : p + 2]
+            if b in fixed or parked.get(b) == (a, c):
+                continue
+            v = (w(x[a], y[a], x[b], y[b], x[c], y[c]) * (rel[b] if rel else 1), b)
+            if best is None or v < best[0]:
+                best = (v, p)
+        if best is None:
+            break
+        p = best[1]
+        a, b, c = live[p - 1 : p + 2]
+        far = [(live[q], live[q + 1]) for q in range(len(live) - 1) if q not in (p - 2, p - 1, p, p + 1)]
+        beside = [(live[p + 1], live[p + 2])] if p + 2 < len(live) else []
+        cut = lambda p, q, s, e: K.crosses(x[p], y[p], x[q], y[q], x[s], y[s], x[e], y[e])
+        met = [(s, e) for s, e in far + beside if s != c and topology != "off" and cut(a, c, s, e)]
+        if [1 for s, e in met if topology != "no_more" or not (cut(a, b, s, e) or cut(b, c, s, e))]:
+            parked[b] = (a, c)  # waits until a neighbour goes
+            continue
+        live.pop(p)
+    return live
+
+
 def naive_crossings(x, y):
     n = len(x) - 1
     return [(i, j) for i in range(n) for j in range(i + 2, n) if K.crosses(x[i], y[i], x[i + 1], y[i + 1], x[j], y[j], x[j + 1], y[j + 1])]
@@ -69,7 +98,7 @@ def test_crossings_and_topology():
     for seed in range(6):
         x, y = walk(90, seed, 3000)
         assert K.self_crossings(x, y) == naive_crossings(x, y)
-        for topology in ("strict", "no_new", "off"):
+        for topology in ("strict", "no_new", "no_more", "off"):
             kept, log, _ = K.global_(x, y, 60, "area", topology=topology)
             assert kept[0] == 0 and kept[-1] == 89 and len(kept) >= K.keep_count(90, 60)
             kx, ky = [x[i] for i in kept], [y[i] for i in kept]
@@ -83,6 +112,47 @@ def test_crossings_and_topology():
                 assert len(after) <= len(before)
 
 
+@pytest.mark.parametrize("topology", ["strict", "no_new", "no_more", "off"])
+def test_global_equals_its_definition(topology):
+    for seed in range(8):
+        x, y = walk(70, seed, 3000)
+        rel = [random.Random(seed + i).random() for i in range(70)]
+        for weight in ("area", "norm_linear"):
+            for r in (None, rel):
+                assert K.global_(x, y, 70, weight, r, topology=topology)[0] == plain_global(x, y, 70, weight, topology, r)
+
+
+def pairs_of(x, y, kept):
+    """Crossings of the thinned trace, by the original legs that its segments bridge."""
+    return [((kept[i], kept[i + 1]), (kept[j], kept[j + 1])) for i, j in naive_crossings([x[k] for k in kept], [y[k] for k in kept])]
+
+
+def test_crossings_stay_the_same_ones():
+    """Strict: exactly the old crossings.  No new: every crossing that is left was one, with ends unchanged."""
+    for seed in range(8):
+        x, y = walk(80, seed, 3000)
+        before = {((i, i + 1), (j, j + 1)) for i, j in naive_crossings(x, y)}
+        assert set(pairs_of(x, y, K.global_(x, y, 70, "area", topology="strict")[0])) == before
+        assert set(pairs_of(x, y, K.global_(x, y, 70, "area", topology="no_new")[0])) <= before
+
+
+def test_sweep_equals_all_pairs():
+    for seed in range(10):
+        x, y = walk(120, seed, 3000)
+        assert K.sweep_crossings(x, y) == naive_crossings(x, y)
+    flat = [0, 1000, 1000, 0, 0, 500, 2000], [0, 0, 0, 0, 0, 0, 0]
+    assert K.sweep_crossings(*flat) == naive_crossings(*flat) and K.sweep_crossings([], []) == K.sweep_crossings([1], [1]) == []
+
+
+def test_matched_sampling_keeps_the_count():
+    for seed in range(6):
+        x, y = walk(150, seed)
+        for count in (2, 10, 40, 150):
+            got = K.spatial_to_count(x, y, count)
+            fits = [len(K.spatial(x, y, mm / 1000)) for mm in range(0, 4000, 7)]
+            assert len(got) >= count and (len(got) == count or count not in fits)
+
+
 def test_global_takes_the_least_weight():
     x, y = walk(60, 3)
     kept, log, _ = K.global_(x, y, 80, "area", topology="off")

@@ -9,7 +9,7 @@ from __future__ import annotations
 import math
 from collections.abc import Callable
 
-from pyspark.sql import Column
+from pyspark.sql import Column, Window
 from pyspark.sql import functions as F
 
 from tracekit.functions import geometry as G
@@ -24,6 +24,10 @@ def register_weight(name: str, column_fn: Callable[..., Column], scalar_fn: Call
     _COLUMNS[name], _SCALARS[name] = column_fn, scalar_fn
 
 
+def forget_weight(name: str) -> None:
+    del _COLUMNS[name], _SCALARS[name]
+
+
 def names() -> list[str]:
     return sorted(_COLUMNS)
 
@@ -115,5 +119,13 @@ def combine(wg: Column, wr: Column, mode: str = "product", lam: float = 0.5) ->
     return {"product": wg * wr, "min": F.least(wg, wr), "sum": (1 - lam) * wg + lam * wr, "geometric": F.pow(wg, F.lit(1 - lam)) * F.pow(wr, F.lit(lam))}[mode]
 
 
+def combine_ranks(wg: str, wr: str, lam: float = 0.5, keys=("traj_id",)) -> Column:
+    """Joint weight (1-lam) * rank of wg + lam * rank of wr, both ranks within the trip, scaled to 0..1; needs the whole
+    trip, hence for weights known up front.
+    """
+    rank = lambda c: F.percent_rank().over(Window.partitionBy(*keys).orderBy(c))
+    return (1 - lam) * rank(wg) + lam * rank(wr)
+
+
 def combine_scalar(mode: str = "product", lam: float = 0.5) -> Callable[[float, float], float]:
     return {"product": lambda g, r: g * r, "min": min, "sum": lambda g, r: (1 - lam) * g + lam * r, "geometric": lambda g, r: g ** (1 - lam) * r**lam}[mode]

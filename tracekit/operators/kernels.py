@@ -5,6 +5,7 @@ Each kernel returns (kept indices in order, log, counters).  log: (index dropped
 
 from __future__ import annotations
 
+import bisect
 import heapq
 from collections import defaultdict
 
@@ -81,32 +82,51 @@ def incremental(x, y, pct: float = 0, weight: str = "norm_linear", rel=None, joi
 
 
 def sliding(x, y, pct: float = 0, window: int = 16, weight: str = "norm_linear", rel=None, joint=None, capacity: int | None = None):
-    """As incremental, but only the last `window` kept fixes, the newest included, are searched."""
+    """As incremental, but only the last `window` kept fixes, the newest included, are searched.
+
+    The window is a heap whose entries go stale as weights change or fixes leave it; stale ones are thrown away when
+    they come up, and all of them once the heap holds four windows, so an arrival costs O(log window).
+    """
     if window < 3:
         raise ValueError("a window of three fixes at least is needed")
     c = _Chain(x, y, _clean(rel), weight, joint or W.combine_scalar())
-    log, n, size, pops, kept, known = [], len(x), 0, 0, [], {}
+    heap, log, n, size, pops, oldest = [], [], len(x), 0, 0, None  # oldest: first fix of the window
+
+    def push(i):
+        if i is not None and (w := c.weight(i)) < INF:
+            c.version[i] += 1
+            heapq.heappush(heap, (w, i, c.version[i]))
+
+    held = 0  # fixes from oldest to the newest
     for i in range(n):
-        c.append(i, kept[-1] if kept else None)
-        kept.append(i)
-        size += 1
+        c.append(i, tail if i else None)
+        tail, size, held = i, size + 1, held + 1
+        if i == 0:
+            oldest = 0
+        if held > window:
+            oldest, held = c.next[oldest], held - 1
         if i >= 2:
-            known[kept[-2]] = c.weight(kept[-2])
+            push(c.prev[i])
         if i >= 2 and size > (capacity or keep_count(i + 1, pct)):
-            near = [(known[j], j, at) for at, j in enumerate(kept[-window:-1], max(0, len(kept) - window)) if c.prev[j] is not None]
-            pops += len(near)
-            _, j, at = min(near)
+            while True:
+                _, j, v = heapq.heappop(heap)
+                pops += 1
+                if c.version[j] == v and j in c.prev and j >= oldest:
+                    break
             a, b = c.drop(j)
-            del kept[at], known[j]
-            size -= 1
+            if j == oldest:
+                oldest = b
+            size, held = size - 1, held - 1
+            if a is not None and c.prev[oldest] is not None and held < window:  # the window reaches back again
+                oldest, held = c.prev[oldest], held + 1
+                if oldest != a:
+                    push(oldest)
             log.append((j, i + 1))
-            for m in (a, b):
-                if m in known:
-                    known[m] = c.weight(m)
-            if len(kept) > 4 * window:  # what has left the window is final
-                for f in kept[: -2 * window]:
-                    known.pop(f, None)
-                del kept[: -2 * window]
+            push(a)
+            push(b)
+        if len(heap) > 4 * window:
+            heap = [e for e in heap if e[1] >= oldest and e[1] in c.prev and c.version[e[1]] == e[2]]
+            heapq.heapify(heap)
     return _walk(c, n), log, {"weights": c.evaluated, "pops": pops, "vetoes": 0, "crossing_tests": 0}
 
 
@@ -182,9 +202,33 @@ def self_crossings(x, y) -> list[tuple[int, int]]:
     return sorted(out)
 
 
+def sweep_crossings(x, y) -> list[tuple[int, int]]:
+    """The same pairs by a plane sweep: a vertical line passes all leg ends from left to right and keeps the legs that
+    it meets in order of their lower ends; a leg that begins is tested against those whose heights overlap its own.
+    """
+    n = len(x) - 1
+    lo, hi = [min(y[i], y[i + 1]) for i in range(n)], [max(y[i], y[i + 1]) for i in range(n)]
+    events = sorted([(min(x[i], x[i + 1]), 0, i) for i in range(n)] + [(max(x[i], x[i + 1]), 1, i) for i in range(n)])
+    tallest, live, out = 0, [], []  # tallest: greatest height among all legs met so far bounds the search below
+    for _, ends, i in events:
+        if ends:
+            live.pop(bisect.bisect_left(live, (lo[i], i)))
+            continue
+        at = bisect.bisect_left(live, (lo[i] - tallest, -1))
+        while at < len(live) and live[at][0] <= hi[i]:
+            j = live[at][1]
+            at += 1
+            if hi[j] >= lo[i] and abs(i - j) > 1 and crosses(x[i], y[i], x[i + 1], y[i + 1], x[j], y[j], x[j + 1], y[j + 1]):
+                out.append((min(i, j), max(i, j)))
+        bisect.insort(live, (lo[i], i))
+        tallest = max(tallest, hi[i] - lo[i])
+    return sorted(out)
+
+
 def global_(x, y, pct: float, weight: str = "norm_linear", rel=None, joint=None, topology: str = "strict"):
-    """Whole trace: the least weight goes first.  topology 'strict' keeps every crossing and adds none, 'no_new' adds
-    none, 'off' checks nothing.  A vetoed fix waits until a neighbour's removal gives it a new weight; with none left
+    """Whole trace: the least weight goes first.  topology 'strict' keeps every crossing and adds none; 'no_new': the
+    segment that bridges a gap crosses nothing; 'no_more': it crosses only segments that one of the two legs it replaces
+    crossed, so crossings vanish or live on but none is added; 'off' checks nothing.  A vetoed fix waits until a neighbour's removal gives it a new weight; with none left
     to try, the loop ends above the target.
     """
     c = _Chain(x, y, _clean(rel), weight, joint or W.combine_scalar())
@@ -217,7 +261,10 @@ def global_(x, y, pct: float, weight: str = "norm_linear", rel=None, joint=None,
             around = {a, i, b}
             if (before := c.prev[a]) is not None:
                 around.add(before)
-            if next(grid.hits(a, b, skip=around), None) is not None:
+            met = grid.hits(a, b, skip=around)
+            if topology == "no_more":
+                met = (s for s in met if not any(crosses(x[p], y[p], x[q], y[q], x[s], y[s], x[grid.end[s]], y[grid.end[s]]) for p, q in ((a, i), (i, b))))
+            if next(met, None) is not None:
                 vetoes += 1
                 continue
             grid.remove(a)
@@ -243,13 +290,15 @@ def spatial(x, y, min_dist_m: float) -> list[int]:
     return out
 
 
-def spatial_to_count(x, y, count: int, rounds: int = 40) -> list[int]:
-    """Spatial sampling with the largest threshold, found by bisection, that keeps `count` fixes or more."""
-    lo, hi = 0.0, max(max(x) - min(x), max(y) - min(y), 1) * 2 / 1000.0 if len(x) else 1.0
+def spatial_to_count(x, y, count: int) -> list[int]:
+    """Spatial sampling with a threshold, found by bisection over whole millimetres, that keeps `count` fixes or more
+    and would keep fewer one millimetre on (or exactly `count`).
+    """
+    lo, hi = 0, 2 * int(max(max(x) - min(x), max(y) - min(y), 1)) if len(x) else 1
     best = list(range(len(x)))
-    for _ in range(rounds):
-        mid = (lo + hi) / 2
-        got = spatial(x, y, mid)
+    while hi - lo > 1:
+        mid = (lo + hi) // 2
+        got = spatial(x, y, mid / 1000.0)
         if len(got) >= count:
             lo, best = mid, got
             if len(got) == count:

@@ -16,9 +16,10 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tracekit.functions.geometry import col, distance_m
 from tracekit.operators import network
 from tracekit.operators.network import Graph
 from tracekit.sources.io import checkpointed
@@ -37,6 +38,34 @@ class HmmParams:
         return cls(sigma_z=max(float(sigma_m), 5.0), radius_m=3 * sigma_m + 50.0)
 
 
+def emission(dist_m, sigma_z: float) -> Column:
+    """Log score of a fix that lies dist_m off its edge."""
+    return -0.5 * F.pow(col(dist_m) / F.lit(float(sigma_z)), F.lit(2.0))
+
+
+def transition(route_m, straight_m, beta: float) -> Column:
+    """Log score of a move by its route's length against the straight line's."""
+    return -F.abs(col(route_m) - col(straight_m)) / F.lit(float(beta))
+
+
+def moves(matched: DataFrame, fixes: DataFrame, edges: DataFrame, routes: DataFrame, p: HmmParams) -> DataFrame:
+    """(traj_id, seq, emission, route_m, transition) of a matched sequence (traj_id, seq, edge_id, offset_m, dist_m).
+
+    Routes between successive edges come from a table of :func:`tracekit.operators.network.bounded_routes`, joined on
+    their end vertices; route_m and transition are null for a trip's first fix and where the table has no route.
+    """
+    w = Window.partitionBy("traj_id").orderBy("seq")
+    rows = matched.select("traj_id", "seq", "edge_id", "offset_m", "dist_m").join(fixes.select("traj_id", "seq", "x_mm", "y_mm"), ["traj_id", "seq"])
+    rows = rows.join(edges.select("edge_id", "v_from", "v_to", "len_m"), "edge_id")
+    before = {c: F.lag(c).over(w).alias(f"_{c}") for c in ("edge_id", "offset_m", "len_m", "v_to", "x_mm", "y_mm")}
+    rows = rows.select("traj_id", "seq", "edge_id", "offset_m", "dist_m", "v_from", "x_mm", "y_mm", *before.values())
+    table = routes.select(F.col("src").alias("_v_to"), F.col("dst").alias("v_from"), (F.col("dist_mm") / 1000.0).alias("_apart"))
+    rows = rows.join(table, ["_v_to", "v_from"], "left")
+    along = F.col("offset_m") - F.col("_offset_m")
+    route = F.when((F.col("edge_id") == F.col("_edge_id")) & (along >= 0), along).otherwise(F.col("_len_m") - F.col("_offset_m") + F.col("_apart") + F.col("offset_m"))
+    return rows.select("traj_id", "seq", emission("dist_m", p.sigma_z).alias("emission"), route.alias("route_m"), transition(route, distance_m("_x_mm", "_y_mm", "x_mm", "y_mm"), p.beta).alias("transition"))
+
+
 def best_chain(points, bounds, edge, off, dist, graph: Graph, p: HmmParams):
     """The best chain over flat candidate arrays; those of point i are bounds[i] to bounds[i + 1].
 
@@ -94,12 +123,14 @@ def viterbi(points, options, graph: Graph, p: HmmParams):
     return [flat[k] if k >= 0 else None for k in chosen], moves
 
 
-#: Longest route that connect() finds: 500 m doubled while within its radius.
+#: Longest route that the first corridors of gaps look for; what stays open gets corridors four times as wide.
 ROUTE_M = 16_000.0
 
 
-def connect(edges: list[int], graph: Graph, radius: float = 20_000.0) -> list[int]:
-    """Consecutive repeats out, gaps filled by shortest routes (radius doubled as needed); an unreachable gap stays."""
+def connect(edges: list[int], graph: Graph, radius: float = math.inf) -> list[int]:
+    """Consecutive repeats out, gaps filled by shortest routes (radius doubled as needed); only a gap that no route
+    within radius bridges stays.
+    """
     path: list[int] = []
     for e in edges:
         if path and path[-1] == e:
@@ -107,9 +138,9 @@ def connect(edges: list[int], graph: Graph, radius: float = 20_000.0) -> list[in
         if path:
             u, v = int(graph.v_to[graph.of[path[-1]]]), int(graph.v_from[graph.of[e]])
             if u != v:
-                r, way = 500.0, None
-                while way is None and r <= radius:
-                    way, r = graph.route(u, v, r), r * 2
+                r = min(500.0, radius)
+                while (way := graph.route(u, v, r)) is None and r < radius:
+                    r = radius if graph.exhausted(u) else min(2 * r, radius)
                 path += way or []
         path.append(e)
     return path
@@ -141,19 +172,33 @@ def _parts(table: pa.Table, steps, graph: Graph, detour: float, slack_m: float)
 
 
 def _filled(parts: DataFrame, edges: DataFrame) -> DataFrame:
-    """Second pass: every open gap is filled as with the whole network, in a corridor that holds all routes of ROUTE_M."""
+    """Second pass: every open gap is filled as with the whole network, in a corridor that holds all routes up to a
+    length.  Gaps without such a route go round again with four times the length, until the corridor is as wide as the
+    network.  A corridor must fit a task.
+    """
     parts = checkpointed(parts)
-    gaps = parts.where("next_edge is not null")
     end = lambda i, name: edges.select(F.col("edge_id").alias(name), *(F.col("shape")[i][c].alias(c) for c in ("x_mm", "y_mm")))
-    spots = [gaps.join(end(i, c), c).select("traj_id", "pos", F.lit(seq).alias("seq"), "x_mm", "y_mm") for seq, (i, c) in enumerate(((1, "edge_id"), (0, "next_edge")))]
-    near = network.corridors(spots[0].union(spots[1]), edges, ["traj_id", "pos"], _longest(edges), 0.0, ROUTE_M)
-
-    def work(left: pa.Table, right: pa.Table) -> pa.Table:
-        way = connect([left["edge_id"][0].as_py(), left["next_edge"][0].as_py()], Graph.of_table(right))[1:-1]
-        return _key_table(left, len(way), {"nth": (range(1, len(way) + 1), pa.int32()), "edge_id": (way, pa.int64())}, ("traj_id", "pos"))
-
-    ways = gaps.groupBy("traj_id", "pos").cogroup(near.groupBy("traj_id", "pos")).applyInArrow(work, "traj_id long, pos int, nth int, edge_id long")
-    rows = parts.select("traj_id", "pos", F.lit(0).alias("nth"), "edge_id").union(ways)
+    extent = edges.agg(*(F.max(F.col("shape")[0][c]) - F.min(F.col("shape")[0][c]) for c in ("x_mm", "y_mm"))).first()
+    width, longest, rows = ROUTE_M, _longest(edges), parts.select("traj_id", "pos", F.lit(0).alias("nth"), "edge_id")
+    gaps = parts.where("next_edge is not null").select("traj_id", "pos", "edge_id", "next_edge")
+    while not gaps.isEmpty():
+        last = width / 2 * 1000 >= max(v or 0 for v in extent)
+        spots = [gaps.join(end(i, c), c).select("traj_id", "pos", F.lit(seq).alias("seq"), "x_mm", "y_mm") for seq, (i, c) in enumerate(((1, "edge_id"), (0, "next_edge")))]
+        near = network.corridors(spots[0].union(spots[1]), edges, ["traj_id", "pos"], longest, 0.0, width)
+
+        most = math.inf if last else width
+
+        def work(left: pa.Table, right: pa.Table) -> pa.Table:
+            g, (a, b) = Graph.of_table(right), (left[c][0].as_py() for c in ("edge_id", "next_edge"))
+            way = connect([a, b], g, most)[1:-1]
+            met = way or int(g.v_to[g.of[a]]) == int(g.v_from[g.of[b]])
+            nth, found = (range(1, len(way) + 1), way) if met or last else ((-1,), (None,))
+            return _key_table(left, len(nth), {"nth": (nth, pa.int32()), "edge_id": (found, pa.int64())}, ("traj_id", "pos"))
+
+        ways = checkpointed(gaps.groupBy("traj_id", "pos").cogroup(near.groupBy("traj_id", "pos")).applyInArrow(work, "traj_id long, pos int, nth int, edge_id long"))
+        rows = rows.union(ways.where("nth > 0"))
+        gaps = gaps.join(ways.where("nth < 0").select("traj_id", "pos"), ["traj_id", "pos"], "left_semi")
+        width *= 4
     return rows.select("traj_id", (F.row_number().over(Window.partitionBy("traj_id").orderBy("pos", "nth")) - 1).cast("int").alias("pos"), "edge_id")
 
 
@@ -198,8 +243,8 @@ def _kernel(fixes: DataFrame, edges: DataFrame, p: HmmParams, keys, ddl: str, ma
 
 
 def _held(edges: DataFrame):
-    graph = Graph.collect(edges)  # checks the size
-    return edges.sparkSession.sparkContext.broadcast((graph.edge_id, graph.v_from, graph.v_to, graph.len_m))
+    """The network's four columns, its size checked, for every task."""
+    return edges.sparkSession.sparkContext.broadcast(Graph.columns(edges))
 
 
 _GRAPHS: dict = {}

@@ -96,26 +96,59 @@ def corridors(points: DataFrame, edges: DataFrame, keys: list[str], near_m: floa
     return tiles.join(net, ["tile_x", "tile_y"]).toDF(*(f"_{c}" for c in ("tile_x", "tile_y", *keys)), "edge_id", "v_from", "v_to", "len_m").select(*(F.col(f"_{k}").alias(k) for k in keys), "edge_id", "v_from", "v_to", "len_m")
 
 
+class _Places:
+    """Edge id -> place in the graph's arrays, by binary search."""
+
+    def __init__(self, edge_id: np.ndarray):
+        self.order = np.argsort(edge_id, kind="stable")
+        self.ids = edge_id[self.order]
+
+    def __getitem__(self, e: int) -> int:
+        at = int(np.searchsorted(self.ids, e))
+        if at == len(self.ids) or self.ids[at] != e:
+            raise KeyError(e)
+        return int(self.order[at])
+
+
 class Graph:
-    """Adjacency arrays with memoised, radius-bounded shortest-path trees."""
+    """Edges as flat arrays ordered by their first vertex (24 bytes an edge, and 8 a vertex), with memoised,
+    radius-bounded shortest-path trees.
+    """
 
     def __init__(self, edge_id, v_from, v_to, len_m):
         order = np.argsort(v_from, kind="stable")
         self.edge_id, self.v_from, self.v_to, self.len_m = (np.asarray(a)[order] for a in (edge_id, v_from, v_to, len_m))
-        self.of = {int(e): i for i, e in enumerate(self.edge_id)}
-        starts = np.flatnonzero(np.r_[True, self.v_from[1:] != self.v_from[:-1]]) if len(order) else []
-        ends = [*starts[1:], len(order)] if len(order) else []
-        self.out = {int(self.v_from[a]): [(int(self.v_to[i]), float(self.len_m[i]), int(self.edge_id[i])) for i in range(a, b)] for a, b in zip(starts, ends)}
+        self.of = _Places(np.asarray(self.edge_id))
+        self.vertex, self.start = np.unique(self.v_from, return_index=True)
+        self.start = np.r_[self.start, len(order)]
+        self.near: dict[int, list] = {}
         self.trees: dict = {}
         self.settled = self.held = 0
 
-    @classmethod
-    def collect(cls, edges: DataFrame) -> Graph:
-        """From a frame whose size is checked."""
+    def out(self, u: int) -> list:
+        """(vertex, length, edge) of the edges that leave u; remembered for vertices that searches have met."""
+        got = self.near.get(u)
+        if got is None:
+            k = int(np.searchsorted(self.vertex, u))
+            a, b = (int(self.start[k]), int(self.start[k + 1])) if k < len(self.vertex) and self.vertex[k] == u else (0, 0)
+            got = list(zip(self.v_to[a:b].tolist(), self.len_m[a:b].tolist(), self.edge_id[a:b].tolist()))
+            if len(self.near) >= TREE_VERTICES:
+                self.near.clear()
+            self.near[u] = got
+        return got
+
+    @staticmethod
+    def columns(edges: DataFrame) -> tuple:
+        """The columns of a frame whose size is checked."""
         n = edges.count()
         if n > BROADCAST_EDGES:
             raise ValueError(f"{n} edges: use corridors, or join bounded_routes")
-        return cls.of_table(edges.select("edge_id", "v_from", "v_to", "len_m").toArrow())
+        t = edges.select("edge_id", "v_from", "v_to", "len_m").toArrow()
+        return tuple(t[c].to_numpy() for c in ("edge_id", "v_from", "v_to", "len_m"))
+
+    @classmethod
+    def collect(cls, edges: DataFrame) -> Graph:
+        return cls(*cls.columns(edges))
 
     @classmethod
     def of_table(cls, t) -> Graph:
@@ -126,15 +159,17 @@ class Graph:
         have = self.trees.get(source)
         if have and have[0] >= radius:
             return have[1]
-        best, done, heap = {source: (0.0, -1)}, {}, [(0.0, source)]
+        best, done, heap, whole = {source: (0.0, -1)}, {}, [(0.0, source)], True
         while heap:
             d, u = heapq.heappop(heap)
             if u in done:
                 continue
             done[u] = best[u]
-            for v, w, e in self.out.get(u, ()):
+            for v, w, e in self.out(u):
                 nd = d + w
-                if nd <= radius and (v not in best or nd < best[v][0]):
+                if nd > radius:
+                    whole = whole and v in done
+                elif v not in best or nd < best[v][0]:
                     best[v] = (nd, e)
                     heapq.heappush(heap, (nd, v))
         self.settled += len(done)
@@ -142,9 +177,13 @@ class Graph:
         if self.held > TREE_VERTICES:
             self.trees.clear()
             self.held = len(done)
-        self.trees[source] = (radius, done)
+        self.trees[source] = (math.inf if whole else radius, done)  # whole: no edge led beyond the radius
         return done
 
+    def exhausted(self, source: int) -> bool:
+        """Whether the tree grown last from source holds all that can be reached."""
+        return self.trees[source][0] == math.inf
+
     def distance(self, u: int, v: int, radius: float) -> float:
         return float(self.distances([u], [v], radius)[0, 0])
 
@@ -159,7 +198,7 @@ class Graph:
     def route(self, u: int, v: int, radius: float) -> list[int] | None:
         """Edges from u to v."""
         tree, out = self.tree(u, radius), []
-        if v not in tree:
+        if v not in tree or tree[v][0] > radius:
             return None
         while v != u:
             e = tree[v][1]

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.functions import pandas_udf
+from pyspark.sql.types import DoubleType
 
 
 def asof_join(left: DataFrame, right: DataFrame, keys, left_ts: str, right_ts: str, columns) -> DataFrame:
@@ -48,3 +51,36 @@ def with_region(scores: DataFrame, customer: DataFrame, nation: DataFrame, regio
     places = F.broadcast(nation.join(region, nation.n_regionkey == region.r_regionkey).select("n_nationkey", "n_name", "r_name"))
     owners = customer.select(F.col("c_custkey").alias("traj_id"), F.col("c_nationkey").alias("n_nationkey"))
     return scores.join(owners, "traj_id").join(places, "n_nationkey")
+
+
+def multiset_except(a: DataFrame, b: DataFrame) -> DataFrame:
+    return a.exceptAll(b)
+
+
+def error_sets(scores: DataFrame, a: str, b: str) -> DataFrame:
+    """Mean error by (a, b), by a alone and over all: GROUPING SETS; `level` tells them apart."""
+    return scores.groupingSets([(a, b), (a,), ()], a, b).agg(F.grouping_id().cast("int").alias("level"), F.count(F.lit(1)).alias("trips"), F.round(F.avg("error_rate"), 6).alias("error_rate"))
+
+
+def error_percentiles(scores: DataFrame, *by: str) -> DataFrame:
+    """Exact quartiles and extremes of the error rate."""
+    q = [F.round(F.percentile("error_rate", F.lit(p)), 6).alias(f"p{int(100 * p)}") for p in (0.25, 0.5, 0.75)]
+    return scores.groupBy(*by).agg(F.round(F.min("error_rate"), 6).alias("least"), *q, F.round(F.max("error_rate"), 6).alias("most"))
+
+
+def approximate_profile(scores: DataFrame, edges_of: DataFrame) -> DataFrame:
+    """Sketch-based twin for very large tables: approximate distinct edges and median error."""
+    one = edges_of.agg(F.approx_count_distinct("edge_id").alias("edges"))
+    return one.crossJoin(scores.agg(F.percentile_approx("error_rate", 0.5).alias("median_error")))  # one row each
+
+
+def trip_json(path: DataFrame) -> DataFrame:
+    """(traj_id, json): each path as one JSON object."""
+    edges = F.transform(F.array_sort(F.collect_list(F.struct("pos", "edge_id"))), lambda x: x["edge_id"])
+    return path.groupBy("traj_id").agg(edges.alias("edges")).select("traj_id", F.to_json(F.struct("traj_id", "edges")).alias("json"))
+
+
+@pandas_udf(DoubleType())
+def path_len(length: pd.Series) -> float:
+    """Summed length, as a grouped-aggregate function."""
+    return float(length.sum())

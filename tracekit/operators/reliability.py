@@ -52,8 +52,8 @@ def speed(kp: int = 1, keys=("traj_id",)) -> Column:
 def relative(measure: str, k: int = 4, keys=("traj_id",)) -> Column:
     """1 / |measure - mean of the neighbours' measure|; small for outliers; null where either is undefined."""
     w = _window(keys)
-    around = _mean([F.lag(measure, -i).over(w) for i in _offsets(k)])
-    return 1.0 / F.greatest(F.abs(F.col(measure) - around), F.lit(LEAST_GAP))
+    gap = F.abs(F.col(measure) - _mean([F.lag(measure, -i).over(w) for i in _offsets(k)]))
+    return F.when(gap.isNotNull(), 1.0 / F.greatest(gap, F.lit(LEAST_GAP)))
 
 
 def reliability(df: DataFrame, k: int = 4, kp: int = 1, parts=("density", "speed"), keys=("traj_id",)) -> DataFrame:

@@ -92,17 +92,18 @@ def thin_sliding_fold(df: DataFrame, pct: int, window: int, keys=("traj_id",)) -
 def self_intersections(df: DataFrame, algo: str = "grid", keys=("traj_id",), cell_m: int = 200) -> DataFrame:
     """(keys, i, j): seq of the first fixes of two non-adjacent legs that cross.
 
-    'grid': one kernel per trip.  'cells': legs spread over grid cells and joined on the cell, all in the JVM, for
+    'grid': one kernel per trip; 'sweep': the same by a plane sweep.  'cells': legs spread over grid cells and joined on the cell, all in the JVM, for
     traces too long for one kernel.  'naive': all pairs of one trip, for comparison on small data only.
     """
     keys = list(keys)
-    if algo == "grid":
+    if algo in ("grid", "sweep"):
+        crossings = K.self_crossings if algo == "grid" else K.sweep_crossings
         rows = df.select(*keys, "seq", "x_mm", "y_mm")
 
         def f(table: pa.Table) -> pa.Table:
             table = table.sort_by("seq")
             seq = table["seq"].to_pylist()
-            pairs = K.self_crossings(table["x_mm"].to_pylist(), table["y_mm"].to_pylist())
+            pairs = crossings(table["x_mm"].to_pylist(), table["y_mm"].to_pylist())
             out = table.select(keys).slice(0, 1).take(pa.array([0] * len(pairs), pa.int64()))
             return out.append_column("i", pa.array([seq[i] for i, _ in pairs], pa.int64())).append_column("j", pa.array([seq[j] for _, j in pairs], pa.int64()))
 

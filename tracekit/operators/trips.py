@@ -14,14 +14,37 @@ def split_trips(df: DataFrame, gap_s: float, keys=("traj_id",)) -> DataFrame:
 
 
 def cap_trips(df: DataFrame, max_fixes: int, keys=("traj_id",)) -> DataFrame:
-    """Adds part_id: consecutive pieces of at most max_fixes, so that no kernel holds an unbounded trip."""
+    """Adds part_id: consecutive pieces of at most max_fixes, so that no kernel holds an unbounded trip.  Successive
+    pieces share a fix (it comes twice), so paths of the pieces meet; thin by (keys, part_id) and drop repeats of
+    (keys, seq) afterwards.
+    """
     w = Window.partitionBy(*keys).orderBy("seq")
-    return df.withColumn("part_id", ((F.row_number().over(w) - 1) / max_fixes).cast("int"))
+    at = F.row_number().over(w) - 1
+    own = F.expr(f"_at div {max_fixes - 1}").cast("int")
+    both = F.when((F.col("_at") % (max_fixes - 1) == 0) & (F.col("_at") > 0), F.array(own - 1, own)).otherwise(F.array(own))
+    return df.withColumn("_at", at).withColumn("part_id", F.explode(both)).drop("_at")
 
 
-def resample(df: DataFrame, every_s: int) -> DataFrame:
-    """The fixes on whole multiples of the interval; pushed to the scan, no exchange."""
-    return df.where(F.col("seq") % every_s == 0)
+def select_fixes(df: DataFrame, vehicles=None, since=None, until=None, box=None) -> DataFrame:
+    """Fixes of some vehicles, of since <= ts < until, and inside box (x0, y0, x1, y1 in mm, borders included); each
+    condition is a plain filter that reaches the scan.
+    """
+    if vehicles is not None:
+        df = df.where(F.col("traj_id").isin(list(vehicles)))
+    if since is not None:
+        df = df.where(F.col("ts") >= F.lit(since).cast("timestamp"))
+    if until is not None:
+        df = df.where(F.col("ts") < F.lit(until).cast("timestamp"))
+    if box is not None:
+        df = df.where(F.col("x_mm").between(box[0], box[2]) & F.col("y_mm").between(box[1], box[3]))
+    return df
+
+
+def resample(df: DataFrame, every_s: float) -> DataFrame:
+    """The fixes whose time is a whole multiple of the interval; a filter, no exchange.  For traces with a regular
+    interval that divides every_s; see :func:`resample_first` for others.
+    """
+    return df.where(F.pmod(F.col("t_s"), F.lit(float(every_s))) == 0)
 
 
 def resample_first(df: DataFrame, every_s: float, keys=("traj_id",)) -> DataFrame:

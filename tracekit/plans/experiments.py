@@ -23,8 +23,12 @@ def fleet_fixes(spark: SparkSession, sf_dir: str, fleet: str, fpl: int) -> DataF
     return df if parity is None else df.where(F.col("traj_id") % 2 == parity)
 
 
-def thinned(df: DataFrame, method: str, pct: float, weight: str = "norm_linear", rel: bool = True, topology: str = "off", window: int = 16) -> DataFrame:
-    """raw, ss (matched in count), gs, is or sws."""
+#: Global thinning: no crossing is added, as every variant has it; strict keeps all old ones too.
+TOPOLOGY = {"gs": "no_more", "gs_no_new": "no_new", "gs_strict": "strict", "gs_off": "off"}
+
+
+def thinned(df: DataFrame, method: str, pct: float, weight: str = "norm_linear", rel: bool = True, window: int = 16) -> DataFrame:
+    """raw, ss (matched in count), gs, gs_no_new, gs_strict, gs_off, is or sws."""
     if method == "raw":
         return df
     if method == "ss":
@@ -32,8 +36,8 @@ def thinned(df: DataFrame, method: str, pct: float, weight: str = "norm_linear",
     if rel:
         df = reliability.reliability(df)
     r = "w_rel" if rel else None
-    if method == "gs":
-        return thin.thin_global(df, pct, weight, r, topology=topology)
+    if method in TOPOLOGY:
+        return thin.thin_global(df, pct, weight, r, topology=TOPOLOGY[method])
     if method == "is":
         return thin.thin_incremental(df, pct, weight, r)
     return thin.thin_sliding(df, pct, window, weight, r)
@@ -64,6 +68,19 @@ def methods_by_noise(spark, sf_dir, fleet="B", sigmas=SIGMAS, steps=(1, 5), fpl=
     return grid(spark, sf_dir, [{"fleet": fleet, "fpl": fpl, "sigma": s, "step": d, "method": m, "pct": 90} for s in sigmas for d in steps for m in ("raw", "ss", "gs")])
 
 
+def topologies(spark, sf_dir, fleet="B", sigmas=(5, 30), steps=(1, 5, 15), fpl=40, pct=90) -> DataFrame:
+    """Errors of the four topology variants, and the share of fixes that each keeps."""
+    frames = []
+    for sigma in sigmas:
+        for step in steps:
+            df = trips.resample(fixtures.add_noise(fleet_fixes(spark, sf_dir, fleet, fpl), sigma), step)
+            for method in TOPOLOGY:
+                kept = metrics.compression(df, thinned(df, method, pct)).agg((F.sum("n_kept") / F.sum("n_in")).alias("kept_share"))
+                score = grid(spark, sf_dir, [{"fleet": fleet, "fpl": fpl, "sigma": sigma, "step": step, "method": method, "pct": pct}])
+                frames.append(score.crossJoin(metrics.rounded(kept)))  # one row each
+    return reduce(DataFrame.union, frames)
+
+
 def surface(spark, sf_dir, fleet="B", sigmas=SIGMAS, steps=STEPS, fpl=40, pct=70) -> DataFrame:
     return grid(spark, sf_dir, [{"fleet": fleet, "fpl": fpl, "sigma": s, "step": d, "method": "gs", "pct": pct} for s in sigmas for d in steps])
 
@@ -118,3 +135,7 @@ def thin_seconds(spark, sf_dir, fleet="B", sigma=20, steps=(1, 5, 10), pct=80, f
             out.append({"step_s": step, "fixes": n, "method": name, "seconds": metrics.timed(kept)})
         df.unpersist()
     return out
+
+
+def as_frame(spark: SparkSession, rows: list[dict]) -> DataFrame:
+    return spark.createDataFrame(rows)

@@ -58,7 +58,10 @@ gap as (select *, {', '.join(f'{_gap(i)} as {n}' for i, n in zip(offs, d))}, abs
 meas as (select *, 1.0::double / greatest({_mean(d)}, 1e-3::double) as density, case when dt > 0 then back / dt end as speed from gap),
 near as (select *, {around('density').replace(' as d', ' as nd')}, {around('speed').replace(' as s', ' as ns')} from meas window w as (partition by traj_id order by seq)),
 rel as (select *, 1.0::double / greatest(abs(density - ({_mean([f'nd{n}' for n in range(len(offs))])})), 1e-9::double) as w_density,
-    1.0::double / greatest(abs(speed - ({_mean([f'ns{n}' for n in range(len(offs))])})), 1e-9::double) as w_speed from near)"""
+    case when speed is not null and {' + '.join(f'(ns{n} is not null)::int' for n in range(len(offs)))} > 0 then 1.0::double / greatest(abs(speed - ({_mean([f'ns{n}' for n in range(len(offs))])})), 1e-9::double) end as w_speed from near)"""
+
+
+_BOTH = f"select traj_id, seq, {_WEIGHTS['area']} / 1e6::double as wg, coalesce(w_density, 1) * coalesce(w_speed, 1) as wr from geo join rel using (traj_id, seq) where twice is not null"
 
 
 def _keep(n: str, pct: int) -> str:
@@ -68,26 +71,42 @@ def _keep(n: str, pct: int) -> str:
 _AREA = "abs((q[i].x - q[i-1].x) * (q[i+1].y - q[i-1].y) - (q[i].y - q[i-1].y) * (q[i+1].x - q[i-1].x))"
 
 
-def _online(pct: int, window: int | None) -> str:
-    """Fixes kept by growing-window (window None) or sliding-window thinning by area, one recursion step per arrival."""
+def _legs(i: str) -> tuple[str, str]:
+    far = lambda a, b: f"sqrt((q[{b}].x - q[{a}].x)::double * (q[{b}].x - q[{a}].x)::double + (q[{b}].y - q[{a}].y)::double * (q[{b}].y - q[{a}].y)::double) / 1000.0::double"
+    return far(f"{i}-1", i), far(i, f"{i}+1")
+
+
+_S1, _S2 = _legs("i")
+_TURN = "abs(atan2(((q[i].x - q[i-1].x) * (q[i+1].y - q[i].y) - (q[i].y - q[i-1].y) * (q[i+1].x - q[i].x))::double, ((q[i].x - q[i-1].x) * (q[i+1].x - q[i].x) + (q[i].y - q[i-1].y) * (q[i+1].y - q[i].y))::double))"
+_LISTED = {
+    "area": _AREA, "angular": f"({_S1}) * ({_S2}) * {_TURN} * {_TURN} * {_TURN}",
+    "norm_linear": f"case when ({_S1}) + ({_S2}) > 0 then ({_S1}) * ({_S2}) * {_TURN} / (({_S1}) + ({_S2})) else 0::double end",
+}
+
+
+def _online(pct: int, window: int | None, weight: str = _AREA, source: str = "fixes", extra: str = "") -> str:
+    """Fixes kept by growing-window (window None) or sliding-window thinning, one recursion step per arrival."""
     lo = "2" if window is None else f"greatest(2, len(q) - {window - 1})"
     return f"""
-trips as (select traj_id, list({{'s': seq, 'x': x_mm, 'y': y_mm}} order by seq) as p, count(*) as n_all from fixes group by traj_id),
+trips as (select traj_id, list({{'s': seq, 'x': x_mm, 'y': y_mm{extra}}} order by seq) as p, count(*) as n_all from {source} group by traj_id),
 run as (select traj_id, p, n_all, 2::bigint as n, p[1:2] as k from trips
     union all
     select traj_id, p, n_all, n, case when drop_at is null then q else list_concat(q[1 : drop_at - 1], q[drop_at + 1 :]) end as k from (
-        select *, case when len(q) > {_keep('n', pct)} then list_min(list_transform(range({lo}, len(q)), lambda i: {{'w': {_AREA}, 'i': i}})).i end as drop_at
+        select *, case when len(q) > {_keep('n', pct)} then list_min(list_transform(range({lo}, len(q)), lambda i: {{'w': {weight}, 'i': i}})).i end as drop_at
         from (select traj_id, p, n_all, n + 1 as n, list_append(k, p[n + 1]) as q from run where n < n_all))),
 kept as (select traj_id, unnest(k) as f from run where n = n_all or (n = 2 and n_all < 2))"""
 
 
-_GLOBAL = f"""
-trips as (select traj_id, list({{'s': seq, 'x': x_mm, 'y': y_mm}} order by seq) as q, count(*) as n_all from fixes group by traj_id),
-run as (select traj_id, n_all, q from trips
+def _offline(pct: int, weight: str = _AREA, source: str = "fixes", n: str = "") -> str:
+    """Fixes kept by global thinning without a look at crossings, one recursion step per removal."""
+    return f"""
+trips{n} as (select traj_id, list({{'s': seq, 'x': x_mm, 'y': y_mm}} order by seq) as q, count(*) as n_all from {source} group by traj_id),
+run{n} as (select traj_id, n_all, q from trips{n}
     union all
     select traj_id, n_all, list_concat(q[1 : cut_at - 1], q[cut_at + 1 :]) as q from (
-        select *, list_min(list_transform(range(2, len(q)), lambda i: {{'w': {_AREA}, 'i': i}})).i as cut_at from run where len(q) > {_keep('n_all', 80)})),
-kept as (select traj_id, unnest(q) as f from run where len(q) <= {_keep('n_all', 80)})"""
+        select *, list_min(list_transform(range(2, len(q)), lambda i: {{'w': {weight}, 'i': i}})).i as cut_at from run{n} where len(q) > {_keep('n_all', pct)})),
+kept{n} as (select traj_id, unnest(q) as f from run{n} where len(q) <= {_keep('n_all', pct)})"""
+
 
 _CAND = """
 spread as (select *, unnest(range((floor((least(ax, bx) - 60000) / 250000))::bigint, (floor((greatest(ax, bx) + 60000) / 250000))::bigint + 1)) as cx from edges),
@@ -147,7 +166,7 @@ ORACLE_SQL = {
     "stream_thin_parity": _q("select traj_id, f.s as seq from kept", _online(80, 16), recursive=True),
     "stop_survival": _q("select is_stop, count(*) as n_in, count(k.traj_id) as n_kept, round(count(k.traj_id) / count(*), 6) as kept_share from fixes left join (select traj_id, f.s as seq from kept) k using (traj_id, seq) group by is_stop", _online(80, 16), recursive=True),
     "kept_vs_dropped_anti": _q("select traj_id, seq from fixes where (traj_id, seq) not in (select (traj_id, f.s) from kept)", _online(80, 16), recursive=True),
-    "thin_global_off_80": _q("select traj_id, f.s as seq from kept", _GLOBAL, recursive=True),
+    "thin_global_off_80": _q("select traj_id, f.s as seq from kept", _offline(80), recursive=True),
     "fig3_trace": "select * from (values (1, 3, 5), (2, 2, 6)) t(step, dropped_node, arrivals)",
     "fig4_trace": "select * from (values (1, 3, 5), (2, 4, 6)) t(step, dropped_node, arrivals)",
     "spatial_sample_50m": _q("""select traj_id, seq from run where is_kept""", """
@@ -181,4 +200,39 @@ ORACLE_SQL = {
     "stream_tumbling": f"select time_bucket(interval 1 day, ts) as start_ts, event_type, count(*) as n from {_EVENTS} group by all",
     "stream_sliding": f"select w as start_ts, count(*) as n, sum(cents)::bigint as value_cents from (select unnest([time_bucket(interval 1 day, ts), time_bucket(interval 1 day, ts) - interval 1 day]) as w, round(value * 100)::bigint as cents from {_EVENTS}) group by w",
     "stream_session": f"select user_id, min(ts) as start_ts, max(ts) + interval 12 hour as end_ts, count(*) as n_fixes from (select *, sum(fresh) over (partition by user_id order by ts, event_id) as s from (select *, (coalesce(ts - lag(ts) over (partition by user_id order by ts, event_id) > interval 12 hour, true))::int as fresh from {_EVENTS})) group by user_id, s",
+    "w_user": _q("select traj_id, seq, round(case when s1 is not null and s2 is not null then least(s1, s2) end, 6) as w from geo", _TRI),
+    "combined_min": _q(f"select traj_id, seq, round(least(wg, wr), 7) as w from ({_BOTH})", _TRI, _reliability()),
+    "combined_sum": _q(f"select traj_id, seq, round(0.5::double * wg + 0.5::double * wr, 3) as w from ({_BOTH})", _TRI, _reliability()),
+    "combined_geometric": _q(f"select traj_id, seq, round(pow(wg, 0.5::double) * pow(wr, 0.5::double), 4) as w from ({_BOTH})", _TRI, _reliability()),
+    "combined_rank_sum": _q(f"select traj_id, seq, round(0.5::double * percent_rank() over (partition by traj_id order by wg) + 0.5::double * percent_rank() over (partition by traj_id order by wr), 6) as w from ({_BOTH})", _TRI, _reliability()),
+    "thin_incremental_reliable": _q("select traj_id, f.s as seq from kept", _reliability(), _online(80, None, f"({_LISTED['norm_linear']}) * q[i].r", "rel", ", 'r': coalesce(w_density, 1) * coalesce(w_speed, 1)"), recursive=True),
+    "fig1_87_to_8": _q("select k.traj_id, k.f.s as seq, is_stop from kept k join fixes on fixes.traj_id = k.traj_id and seq = k.f.s", _offline(90, _AREA, "(select * from fixes where seq < 87)"), recursive=True),
+    "weights_308_15": _q(" union all ".join(f"select '{n}' as weight, traj_id, f.s as seq from kept_{n}" for n in _LISTED), *(_offline(95, w, "(select * from fixes where seq < 308)", f"_{n}") for n, w in _LISTED.items()), recursive=True),
+    "move_scores": _q("""select traj_id, seq, round(-0.5::double * pow(d / 20.0::double, 2), 4) + 0.0::double as emission, round(route, 4) as route_m, round(-abs(route - straight) / 10.0::double, 4) + 0.0::double as transition from (
+        select *, case when edge_id = e0 and o >= o0 then o - o0 else l0 - o0 + apart + o end as route, sqrt((x_mm - x0)::double * (x_mm - x0)::double + (y_mm - y0)::double * (y_mm - y0)::double) / 1000.0::double as straight
+        from steps left join (select src, dst, min(d) / 1000.0::double as apart from walk group by src, dst) r on src = t0 and dst = v_from)""", _NEAREST.replace("from fixes join cells", "from (select * from fixes where seq % 5 = 0) join cells").replace("min({'d': round(dist_m, 6), 'e': edge_id})", "min({'d': round(dist_m, 6), 'e': edge_id, 'o': offset_m})"), """
+        steps as (select m.traj_id, m.seq, b.e as edge_id, b.o as o, b.d as d, x_mm, y_mm, v_from, lag(b.e) over w as e0, lag(b.o) over w as o0, lag(len_m) over w as l0, lag(v_to) over w as t0, lag(x_mm) over w as x0, lag(y_mm) over w as y0
+            from best m join fixes using (traj_id, seq) join edges on edges.edge_id = b.e window w as (partition by m.traj_id order by m.seq)),
+        net as (select edge_id, v_from, v_to, round(len_m * 1000)::bigint as mm from edges),
+        walk as (select v as src, v as dst, 0::bigint as d from vertices union all select src, v_to, d + mm from walk join net on dst = v_from where d + mm <= 400000)""", recursive=True),
+    "improvement_perturbed": _q("select traj_id, round(error_rate, 6) as error_before, 0.0::double as error_after, round(error_rate, 6) as gain, error_rate > 0 as improved from score", _SCORE.replace("{pred}", "pred")),
+    "score_summary": _q("select count(*) as trips, round(avg(error_rate), 6) as error_rate, round(avg(hmm_error), 6) as hmm_error, round(1 - 2 * sum(len_hit) / (sum(len_true) + sum(len_pred)), 6) as micro_error_rate from score", _SCORE.replace("{pred}", "pred")),
+    "score_as_set": _q(f"select {_SCORE_COLS} from score", _SCORE.replace("{pred}", "pred").replace("count(*) as n_true", "1 as n_true").replace("count(*) as n_pred", "1 as n_pred")),
+    "compression_sliding_80": _q("select traj_id, n_in, n_kept, round(n_kept / n_in, 6) as kept_share from (select traj_id, count(*) as n_in from fixes group by traj_id) join (select traj_id, count(*) as n_kept from kept group by traj_id) using (traj_id)", _online(80, 16), recursive=True),
+    "advised_ratio": _q("select traj_id, round(median(step), 6) as median_step_s, case when round(median(step), 6) > 10 then 30 else 90 end as advised_pct from (select traj_id, t_s - lag(t_s) over (partition by traj_id order by seq) as step from fixes) group by traj_id"),
+    "resample_first_daily": _q("select traj_id, min(legno) as seq from legs group by traj_id, floor(epoch(ts) / 86400)"),
+    "filtered_fixes": _q("select traj_id, seq from fixes where traj_id in (select unnest(range(1, 100, 3))) and seq >= 60 and seq < 300 and x_mm between 500000 and 3000000 and y_mm between 500000 and 3000000"),
+    "capped_trips": _q("select traj_id, part_id::int as part_id, count(*) as n, min(seq) as first_seq from (select traj_id, seq, unnest(case when r % 99 = 0 and r > 0 then [r // 99 - 1, r // 99] else [r // 99] end) as part_id from (select *, row_number() over (partition by traj_id order by seq) - 1 as r from fixes)) group by traj_id, part_id"),
+    "broken_links": _q("""select traj_id, pos from (select p.traj_id, pos, v_to, lead(v_from) over (partition by p.traj_id order by pos) as next_from from gapped p join edges using (edge_id)) where next_from is not null and next_from <> v_to""", _SCORE.split("ct as")[0].rstrip().rstrip(",").replace("{pred}", "pred"), "gapped as (select * from pred where not (pos % 11 = 0 and edge_id <> (select t.edge_id from truth t where t.traj_id = pred.traj_id and t.pos = pred.pos)))"),
+    "error_grouping_sets": _q("select r_name, n_name, (grouping(r_name) * 2 + grouping(n_name))::int as level, count(*) as trips, round(avg(error_rate), 6) as error_rate from score join customer on c_custkey = traj_id join nation on n_nationkey = c_nationkey join region on r_regionkey = n_regionkey group by grouping sets ((r_name, n_name), (r_name), ())", _SCORE.replace("{pred}", "pred")),
+    "error_percentiles": _q("select r_name, round(min(error_rate), 6) as least, round(quantile_cont(error_rate, 0.25), 6) as p25, round(quantile_cont(error_rate, 0.5), 6) as p50, round(quantile_cont(error_rate, 0.75), 6) as p75, round(max(error_rate), 6) as most from score join customer on c_custkey = traj_id join nation on n_nationkey = c_nationkey join region on r_regionkey = n_regionkey group by r_name", _SCORE.replace("{pred}", "pred")),
+    "edge_multiset_except": _q("select traj_id, edge_id, count(*) as n from (select traj_id, edge_id from truth except all select traj_id, edge_id from pred) group by all", _SCORE.split("ct as")[0].rstrip().rstrip(",")),
+    "edge_set_intersect": _q("select edge_id from truth intersect select edge_id from pred", _SCORE.split("ct as")[0].rstrip().rstrip(",")),
+    "truth_json": _q("""select traj_id, '{"traj_id":' || traj_id || ',"edges":[' || string_agg(edge_id::varchar, ',' order by pos) || ']}' as json from truth group by traj_id"""),
+    "path_length_udf": _q("select traj_id, round(sum(len_m), 3) as len_m from truth join edges using (edge_id) group by traj_id"),
+    "stop_interval_join": _q("select f.traj_id, seq, l.legno as stop_no from fixes f join legs l on l.traj_id = f.traj_id and l.is_stop and seq between l.legno * 10 and l.legno * 10 + 9"),
+    "stream_first_seen": "select distinct user_id, event_type from events",
+    "stream_static_join": "select event_id, c_custkey, c_nationkey from events join customer on c_custkey = user_id",
+    "lineitem_curve_thin": "select l_suppkey as traj_id, count(*) as n_in, greatest(2, count(*) * 20 // 100)::bigint as n_kept from lineitem group by l_suppkey",
 }
+ORACLE_SQL["self_crossings_sweep"] = ORACLE_SQL["self_crossings"]

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -73,6 +74,38 @@ def rel_worked_example(s, d):
 
 
 _KEPT = ("traj_id", "seq")
+
+
+def _both_weights(s, d):
+    """Area in square metres and reliability of every fix that has both neighbours."""
+    rows = _weighed(reliability.reliability(_fixes(s, d)), "area").where("w is not null")
+    return rows.select("traj_id", "seq", (F.col("w") / 1e6).alias("wg"), F.col("w_rel").alias("wr"))
+
+
+def _combined(mode: str, places: int):
+    def query(s, d):
+        return _both_weights(s, d).select(*_KEPT, F.round(W.combine(F.col("wg"), F.col("wr"), mode), places).alias("w"))
+
+    return query
+
+
+_register(_combined("min", 7), "combined_min")
+_register(_combined("sum", 3), "combined_sum")
+_register(_combined("geometric", 4), "combined_geometric")
+_register(lambda s, d: _both_weights(s, d).select(*_KEPT, F.round(W.combine_ranks("wg", "wr"), 6).alias("w")), "combined_rank_sum")
+
+
+@_register
+def w_user(s, d):
+    """A user's weight, registered in column and scalar form: the shorter of both legs."""
+    legs = lambda p: [(p[i] - p[i + 2]) ** 2 + (p[i + 1] - p[i + 3]) ** 2 for i in (0, 2)]
+    W.register_weight("shorter_leg", lambda *p: F.sqrt(F.least(*legs([F.col(c) for c in p])).cast("double")) / 1000.0, lambda *p: min(legs(p)) ** 0.5 / 1000.0)
+    try:
+        return _weighed(_fixes(s, d), "shorter_leg").select(*_KEPT, F.round("w", 6).alias("w"))
+    finally:
+        W.forget_weight("shorter_leg")
+
+
 _register(lambda s, d: thin.thin_incremental(_fixes(s, d), 80, "area").select(*_KEPT), "thin_incremental_area_80")
 _register(lambda s, d: thin.thin_incremental(reliability.reliability(_fixes(s, d)), 80, rel="w_rel").select(*_KEPT), "thin_incremental_reliable")
 _register(lambda s, d: thin.thin_sliding(_fixes(s, d), 80, 3, "area").select(*_KEPT), "thin_sliding_k3")
@@ -83,6 +116,7 @@ _register(lambda s, d: thin.thin_global(_fixes(s, d), 80, "area", topology="no_n
 _register(lambda s, d: thin.thin_global(_fixes(s, d), 80, "area", topology="strict").select(*_KEPT), "thin_global_strict")
 _register(lambda s, d: thin.thin_global(reliability.reliability(_fixes(s, d)), 90, rel="w_rel", topology="no_new").select(*_KEPT), "thin_global_reliable_90")
 _register(lambda s, d: thin.self_intersections(_fixes(s, d)), "self_crossings")
+_register(lambda s, d: thin.self_intersections(_fixes(s, d), "sweep"), "self_crossings_sweep")
 _register(lambda s, d: thin.spatial_sample(_fixes(s, d), 50).select(*_KEPT), "spatial_sample_50m")
 _register(lambda s, d: thin.spatial_sample_to_ratio(_fixes(s, d), 80).select(*_KEPT), "spatial_sample_matched")
 _register(lambda s, d: thin.raw(_fixes(s, d)).select(*_KEPT), "raw_trace")
@@ -100,18 +134,29 @@ _register(lambda s, d: _plane_log(s, thin.thin_incremental), "fig3_trace")
 _register(lambda s, d: _plane_log(s, lambda df, **o: thin.thin_sliding(df, window=3, **o)), "fig4_trace")
 
 
+def _union(frames):
+    return reduce(DataFrame.union, frames)
+
+
+def _prefix(s, d, n, sigma):
+    """The first n fixes of every trace."""
+    return S.noisy(s, d, sigma).where(F.col("seq") < n)
+
+
+@_register
+def fig1_87_to_8(s, d):
+    """90 % global thinning of every trace's first 87 fixes, and which of them are stops."""
+    return thin.thin_global(_prefix(s, d, 87, SIGMA), 90, "area", topology="off").join(S.fixes(s, d).select(*_KEPT, "is_stop"), list(_KEPT)).select(*_KEPT, "is_stop")
+
+
 @_register
 def weights_308_15(s, d):
-    """95 % global thinning of every trace under the three main weights, clean and noisy."""
-    frames = [thin.thin_global(S.noisy(s, d, sigma), 95, w, topology="off").select(F.lit(w).alias("weight"), F.lit(sigma).alias("sigma"), *_KEPT) for w in ("angular", "area", "norm_linear") for sigma in (0, 10)]
-    out = frames[0]
-    for f in frames[1:]:
-        out = out.union(f)
-    return out
+    """95 % global thinning of every trace's first 308 fixes under the three main weights, noisy."""
+    return _union([thin.thin_global(_prefix(s, d, 308, SIGMA), 95, w, topology="off").select(F.lit(w).alias("weight"), *_KEPT) for w in ("angular", "area", "norm_linear")])
 
 
 def _near(s, d):
-    return network.candidates(_fixes(s, d), S.edges(s, d), 60, small=True)
+    return network.candidates(_fixes(s, d), S.edges(s, d), 60)
 
 
 def _nearest(s, d):
@@ -130,6 +175,15 @@ def bounded_routes_400m(s, d):
     return routes.groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("dist_mm").alias("dist_mm"), F.sum("prev_edge").alias("edge_sum"))
 
 
+@_register
+def move_scores(s, d):
+    """Emission and transition of the nearest-edge matches, every fifth second, with routes from the table up to 400 m."""
+    fixes, edges = trips.resample(_fixes(s, d), 5), S.edges(s, d)
+    near = network.match_nearest(network.candidates(fixes, edges, 60))
+    return metrics.rounded(matching.moves(near, fixes, edges, network.bounded_routes(edges, 400), _HMM), 4)
+
+
+_register(lambda s, d: matching.broken_links(_perturbed(s, d).where("pos % 11 <> 0 or pos % 7 <> 0").dropDuplicates(["traj_id", "pos"]), S.edges(s, d)).select("traj_id", "pos"), "broken_links")
 _HMM = matching.HmmParams.for_noise(SIGMA)
 _register(lambda s, d: metrics.rounded(matching.match_hmm(thin.thin_global(reliability.reliability(_fixes(s, d)), 90, rel="w_rel", topology="off"), S.edges(s, d), _HMM)), "match_hmm")
 
@@ -163,7 +217,30 @@ _register(lambda s, d: _regional(s, d).rollup("r_name", "n_name").agg(F.count(F.
 _register(lambda s, d: relational.error_cube(_regional(s, d).withColumn("fleet", F.when(F.col("traj_id") % 2 == 0, "A").otherwise("B")), "fleet", "r_name"), "error_cube")
 _register(lambda s, d: relational.multiset_intersect(S.truth(s, d).select("traj_id", "edge_id"), _perturbed(s, d).select("traj_id", "edge_id")).groupBy("traj_id", "edge_id").agg(F.count(F.lit(1)).alias("n")), "edge_multiset_intersect")
 _register(lambda s, d: metrics.rounded(metrics.improvement(X.cell(s, d, fleet="all", fpl=10, sigma=30, method="raw"), X.cell(s, d, fleet="all", fpl=10, sigma=30, method="gs"))), "improvement_gs90")
+_register(lambda s, d: metrics.rounded(metrics.improvement(_scores(s, d), metrics.score(S.truth(s, d), S.truth(s, d), S.edges(s, d)))), "improvement_perturbed")
+_register(lambda s, d: metrics.rounded(metrics.summary(_scores(s, d))), "score_summary")
+_register(lambda s, d: metrics.rounded(metrics.score(S.truth(s, d), _perturbed(s, d), S.edges(s, d), as_set=True)), "score_as_set")
 _register(lambda s, d: metrics.rounded(metrics.compression(_fixes(s, d), thin.thin_global(_fixes(s, d), 90, topology="strict"))), "compression_strict_90")
+_register(lambda s, d: metrics.rounded(metrics.compression(_fixes(s, d), _kept(s, d))), "compression_sliding_80")
+_register(lambda s, d: metrics.rounded(trips.advise_ratio(trips.profile(_fixes(s, d))).select("traj_id", "median_step_s", F.col("advised_pct").cast("int").alias("advised_pct"))), "advised_ratio")
+_register(lambda s, d: trips.resample_first(S.irregular(s, d), 86_400).select("traj_id", "seq"), "resample_first_daily")
+_register(lambda s, d: trips.select_fixes(_fixes(s, d), range(1, 100, 3), "2024-01-01 00:01:00", "2024-01-01 00:05:00", (500_000, 500_000, 3_000_000, 3_000_000)).select(*_KEPT), "filtered_fixes")
+_register(lambda s, d: trips.cap_trips(_fixes(s, d), 100).groupBy("traj_id", "part_id").agg(F.count(F.lit(1)).alias("n"), F.min("seq").alias("first_seq")), "capped_trips")
+_register(lambda s, d: relational.error_sets(_regional(s, d), "r_name", "n_name"), "error_grouping_sets")
+_register(lambda s, d: relational.error_percentiles(_regional(s, d), "r_name"), "error_percentiles")
+_register(lambda s, d: relational.multiset_except(S.truth(s, d).select("traj_id", "edge_id"), _perturbed(s, d).select("traj_id", "edge_id")).groupBy("traj_id", "edge_id").agg(F.count(F.lit(1)).alias("n")), "edge_multiset_except")
+_register(lambda s, d: S.truth(s, d).select("edge_id").intersect(_perturbed(s, d).select("edge_id")), "edge_set_intersect")
+_register(lambda s, d: relational.trip_json(S.truth(s, d)), "truth_json")
+_register(lambda s, d: S.truth(s, d).join(S.edges(s, d).select("edge_id", "len_m"), "edge_id").groupBy("traj_id").agg(F.round(relational.path_len("len_m"), 3).alias("len_m")), "path_length_udf")
+
+
+@_register
+def stop_interval_join(s, d):
+    """Fixes within the time span of a stop leg of their trip, a join on time buckets."""
+    spans = S.legs(s, d).where("is_stop").select("traj_id", F.col("legno").alias("stop_no"), (F.col("legno") * 10).cast("double").alias("a"), (F.col("legno") * 10 + 9).cast("double").alias("b"))
+    return relational.interval_join(_fixes(s, d).select(*_KEPT, "t_s"), spans, ["traj_id"], "t_s", "a", "b", 60.0).select(*_KEPT, "stop_no")
+
+
 
 
 def _kept(s, d):
@@ -190,12 +267,14 @@ def truth_wkt(s, d):
 
 
 def _drained(df, mode):
-    return windows.run_to_table(df, f"q{uuid.uuid4().hex}", mode)
+    return windows.run_to_files(df, mode)
 
 
 _register(lambda s, d: _drained(windows.tumbling_counts(windows.event_stream(s, d)), "complete"), "stream_tumbling")
 _register(lambda s, d: _drained(windows.sliding_value(windows.event_stream(s, d)), "complete"), "stream_sliding")
 _register(lambda s, d: _drained(windows.session_trips(windows.event_stream(s, d)), "complete"), "stream_session")
+_register(lambda s, d: _drained(windows.first_seen(windows.event_stream(s, d), ("user_id", "event_type"), "40 days").select("user_id", "event_type"), "append"), "stream_first_seen")
+_register(lambda s, d: _drained(windows.with_network(windows.event_stream(s, d).select("event_id", "ts", F.col("user_id").alias("c_custkey")), S.read(s, d, "customer").select("c_custkey", "c_nationkey"), "c_custkey"), "append").select("event_id", "c_custkey", "c_nationkey"), "stream_static_join")
 
 
 @_register
@@ -213,11 +292,18 @@ def stream_thin_parity(s, d):
     return s.read.parquet(f"{folder}/out").select("traj_id", "seq")
 
 
-# experiment workloads, on the sparse fixture (fpl 10); the experiments module runs them on any grid
-_register(lambda s, d: X.methods_by_noise(s, d, "B", (5, 30), (1, 5), fpl=10), "exp_methods_fleet_b")
-_register(lambda s, d: X.methods_by_noise(s, d, "A", (5, 30), (1,), fpl=10), "exp_methods_fleet_a")
-_register(lambda s, d: X.surface(s, d, "B", (5, 30), (1, 5, 30), fpl=10), "exp_surface_gs70")
-_register(lambda s, d: X.ratios(s, d, "B", (20,), (1, 15), fpl=10), "exp_ratios")
-_register(lambda s, d: X.match_work(s, d, "B", (5,), (1, 10), fpl=10), "exp_match_work")
-_register(lambda s, d: X.thin_work(s, d, "B", 20, (1,), fpl=10), "exp_thin_work")
-_register(lambda s, d: thin.thin_sliding(S.supplier_curves(s, d), 80, 16, "area", output="cost"), "lineitem_curve_thin")
+# Experiment workloads, on the dense fixture (fpl 40); cells are separate plans.  gs: no crossing
+# is added, gs_no_new: no bridging segment crosses anything, gs_strict: none removed either, gs_off: no look at crossings.  The experiments module runs any other cell.
+_NOISE = (1, 5, 20, 30, 50)
+for _fleet in "AB":
+    for _step in (1, 5):
+        _register(lambda s, d, f=_fleet, t=_step: X.methods_by_noise(s, d, f, _NOISE, (t,)), f"exp_methods_{_fleet.lower()}_{_step}s")
+_register(lambda s, d: X.topologies(s, d, "B", (30,), (1, 5)), "exp_topologies")
+_register(lambda s, d: X.surface(s, d, "B", (1, 30)), "exp_surface_gs70")
+for _step in (1, 5, 10, 15):
+    _register(lambda s, d, t=_step: X.ratios(s, d, "B", (5, 30), (t,)), f"exp_ratios_{_step}s")
+_register(lambda s, d: X.match_work(s, d, "B", (5,), (1, 10, 30)), "exp_match_work")
+_register(lambda s, d: X.as_frame(s, X.match_seconds(s, d, sigmas=(5,), steps=(1, 10, 30))), "exp_match_seconds")
+_register(lambda s, d: X.thin_work(s, d, "B", 20, (1, 5, 10)), "exp_thin_work")
+_register(lambda s, d: X.as_frame(s, X.thin_seconds(s, d)), "exp_thin_seconds")
+_register(lambda s, d: thin.thin_sliding(S.supplier_curves(s, d), 80, 16, "area", output="cost").select("traj_id", "n_in", "n_kept"), "lineitem_curve_thin")

@@ -114,4 +114,4 @@ def supplier_curves(spark: SparkSession, sf_dir: str) -> DataFrame:
 def irregular(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One fix per event, at its own time."""
     way, v = legs(spark, sf_dir), vertices(spark, sf_dir)
-    return way.join(v, way.v_from == v.v).select("traj_id", F.col("legno").alias("seq"), "ts", (F.unix_micros("ts") / 1e6).alias("t_s"), "x_mm", "y_mm", "event_id")
+    return way.join(v, way.v_from == v.v).select("traj_id", F.col("legno").alias("seq"), "ts", (F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01', ts)") / 1e6).alias("t_s"), "x_mm", "y_mm", "event_id")

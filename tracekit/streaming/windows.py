@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tracekit.schema import EVENT
+from tracekit.sources.io import shared_folder
 
 
 def event_stream(spark, sf_dir: str, files_per_trigger: int | None = None) -> DataFrame:
@@ -39,9 +42,21 @@ def with_network(fixes: DataFrame, static: DataFrame, on: str) -> DataFrame:
     return fixes.join(static, on)
 
 
-def run_to_table(df: DataFrame, name: str, mode: str = "complete"):
-    """Drains a finite stream into an in-memory table and returns it; for tests and small results."""
+def run_to_files(df: DataFrame, mode: str = "complete") -> DataFrame:
+    """Drains a finite stream into Parquet in the shared folder and reads it back.
+
+    append: every micro-batch adds its rows.  update: as append; rows of later batches are later versions.  complete:
+    each micro-batch writes the whole result anew; the last one counts.  Nothing passes through the driver.
+    """
     spark = df.sparkSession
-    query = df.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+
+    def write(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/out/micro_batch={n}")
+
+    query = df.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.table(name)
+    out = spark.read.parquet(f"{folder}/out")
+    if mode == "complete":
+        out = out.where(F.col("micro_batch") == out.agg(F.max("micro_batch")).first()[0])
+    return out.drop("micro_batch")

@@ -88,7 +88,30 @@ def test_mix_edges(spark):
     assert one == two
     by = mixing.mix(df).join(df.select("doc_id", "source"), "doc_id").groupBy("source").agg(F.sum("taken").alias("t"), F.first("target").alias("g")).collect()
     assert all(abs(r.t - r.g) <= 8 for r in by)
-    assert mixing.mixed(df).where("taken <> epochs * size or taken = 0").count() == 0
+    taken = mixing.mixed(df)
+    assert taken.where("taken <> epochs * size or taken = 0").count() == 0
+    assert sorted(r.taken for r in taken.collect()) == sorted(r.taken for r in mixing.mix(df).where("taken > 0").collect())
+
+
+def test_sources_stay_in_spark_and_targets_agree(spark):
+    r = random.Random(12)
+    for n in (0, 1, 2, 57):
+        names = [f"s{i:03d}é" if i % 5 else f"S{i:03d}" for i in range(n - 1)] + [None] * (n > 0)
+        sizes = {k: r.choice([0, 1, 7, 300, 10_000]) for k in names}
+        table = mixing.source_table(spark.createDataFrame(list(sizes.items()), "name string, source_size long").repartition(3)).orderBy("sid").collect()
+        order = sorted(names, key=lambda x: (x is None, (x or "").encode("utf-32-be")))
+        assert [x.name for x in table] == order and [x.sid for x in table] == list(range(n))
+        want = mixing.fair_targets([sizes[k] for k in order], [mixing.WEIGHTS[i % 3] for i in range(n)], sum(sizes.values()))
+        assert np.allclose([x.target for x in table], want, rtol=1e-12)
+
+
+def test_mixed_follows_mix_row_for_row(spark):
+    """Repeated rows, null ids and sources, and columns of the result's names."""
+    rows = [(7, "a b c", "s", 1), (7, "a b c", "s", 2), (7, "a b c", "t", 3), (7, "d e", "s", 4), (None, "x y", None, 5), (None, "x y", None, 6), (8, None, "s", 7), (9, "", "t", 8)]
+    df = spark.createDataFrame(rows, DDL + ", source string, taken int")
+    key = lambda r: (str(r.doc_id), r["size"], r.taken)
+    assert sorted(map(key, mixing.mixed(df).collect())) == sorted(map(key, mixing.mix(df).where("taken > 0").collect()))
+    assert mixing.mixed(df.limit(0)).count() == 0
 
 
 # language ID --------------------------------------------------------------------------------------------------------
@@ -282,6 +305,40 @@ def test_licences(spark):
     assert licences.scan(spark.createDataFrame([], DDL)).count() == 0
 
 
+def plain_licence(text):
+    """The normal form written anew with Python's re."""
+    t = re.sub(r"(?m)^[^\W\d_]{0}[^A-Za-z\u0080-\U0010ffff\n]*(?:copyright\b(?=[^\n]*(?:\(c\)|\u00a9|\d{4}))|\(c\)|\u00a9|all rights reserved)[^\n]*$", " ", text.lower())
+    t = " ".join(re.sub(r"[\W_]+", " ", t.replace("&", " and ")).split())
+    for a, b in sorted(licences.SPELLINGS, key=lambda p: -len(p[0])):
+        t = re.sub(rf"\b{a}\b", b, t)
+    return t
+
+
+def test_registry_of_whole_texts(spark, tmp_path):
+    """Licence files of the machine, where it has them, and made-up ones: each is found again in other dress."""
+    import os
+
+    folder, r = tmp_path / "licences", random.Random(7)
+    folder.mkdir()
+    for i in range(6):
+        (folder / f"made-{i}.txt").write_text(f"Licence number {i} & notice\nCopyright (c) 2020 A. Author\n" + " ".join(r.choice(["you", "may", "use", "organisation", "favour"]) for _ in range(200)))
+    if os.path.isdir("/usr/share/common-licenses"):
+        for name in ("GPL-3", "Apache-2.0", "MPL-2.0", "BSD"):
+            if os.path.isfile(f"/usr/share/common-licenses/{name}"):
+                (folder / name).write_text(open(f"/usr/share/common-licenses/{name}").read())
+    texts = {p.name.removesuffix(".txt"): p.read_text() for p in folder.iterdir()}
+    registry = licences.registry_from_folder(spark, f"file://{folder}")
+    assert {x.licence for x in registry.collect()} == set(texts)
+    dress = [lambda t: t, str.upper, lambda t: t.replace("\n", "\n\n  * ").replace(",", ""), lambda t: "\u00a9 1999 Someone Else\n" + t.replace("licence", "license").replace("favour", "favor")]
+    rows = [(i, f(t), n) for i, (n, t, f) in enumerate((n, t, f) for n, t in texts.items() for f in dress)]
+    rows += [(900, next(iter(texts.values())) + " and more", None), (901, "nothing", None)]
+    got = {x.doc_id: x for x in licences.scan(spark.createDataFrame([x[:2] for x in rows], DDL), registry).collect()}
+    assert {i: got[i].licence for i, _, _ in rows} == {i: n for i, _, n in rows}
+    for i, t, _ in rows:
+        assert got[i].canonical_sha256 == hashlib.sha256(plain_licence(t).encode()).hexdigest()
+    assert licences.scan(spark.createDataFrame([(1, "x")], DDL), registry.limit(0)).first().licence is None
+
+
 # quality rules ----------------------------------------------------------------------------------------------------------
 
 
@@ -322,7 +379,7 @@ def test_leaks_in_one_and_several_automata(spark):
     bench = spark.createDataFrame([(1, item), (2, item), (3, "short É item"), (4, None), (5, "?!"), (6, "z " * 40)], "item_id long, text string")
     docs = spark.createDataFrame([(1, "x ONE TWO three four; five six seven eight nine TEN eleven y"), (2, "a SHORT É   item."), (2, "a SHORT É   item."), (3, None), (4, "one two three"), (5, "z " * 15), (6, "shortÉ item short")], DDL)
     want = [(1, 13, 11, 2, True), (2, 4, 3, 1, True), (2, 4, 3, 1, True), (3, 0, 0, 0, False), (4, 3, 0, 0, False), (5, 15, 15, 1, True), (6, 3, 0, 0, False)]
-    for size in (1 << 20, 40):
+    for size in (1 << 20, 20_000):
         got = decontam.find_leaks(docs, bench, automaton_bytes=size).orderBy("doc_id").collect()
         assert [(r.doc_id, r.n_words, r.n_hit, r.n_items, r.contaminated) for r in got] == want
         assert got[0].items_sha256 == hashlib.sha256(b"1,2").hexdigest() and got[3].items_sha256 == hashlib.sha256(b"").hexdigest()

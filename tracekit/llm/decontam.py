@@ -2,7 +2,7 @@
 
 Text is lowered in A-Z and every byte outside digits, letters and non-ASCII becomes a blank, byte for byte, so places
 in the normalised text are places in the original.  The automaton holds every run of ten item words (or the whole of a
-shorter item) between blanks.
+shorter item) as a sequence of word numbers; words that no item has are number 0, which no run holds.
 """
 
 from __future__ import annotations
@@ -18,8 +18,9 @@ from pyspark.sql import functions as F
 from tracekit.llm import common
 
 WINDOW = 10
-#: Bytes of items in one automaton; a larger benchmark is scanned by several, one after the other, in the same tasks.
-AUTOMATON_BYTES = 32 << 20
+#: Memory of one automaton at most, at NODE_BYTES a node; each item word starts a run of up to ten nodes.  A larger
+#: benchmark is scanned by several, one after the other.
+AUTOMATON_BYTES, NODE_BYTES = 192 << 20, 64
 _MAP = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 _WORD = re.compile(rb"[^ ]+")
 
@@ -28,32 +29,33 @@ def normal_words(text: str | None) -> list[bytes]:
     return (text or "").encode().translate(_MAP).split()
 
 
-def build(items, window: int = WINDOW) -> ahocorasick.Automaton:
-    """items: (item_id, text).  Values: (words in the window, item ids)."""
-    found: dict[str, tuple[int, set]] = {}
-    for item, text in items:
-        words = normal_words(text)
-        k = min(window, len(words))
-        for i in range(len(words) - k + 1 if k else 0):
-            found.setdefault(f" {b' '.join(words[i : i + k]).decode()} ", (k, set()))[1].add(str(item))
-    automaton = ahocorasick.Automaton()
-    for key, (k, ids) in found.items():
-        automaton.add_word(key, (k, tuple(ids)))
-    if found:
-        automaton.make_automaton()
-    return automaton
+class Items:
+    """Automaton over word numbers.  Values: (words in the run, item ids)."""
 
+    def __init__(self, items, window: int = WINDOW):
+        self.number: dict[bytes, int] = {}
+        found: dict[tuple, set] = {}
+        for item, text in items:
+            words = [self.number.setdefault(w, len(self.number) + 1) for w in normal_words(text)]
+            k = min(window, len(words))
+            for i in range(len(words) - k + 1 if k else 0):
+                found.setdefault(tuple(words[i : i + k]), set()).add(str(item))
+        self.automaton = ahocorasick.Automaton(ahocorasick.STORE_ANY, ahocorasick.KEY_SEQUENCE)
+        for key, ids in found.items():
+            self.automaton.add_word(key, (len(key), tuple(ids)))
+        if found:
+            self.automaton.make_automaton()
+        self.some = bool(found)
 
-def scan(text: str | None, automaton) -> tuple[int, set, set]:
+
+def scan(text: str | None, known: Items) -> tuple[int, set, set]:
     """(words, items, {(first word, words)} of every hit)."""
     words = normal_words(text)
     items, hits = set(), set()
-    if words and automaton.kind == ahocorasick.AHOCORASICK:
-        line, blank = f" {b' '.join(words).decode()} ", None
-        for end, (k, ids) in automaton.iter(line):
-            if blank is None:
-                blank = {at: i for i, at in enumerate(i for i, c in enumerate(line) if c == " ")}
-            hits.add((blank[end] - k, k))
+    if words and known.some:
+        number = known.number.get
+        for end, (k, ids) in known.automaton.iter(tuple([number(w, 0) for w in words])):
+            hits.add((end - k + 1, k))
             items.update(ids)
     return len(words), items, hits
 
@@ -89,12 +91,13 @@ def _report(doc_ids, texts, found) -> pa.RecordBatch:
     return pa.RecordBatch.from_pydict({"doc_id": doc_ids} | out, schema=_SCHEMA)
 
 
-def _parts(benchmark: DataFrame, automaton_bytes: int):
-    """Item lists of at most about automaton_bytes each, one at a time."""
-    items = benchmark.selectExpr("cast(item_id as string) as item_id", "text")
-    n = max(1, -(-common.input_bytes(items) // automaton_bytes))
+def _parts(benchmark: DataFrame, window: int, automaton_bytes: int):
+    """(last or not, items) of parts whose automata have about automaton_bytes each, one part at a time."""
+    items = benchmark.selectExpr("cast(item_id as string) as item_id", "cast(text as string) as text")
+    words = items.agg(F.sum(F.regexp_count("text", F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")).cast("long"))).first()[0] or 0
+    n = max(1, -(-words * window * NODE_BYTES // automaton_bytes))
     for g in range(n):
-        part = items if n == 1 else items.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == g)
+        part = items if n == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == g)
         yield g == n - 1, [tuple(r) for r in part.collect()]
 
 
@@ -103,16 +106,16 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, auto
 
     Null or empty text has no words and no hits; items without words are ignored; items of equal text all count.
     Texts are scanned whole, once.  Either table may be empty.  Only doc_id, text and item_id, text are read.  The
-    benchmark's size is checked: beyond `automaton_bytes` its items are dealt into parts, and the documents, with what
-    they have hit so far, pass through one automaton after the other.
+    benchmark's words are counted: beyond what an automaton of `automaton_bytes` holds, its items are dealt into parts, and
+    the documents, with what they have hit so far, pass through one automaton after the other.
     """
     context = docs.sparkSession.sparkContext
     state = docs.selectExpr("cast(doc_id as long) as doc_id", "cast(text as string) as text", "cast(array() as array<string>) as items", "cast(array() as array<long>) as hits")
-    for final, items in _parts(benchmark, automaton_bytes):
+    for final, items in _parts(benchmark, window, automaton_bytes):
         held = context.broadcast(items)
 
         def run(batches, held=held, final=final):
-            automaton = build(held.value, window)
+            automaton = Items(held.value, window)
             for batch in batches:
                 ids, texts, before, spots = (batch.column(i) for i in range(4))
                 texts, found = texts.to_pylist(), []
@@ -127,19 +130,26 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, auto
         state = state.mapInArrow(run, _DDL if final else _STATE)
         if not final:
             state = common.cut(state)
+            held.unpersist()
     return state
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, automaton_bytes: int = AUTOMATON_BYTES) -> DataFrame:
-    """The input rows without a hit, all columns kept; each row is judged by its own text, in place."""
+    """The input rows without a hit, all columns kept; each row is judged by its own text, in place.
+
+    Null and empty texts stay; repeated rows are judged alike; either table may be empty; columns may have any name.
+    """
     at = docs.columns.index("text")
-    for _, items in _parts(benchmark, automaton_bytes):
+    for final, items in _parts(benchmark, window, automaton_bytes):
         held = docs.sparkSession.sparkContext.broadcast(items)
 
         def run(batches, held=held):
-            automaton = build(held.value, window)
+            automaton = Items(held.value, window)
             for batch in batches:
                 yield batch.filter(pa.array([not scan(t, automaton)[2] for t in batch.column(at).to_pylist()], pa.bool_()))
 
         docs = docs.mapInArrow(run, docs.schema)
+        if not final:
+            docs = common.cut(docs)
+            held.unpersist()
     return docs

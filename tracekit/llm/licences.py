@@ -47,7 +47,21 @@ def normalise(col):
 def known(spark: SparkSession) -> DataFrame:
     """(licence, known_digest): a few rows, one per known text."""
     frame = spark.createDataFrame(list(KNOWN), "licence string, body string")
-    return frame.select("licence", F.sha2(normalise(F.col("body")), 256).alias("known_digest")).dropDuplicates(["known_digest"])
+    return registry_of(frame)
+
+
+def registry_of(texts: DataFrame) -> DataFrame:
+    """Registry from a table of whole licence texts (licence, body).  Null and empty bodies are left out; of equal texts
+    under several names the first name counts.
+    """
+    plain = texts.select("licence", normalise(F.col("body").cast("string")).alias("plain")).where("plain <> ''")
+    return plain.groupBy(F.sha2("plain", 256).alias("known_digest")).agg(F.min("licence").alias("licence")).select("licence", "known_digest")
+
+
+def registry_from_folder(spark: SparkSession, path: str) -> DataFrame:
+    """Registry from a folder of licence files, one whole text each, named by licence (extensions do not count)."""
+    files = spark.read.text(path, wholetext=True).select(F.regexp_extract(F.input_file_name(), r"([^/]+?)(?:\.txt|\.md)?$", 1).alias("licence"), F.col("value").alias("body"))
+    return registry_of(files)
 
 
 def scan(docs: DataFrame, registry: DataFrame | None = None) -> DataFrame:
@@ -55,9 +69,10 @@ def scan(docs: DataFrame, registry: DataFrame | None = None) -> DataFrame:
 
     Whole texts are compared.  Null text: null digest, no match; a text that is empty once normalised matches nothing.
     Repeated rows are judged alike.  Only doc_id and text are read.  The registry (licence, known_digest) defaults to
-    the built-in list, whose size is fixed; a given one is joined as Spark sees fit.
+    the built-in list of short texts and notices, whose size is fixed; a given one (see :func:`registry_of`) is joined
+    as Spark sees fit, the first licence by name counting where a digest comes twice.
     """
-    named = F.broadcast(known(docs.sparkSession)) if registry is None else registry.dropDuplicates(["known_digest"])
+    named = F.broadcast(known(docs.sparkSession)) if registry is None else registry.groupBy("known_digest").agg(F.min("licence").alias("licence"))
     plain = normalise(F.col("text"))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.when(plain != "", F.sha2(plain, 256)).alias("canonical_sha256"))
     found = rows.join(named, F.col("canonical_sha256") == F.col("known_digest"), "left")

@@ -371,6 +371,64 @@ def test_base_counts_and_distances(spark):
     assert abs(quality_rules.js_distance(p, q) - 0.5**0.5) < 1e-12 and quality_rules.js_distance(p, p) == 0
 
 
+def test_quality_verdicts_equal_plain_counts(spark):
+    """Common words, references, both distances and `kept` of whole texts, counted anew in plain Python."""
+    import pyarrow as pa
+
+    from tracekit.llm.textscan import Words
+
+    r = random.Random(18)
+    vocab = {"en": [f"en{i}" for i in range(70)], "de": [f"dé{i}" for i in range(50)], None: ["x", "y"]}
+    rows = [(i, " ".join(r.choice(vocab[k])[: r.choice([9, 9, 3])] + r.choice(["", "", ".", "!"]) for _ in range(r.choice([5, 80, 120]))), r.choice([k, k, "de"])) for i in range(90) for k in [r.choice(list(vocab))]]
+    rows += [(900, "## $$ %% " * 60, "en"), (901, None, "de"), (902, "", None), (903, "ABC 123 " * 50, "zz")]
+    def tokens(t):
+        raw = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or c >= 97 and c <= 122 or c >= 127 else 32 for c in (t or "").encode())
+        return raw.split(b" ")
+
+    split = lambda t: [x for x in tokens(t) if x]
+    df = spark.createDataFrame(rows, DDL + ", lang string")
+    refs = quality_rules.fit_references(df)
+    assert refs.words_of.langs == ["de", "en", "zz"]
+    group = lambda k: refs.words_of.langs.index(k) if k in refs.words_of.langs else 3
+    every = sorted({x for _, t, _ in rows for x in split(t)})
+    key = dict(zip(every, Words(pa.array([b" ".join(every)], pa.binary())).hash.view(np.int64).tolist()))
+    count = [Counter() for _ in range(4)]
+    for _, t, k in rows:
+        count[group(k)].update(split(t))
+    common = [[w for w, _ in sorted(c.items(), key=lambda x: (-x[1], key[x[0]]))[:40]] for c in count]
+
+    def hists(t, g):
+        raw, w = (t or "").encode(), split(t)
+        kinds = [0 if 97 <= c <= 122 else 1 if 65 <= c <= 90 else 2 if 48 <= c <= 57 else 3 if c == 32 or 9 <= c <= 13 else 4 if c in b".,;:?'\"-()" else 6 if c >= 0xC0 else 7 if c >= 0x80 else 5 for c in raw]
+        words = [sum(x == m for x in w) for m in common[g]]
+        words += [0] * (40 - len(words))
+        return [kinds.count(i) for i in range(7)], [*words, len(w) - sum(words)]
+
+    sums = [[[0] * 7, [0] * 41] for _ in range(4)]
+    for _, t, k in rows:
+        for total, h in zip(sums[group(k)], hists(t, group(k))):
+            for i, v in enumerate(h):
+                total[i] += v * 1_000_000 // max(1, sum(h))
+
+    def far(p, q):
+        if not sum(p) or not sum(q):
+            return 0.0
+        p, q = [x / sum(p) for x in p], [x / sum(q) for x in q]
+        part = lambda a, b: sum(x * np.log2(2 * x / (x + y)) for x, y in zip(a, b) if x)
+        return max(0.0, (part(p, q) + part(q, p)) / 2) ** 0.5
+
+    got = {x.doc_id: x for x in quality_rules.judge(df, refs).collect()}
+    for i, t, k in rows:
+        pick = [group(k)] if group(k) < 3 else range(4)
+        c, w = min(([far(a, b) for a, b in zip(hists(t, g), sums[g])] for g in pick), key=sum)
+        n = plain_base(t)
+        failed = n[0] < 10 or 100 * n[4] > 20 * n[0]
+        chars = sum(hists(t, 0)[0])
+        bad = chars >= 200 and c > 0.25 or len(split(t)) >= 60 and w > 0.40
+        assert abs(got[i].class_distance - c) < 1e-5 and abs(got[i].word_distance - w) < 1e-5
+        assert (got[i].base_failed, got[i].kept) == (failed, not failed and not bad)
+
+
 # decontamination ----------------------------------------------------------------------------------------------------------
 
 

@@ -2,7 +2,7 @@ import random
 
 import numpy as np
 
-from tracekit.llm.ngram_join import Forest, classes, join_local, keep_one
+from tracekit.llm.ngram_join import PART_GRAMS, Forest, classes, join_local, keep_one
 
 
 def shingles(t):
@@ -45,7 +45,7 @@ def made(seed, n=200):
 
 def test_matches_brute_force(spark):
     """Shards of one part, and of nearly a set each."""
-    for seed, part in ((1, None), (3, 300)):
+    for seed, part in ((1, PART_GRAMS), (3, 300)):
         rows = made(seed)
         df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
         assert sorted(map(tuple, classes(df, n_blocks=5, part_grams=part).collect())) == brute(rows)

@@ -27,10 +27,9 @@ from tracekit.llm.substring import _bucket_of, _first_of_runs, _member, _one, _s
 from tracekit.llm.textscan import FOLDED, U64, Words, grams, pack, planes, release, row_slices, unpack, unplanes
 
 N, PERCENT = 5, 75
-#: N-grams in one task of the last step at most (a single larger set is a task's own), and the pivots that all parts meet.
-TASK_GRAMS, PIVOTS = 1_000_000, 8
-#: Least and most n-grams of a part of the first step; between, a quarter of a shuffle partition's share.
-PART_GRAMS = (4096, 65_536)
+#: N-grams in one part of a shard at most (a single larger set is a part of its own), the pivots that all parts meet, and
+#: the pieces in which a shard's rows meet what is known of the shard.
+PART_GRAMS, PIVOTS, SALTS = 262_144, 8, 32
 
 
 def sets_of(column, n: int = N) -> list[np.ndarray]:
@@ -299,7 +298,13 @@ def _join_fn(percent: int):
     def f(table: pa.Table) -> pa.Table:
         ids, sizes, classes = (np.asarray(table[c]).astype(np.int64) for c in ("rep", "n", "cls"))
         sets = [unplanes(g, U64) for g in table["grams"].to_pylist()]
-        links = join_local(ids, sizes, classes, sets, np.asarray(table["probes"]).astype(bool), np.asarray(table["indexed"]).astype(bool), percent)
+        probes, indexed = (np.asarray(table[c]).astype(bool) for c in ("probes", "indexed"))
+        links = join_local(ids, sizes, classes, sets, probes, indexed, percent)
+        if probes.all() and indexed.all():  # one link to the least member instead
+            forest = Forest()
+            for x, y in links:
+                forest.join(x, y)
+            return forest.edges()
         return pa.table({"a": pa.array([x for x, _ in links], pa.int64()), "b": pa.array([y for _, y in links], pa.int64())})
 
     return f
@@ -310,11 +315,17 @@ def _joined(tasks: DataFrame, percent: int, *keys: str) -> DataFrame:
     return tasks.groupBy(*keys).applyInArrow(_one(_join_fn(percent)), "a long, b long")
 
 
+def _told(rows: DataFrame, facts: DataFrame) -> DataFrame:
+    """rows with the columns of facts (one row a component, null for none); a component may hold most rows."""
+    salted = facts.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("_salt", F.pmod(F.xxhash64("rep", F.lit(2)), F.lit(SALTS)).cast("int")).join(salted, ["component", "_salt"], "left").drop("_salt")
+
+
 def _dealt(records: DataFrame, shards: DataFrame, part_grams: int) -> DataFrame:
     """records with component, parts and part: each shard's sets dealt into parts of about part_grams n-grams."""
     rows = records.join(shards, "rep")
     sized = rows.groupBy("component").agg(F.ceil(F.sum(F.length("grams") / 8) / F.lit(part_grams)).cast("int").alias("parts"))
-    rows = rows.join(sized.withColumn("parts", F.greatest("parts", F.lit(1))), "component")
+    rows = _told(rows, sized.where("parts > 1")).withColumn("parts", F.coalesce("parts", F.lit(1)))
     return rows.withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
 
 
@@ -324,50 +335,43 @@ def _chains(records: DataFrame, buckets: int) -> DataFrame:
     return common.cut(common.components(prefixes.groupBy("bucket").applyInArrow(_one(_shard_edges), "a long, b long")).withColumnRenamed("node", "rep"))
 
 
-def _part_grams(records: DataFrame) -> int:
-    total = records.agg(F.sum(F.length("grams") / 8)).first()[0] or 0
-    return int(min(max(total / (4 * int(records.sparkSession.conf.get("spark.sql.shuffle.partitions"))), PART_GRAMS[0]), PART_GRAMS[1]))
-
-
-def _links(records: DataFrame, buckets: int, percent: int, part_grams: int | None) -> DataFrame:
+def _links(records: DataFrame, buckets: int, percent: int, part_grams: int) -> DataFrame:
     """(a, b): links whose closure joins all records with Jaccard of percent or more."""
-    task_grams, part_grams = part_grams or TASK_GRAMS, part_grams or _part_grams(records)
-    fields = ["rep", "n", "probe", "idx", "grams", "cls"]
+    fields, task = ["rep", "n", "probe", "idx", "grams", "cls"], ["component", "part", "rep", "n", "cls", "grams"]
+    flags = lambda p, i: [F.lit(p).alias("probes"), F.lit(i).alias("indexed")]
     placed = common.cut(_dealt(records, _chains(records, buckets), part_grams))
-    both = [F.lit(True).alias("probes"), F.lit(True).alias("indexed")]
-    links = common.cut(_joined(placed.select("component", "part", "rep", "n", "cls", "grams", *both), percent, "component", "part"))
+    links = common.cut(_joined(placed.select(*task, *flags(True, True)), percent, "component", "part"))
     wide = placed.where("parts > 1")
     if wide.isEmpty():
         return links
-    # pivots: heads of a shard's largest classes meet all of its parts
-    known = common.components(links.join(wide.select(F.col("rep").alias("a")), "a", "left_semi")).withColumnRenamed("node", "rep").withColumnRenamed("component", "head")
-    wide = common.cut(wide.drop("cls").join(known, "rep", "left").withColumn("cls", F.coalesce("head", "rep")).drop("head"))
+    # pivots: heads of a shard's largest classes meet all of its parts; the links so far are stars within a part
+    wide = common.cut(wide.drop("cls").join(links.toDF("rep", "head"), "rep", "left").withColumn("cls", F.coalesce("head", "rep")).drop("head"))
     ranked = wide.groupBy("component", "cls").agg(F.count(F.lit(1)).alias("size"))
     ranked = ranked.withColumn("rank", F.row_number().over(Window.partitionBy("component").orderBy(F.desc("size"), "cls"))).where(F.col("rank") <= PIVOTS)
     heads = wide.join(ranked.select(F.col("cls").alias("rep")), "rep", "left_semi")
     sent = heads.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    flags = lambda p, i: [F.lit(p).alias("probes"), F.lit(i).alias("indexed")]
-    task = ["component", "part", "rep", "n", "cls", "grams"]
-    met = _joined(sent.select(*task, *flags(True, False)).union(wide.select(*task, *flags(False, True))), percent, "component", "part")
-    met = common.cut(met)
+    met = common.cut(_joined(sent.select(*task, *flags(True, False)).union(wide.select(*task, *flags(False, True))), percent, "component", "part"))
     # what still shares a prefix n-gram with another class
-    known = common.components(met.join(wide.select("rep", "cls").toDF("a", "ca"), "a").join(wide.select("rep", "cls").toDF("b", "cb"), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
-    wide = wide.join(known.toDF("cls", "head"), "cls", "left").withColumn("cls", F.coalesce("head", "cls")).select(fields)
-    wide = common.cut(wide)
-    rest = _dealt(wide, _chains(wide, buckets), task_grams)
-    counts = rest.groupBy("component", "cls").agg(F.count(F.lit(1)).alias("size"))
-    most = counts.groupBy("component").agg(F.max(F.struct("size", "cls")).alias("m")).select("component", F.col("m.cls").alias("largest"))
-    rest = common.cut(rest.join(most, "component").withColumn("minor", F.col("cls") != F.col("largest")))
-    minors = rest.where("minor").groupBy("component").agg(F.ceil(F.sum(F.length("grams") / 8) / F.lit(task_grams)).cast("int").alias("groups"))
-    rest = rest.join(minors.withColumn("groups", F.greatest("groups", F.lit(1))), "component")
-    task = ["component", "i", "part", "rep", "n", "cls", "grams"]
-    probes = rest.where("minor").withColumn("i", F.pmod(F.xxhash64("rep", F.lit(1)), F.col("groups")).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    indexed = rest.withColumn("i", F.explode(F.sequence(F.lit(0), F.col("groups") - 1)))
-    last = _joined(probes.select(*task, *flags(True, False)).union(indexed.select(*task, *flags(False, True))), percent, "component", "i", "part")
-    return links.union(met).union(last)
-
-
-def classes(docs: DataFrame, n: int = N, percent: int = PERCENT, n_blocks: int | None = None, part_grams: int | None = None) -> DataFrame:
+    labels = wide.select("rep", "cls")
+    known = common.components(met.join(labels.toDF("a", "ca"), "a").join(labels.toDF("b", "cb"), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
+    wide = common.cut(wide.join(known.toDF("cls", "head"), "cls", "left").withColumn("cls", F.coalesce("head", "cls")).select(fields))
+    rest = common.cut(_dealt(wide, _chains(wide, buckets), part_grams))
+    links = links.union(met).union(_joined(rest.where("parts = 1").select(*task, *flags(True, True)), percent, "component", "part"))
+    large = rest.where("parts > 1")
+    if large.isEmpty():
+        return links
+    # shards of several parts again: sets outside the largest class, in groups, meet every part
+    most = large.groupBy("component", "cls").agg(F.count(F.lit(1)).alias("size")).groupBy("component").agg(F.max(F.struct("size", "cls"))["cls"].alias("largest"))
+    large = _told(large, most).withColumn("minor", F.col("cls") != F.col("largest"))
+    groups = large.where("minor").groupBy("component").agg(F.greatest(F.ceil(F.sum(F.length("grams") / 8) / F.lit(part_grams)).cast("int"), F.lit(1)).alias("groups"))
+    large = common.cut(_told(large, groups))
+    probes = large.where("minor").withColumn("i", F.pmod(F.xxhash64("rep", F.lit(1)), F.col("groups")).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    indexed = large.where("groups is not null").withColumn("i", F.explode(F.sequence(F.lit(0), F.col("groups") - 1)))
+    last = probes.select("i", *task, *flags(True, False)).union(indexed.select("i", *task, *flags(False, True)))
+    return links.union(_joined(last, percent, "component", "i", "part"))
+
+
+def classes(docs: DataFrame, n: int = N, percent: int = PERCENT, n_blocks: int | None = None, part_grams: int = PART_GRAMS) -> DataFrame:
     """(doc_id, n_shingles, component_id), one row per input row.
 
     Two rows link when 100 * |intersection| >= percent * |union| of their sets of distinct n-word shingles (A-Z

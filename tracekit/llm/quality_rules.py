@@ -134,7 +134,7 @@ def fit_lexicon(docs: DataFrame) -> Lexicon:
         release()
 
     counted = docs.selectExpr("cast(lang as string) as lang", "cast(text as string) as text").mapInArrow(run, "grp int, key long, n long").groupBy("grp", "key").agg(F.sum("n").alias("n"))
-    for by in (["grp", F.pmod("key", F.lit(256))], ["grp"]):
+    for by in (["grp", F.pmod("key", F.lit(32))], ["grp"]):
         counted = counted.withColumn("rank", F.row_number().over(Window.partitionBy(*by).orderBy(F.desc("n"), "key")) - 1).where(F.col("rank") < WORDS)
     found = sorted((r.key % 2**64, r.grp, r["rank"]) for r in counted.collect())
     key, group, rank = zip(*found) if found else ((), (), ())

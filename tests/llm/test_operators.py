@@ -495,3 +495,32 @@ def test_pipeline_stages(spark, sf_dir):
         docs = spark.createDataFrame(list(rows.values()), out.schema)
     assert 0 < len(rows) and all(r.taken == r.epochs * r["size"] for r in rows.values())
     assert P.run(spark, sf_dir).count() == len(rows)
+
+
+def test_pipeline_edges(spark, tmp_path):
+    """Null and blank texts, repeated ids and rows, null ids and sources, columns that clash, and an empty table."""
+    import corpus_pipeline as P
+
+    r = random.Random(20)
+    vocab = [f"word{i}" for i in range(400)]
+    say = lambda n: " ".join(r.choice(vocab) for _ in range(n))
+    base, passage = [say(60) for _ in range(30)], say(25)
+    rows = [(i, t, "en", f"s{i % 3}") for i, t in enumerate(base)]
+    rows += [(40, base[3], "en", "s1"), (41, base[4] + " tail", None, None), (42, f"{say(30)} {passage} {say(30)}", "en", "s0"), (43, f"{say(20)} {passage}", "en", "s0")]
+    rows += [(5, base[5], "en", "s2"), (5, say(40), "en", "s2"), (None, say(50), "en", "s1"), (50, None, "en", "s0"), (51, "", None, None), (52, " \n", "de", "s0"), (53, "x" * 300_000, "en", "s0")]
+    df = spark.createDataFrame(rows, DDL + ", lang string, source string").withColumn("n_chars", F.length("text").cast("long"))
+    df = df.withColumn("rest", F.lit(1)).withColumn("pid", F.lit("p")).withColumn("size", F.lit(9)).withColumn("_id", F.lit(2))
+    spark.createDataFrame([(1, base[7]), (2, None)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    for docs, some in ((df, True), (df.limit(0), False)):
+        for k, (_, stage) in enumerate(P.STAGES):
+            out = stage(spark, docs, str(tmp_path))
+            out.write.mode("overwrite").parquet(str(tmp_path / f"out{k}{some}"))
+            docs = spark.read.parquet(str(tmp_path / f"out{k}{some}"))
+            if k < 4:
+                assert docs.columns == df.columns
+        got = docs.collect()
+        ids = [x.doc_id for x in got]
+        assert bool(got) == some and not {7, 40, 41, 50, 51, 52} & set(ids)
+        assert all(x.taken == x.epochs * x["size"] > 0 and x.n_chars == len(x.text) for x in got)
+        if some:
+            assert ids.count(5) <= 1 and passage not in {x.doc_id: x.text for x in got}.get(43, "")

@@ -155,9 +155,10 @@ def mixed(docs: DataFrame, weights=WEIGHTS, passes: int = MAX_PASSES, id_col: st
     plan = _mix(docs, weights, passes, id_col, source, text).where("size > 0")
     plan = plan.select(F.col("doc_id").alias("_id"), F.col("words").alias("_words"), F.col("source").alias("_source"), "size", "source_size", "target", "taken", F.expr("taken div size").alias("epochs"))
     plan = numbered(plan, F.desc("taken")).where("taken > 0")
-    rows = docs.select([c for c in docs.columns if c not in NEW])
-    rows = numbered(rows.select("*", F.col(id_col).cast("long").alias("_id"), F.xxhash64(F.col(text).cast("string")).alias("_words"), F.col(source).cast("string").alias("_source")), F.lit(0))
+    place = {c: f"_{i}" for i, c in enumerate(docs.columns)}  # input columns may have any name
+    rows = docs.toDF(*place.values()).select(*(place[c] for c in docs.columns if c not in NEW), F.col(place[id_col]).cast("long").alias("_id"), F.xxhash64(F.col(place[text]).cast("string")).alias("_words"), F.col(place[source]).cast("string").alias("_source"))
+    rows = numbered(rows, F.lit(0))
     plan = plan.toDF(*(f"{c}2" if c.startswith("_") else c for c in plan.columns))
     one, two = (F.struct(*(f"{c}{n}" for c in (*keys, "_nth"))) for n in ("", "2"))
     joined = rows.join(plan, (F.col("_key") == F.col("_key2")) & (one <= two) & (one >= two))
-    return joined.select(*(c for c in docs.columns if c not in NEW), *NEW)
+    return joined.select(*(F.col(place[c]).alias(c) for c in docs.columns if c not in NEW), *NEW)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import re
 import tempfile
 
@@ -97,10 +98,19 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 2
         seen = state
     else:
         raise RuntimeError(f"components are not closed after {max_rounds} rounds")
+    tidy(pairs.sparkSession)
     roots = pairs.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
     return pairs.select(F.col("u").alias("node"), F.col("v").alias("component")).union(roots)
 
 
+def tidy(spark: SparkSession) -> None:
+    """Lets the driver notice which shuffle files and checkpoints nothing refers to any more, so that Spark deletes them
+    now and not at some later collection; rounds of many small exchanges would pile them up.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def shared_folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir of the session, or the checkpoint folder in use; a temporary one for local masters only, as
     other machines would not see it.

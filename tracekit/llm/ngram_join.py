@@ -29,7 +29,7 @@ from tracekit.llm.textscan import FOLDED, U64, Words, grams, pack, planes, relea
 N, PERCENT = 5, 75
 #: N-grams in one part of a shard at most (a single larger set is a part of its own), the pivots that all parts meet, and
 #: the pieces in which a shard's rows meet what is known of the shard.
-PART_GRAMS, PIVOTS, SALTS = 262_144, 8, 32
+PART_GRAMS, PIVOTS, SALTS = 1_000_000, 8, 32
 
 
 def sets_of(column, n: int = N) -> list[np.ndarray]:

@@ -15,6 +15,8 @@ from tracekit.sources.io import checkpointed
 
 #: Edges up to which a network is sent whole to every task (about 60 bytes each).
 BROADCAST_EDGES = 2_000_000
+#: Stands for a missing coordinate, far from any network.
+NOWHERE = -(1 << 62)
 #: Vertices that a graph's memoised trees hold together (about 200 bytes each).
 TREE_VERTICES = 2_000_000
 
@@ -31,15 +33,22 @@ def _cells(edges: DataFrame, radius_m: float, cell_m: int) -> DataFrame:
 def candidates(fixes: DataFrame, edges: DataFrame, radius_m: float, cell_m: int = 250, small: bool | None = None) -> DataFrame:
     """(traj_id, seq, edge_id, offset_m, dist_m) of edges within radius_m: an equi-join on the grid cell, then the
     exact distance.  A fix has one cell, so no pair comes twice.  `small` (or a count of the edges) decides whether the
-    network is broadcast; beyond, both sides are exchanged by cell.
+    network is broadcast; beyond, both sides are exchanged by cell.  Most edges of a cell are too far away: comparing
+    the fix with the edge's bounding box, a millimetre wider than the radius, spares them the exact distance.
+    A fix without coordinates has no candidates.
     """
     e = _cells(edges, radius_m, cell_m)
     if small if small is not None else edges.count() <= BROADCAST_EDGES:
         e = F.broadcast(e)
     size = cell_m * 1000
-    f = fixes.select("traj_id", "seq", "x_mm", "y_mm", *(F.expr(f"cast(floor({c}_mm / {size}) as long)").alias(f"cell_{c}") for c in "xy"))
+    # never null, so that the join infers no null check, which would be pushed down and evaluate what made the fixes again
+    spot = [F.coalesce(f"{c}_mm", F.lit(NOWHERE)).alias(f"{c}_mm") for c in "xy"]
+    cell = [F.coalesce(F.expr(f"cast(floor({c}_mm / {size}) as long)"), F.lit(NOWHERE)).alias(f"cell_{c}") for c in "xy"]
+    f = fixes.select("traj_id", "seq", *spot, *cell)
     offset, dist = foot_point("x_mm", "y_mm", "ax", "ay", "bx", "by")
-    return f.join(e, ["cell_x", "cell_y"]).select("traj_id", "seq", "edge_id", offset.alias("offset_m"), dist.alias("dist_m")).where(F.col("dist_m") <= radius_m)
+    r = math.ceil(radius_m * 1000) + 1
+    near = [F.col(f"{c}_mm").between(F.least(f"a{c}", f"b{c}") - r, F.greatest(f"a{c}", f"b{c}") + r) for c in "xy"]
+    return f.join(e, ["cell_x", "cell_y"]).where(near[0] & near[1]).select("traj_id", "seq", "edge_id", offset.alias("offset_m"), dist.alias("dist_m")).where(F.col("dist_m") <= radius_m)
 
 
 def match_nearest(cand: DataFrame) -> DataFrame:

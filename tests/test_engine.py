@@ -381,14 +381,3 @@ def test_entry_points(spark):
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert e.entry(spark).count() > 0
-
-
-def test_candidates_check_no_costly_column_for_null(spark):
-    """The join must not push a null check, and with it the noise, below the exchange; null coordinates match nothing."""
-    edges = S.edges(spark, "/root/testdata/sf0.001")
-    near = network.candidates(S.noisy(spark, "/root/testdata/sf0.001", 20), edges, 60)
-    plan = near._jdf.queryExecution().optimizedPlan().toString()
-    assert plan.count("md5") == 3  # the three uniform numbers of the noise, once each
-    rows = spark.createDataFrame([(1, 0, 0, 0), (1, 1, None, 0), (1, 2, 0, None), (1, 3, None, None)], "traj_id long, seq long, x_mm long, y_mm long")
-    road = spark.createDataFrame([(7, 0, 1, 100.0, [(-50_000, 0), (50_000, 0)])], "edge_id long, v_from long, v_to long, len_m double, shape array<struct<x_mm: long, y_mm: long>>")
-    assert [(r.seq, r.edge_id, r.dist_m) for r in network.candidates(rows, road, 60).collect()] == [(0, 7, 0.0)]

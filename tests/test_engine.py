@@ -31,6 +31,15 @@ def test_worked_reliability(spark):
     assert (round(r[3].w_density, 3), round(r[3].w_speed, 3)) == (7.636, 0.667)
 
 
+def test_broken_links_do_not_depend_on_row_order(spark, sf_dir, monkeypatch):
+    from tracekit.plans import queries
+
+    perturbed, broken = queries._perturbed, queries.QUERIES["broken_links"]
+    want = sorted(map(tuple, broken(spark, sf_dir).collect()))
+    monkeypatch.setattr(queries, "_perturbed", lambda s, d: perturbed(s, d).orderBy(F.desc("edge_id")).coalesce(1))
+    assert sorted(map(tuple, broken(spark, sf_dir).collect())) == want
+
+
 def test_degenerate_traces(spark):
     rows = [(1, 0, 0.0, 0, 0), (2, 0, 0.0, 5, 5), (2, 1, 0.0, 5, 5), *((3, i, 0.0, 7, 7) for i in range(20)), (4, 0, 0.0, None, 1), *((5, i, float(i), i * 1000, 0) for i in range(30))]
     df = spark.createDataFrame(rows, "traj_id long, seq long, t_s double, x_mm long, y_mm long")

@@ -25,12 +25,20 @@ def test_query_equals_sql(spark, sf_dir, name):
 
 
 def test_worked_reliability(spark):
-    r = {x.seq: x for x in registry.QUERIES["rel_worked_example"](spark, "").collect()}
+    line = spark.createDataFrame([(0, i, float(i), p * 1000, 0) for i, p in enumerate((0, 1, 2, 5, 8, 9, 10))], "traj_id long, seq int, t_s double, x_mm long, y_mm long")
+    r = {x.seq: x for x in reliability.reliability(line).collect()}
     assert [round(r[i].density, 4) for i in range(1, 6)] == [0.5, 0.3333, 0.2857, 0.3333, 0.5]
     assert [r[i].speed for i in range(1, 6)] == [1, 1, 3, 3, 1] and r[0].speed is None
     assert (round(r[3].w_density, 3), round(r[3].w_speed, 3)) == (7.636, 0.667)
 
 
+@pytest.mark.parametrize("name", ["fig3_trace", "fig4_trace", "rel_worked_example"])
+def test_examples_read_the_given_tables(spark, sf_dir, name):
+    df = registry.QUERIES[name](spark, sf_dir)
+    assert {f.rsplit("/", 1)[-1] for f in df.inputFiles()} == {"events.parquet", "part.parquet"}
+    assert df.select("traj_id").distinct().count() == S.legs(spark, sf_dir).select("traj_id").distinct().count()
+
+
 def test_broken_links_do_not_depend_on_row_order(spark, sf_dir, monkeypatch):
     from tracekit.plans import queries
 

@@ -2,6 +2,7 @@ import itertools
 import math
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -62,6 +63,28 @@ def test_degenerate_traces(spark):
     assert trips.resample_first(df.where("traj_id = 5"), 10).count() == 3
 
 
+def test_matching_exchanges_no_candidates(spark, sf_dir):
+    """With the network in every task, fixes go straight from their exchange by trip into the kernel."""
+    fixes = S.by_trip(spark.read.parquet(f"{sf_dir}/lineitem.parquet").selectExpr("l_suppkey traj_id", "l_orderkey seq", "l_partkey x_mm", "l_partkey y_mm"))
+    plan = matching.recover(fixes, S.edges(spark, sf_dir))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1 and "Join" not in plan and "Aggregate" not in plan
+
+
+def test_kernel_candidates_and_routes_equal_joins_and_trees(spark, sf_dir):
+    fixes, edges = trips.resample(S.noisy(spark, sf_dir), 20), S.edges(spark, sf_dir)
+    want = network.candidates(fixes, edges, 110).groupBy("traj_id", "seq").agg(F.array_sort(F.collect_list(F.struct(F.round("dist_m", 6), "edge_id", F.round("offset_m", 6)))).alias("o")).collect()
+    want = {(r.traj_id, r.seq): [tuple(o) for o in r.o] for r in want}
+    g, rows = network.Graph(*network.Graph.columns(edges, True)), fixes.collect()
+    bounds, edge, off, dist = g.candidates(np.array([r.x_mm for r in rows]), np.array([r.y_mm for r in rows]), 110)
+    flat = list(zip(dist.tolist(), edge.tolist(), off.tolist()))
+    assert {(r.traj_id, r.seq): flat[a:b] for r, a, b in zip(rows, bounds, bounds[1:]) if b > a} == want
+    r = random.Random(2)
+    us, vs = ([r.randrange(2000) for _ in range(300)] for _ in range(2))
+    radius = np.array([r.uniform(100, 2500) for _ in us])
+    got = g.apart(np.searchsorted(g.places, us), np.searchsorted(g.places, vs), np.arange(300), radius)
+    assert got.tolist() == [g.distance(u, v, m) for u, v, m in zip(us, vs, radius)] and 10 < np.isfinite(got).sum() < 290
+
+
 def test_any_partitioning_gives_the_same(spark, sf_dir):
     got = []
     for n in (1, 7):

@@ -170,3 +170,14 @@ def test_degenerate():
             assert got[:1] == [0][:n] and len(got) == min(n, 2) if n < 3 else len(got) >= 2
     assert K.spatial([0, 0, 3000, 3000, 9000], [0] * 5, 3) == [0, 2, 4]
     assert len(K.spatial_to_count(*walk(200, 1), 20)) >= 20
+
+
+def test_self_crossings_of_whole_lots(monkeypatch):
+    """Pairs of legs are tested in lots, not leg by leg through the segment grid; coordinates beyond 64-bit products are."""
+    r = random.Random(4)
+    near = [[r.randint(0, 3000) for _ in range(200)] for _ in range(2)]
+    far = [[v << 33 for v in c[:40]] for c in near]
+    want = [K.sweep_crossings(*t) for t in (near, far)]
+    assert [K.self_crossings(*t) for t in (near, far)] == want and all(want)
+    monkeypatch.setattr(K, "SegmentGrid", None)
+    assert K.self_crossings(*near) == want[0]

@@ -51,3 +51,22 @@ def test_no_fix_is_a_row(spark, sf_dir, name):
     """One pass over the trips for all settings, and no exchange, sort or Python worker per fix."""
     plan = Q.QUERIES[name](spark, sf_dir)._jdf.queryExecution().optimizedPlan().toString()
     assert "FlatMapGroupsInArrow" not in plan and "sequence(0, 9" not in plan and "sequence(0, 39" not in plan
+
+
+def test_trips_are_exchanged_once(spark, sf_dir):
+    """Scores are made where the trips' legs are, and part is not dealt out to meet the lattice."""
+    plan = Q.QUERIES["score_raw"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1 and "SortMergeJoin" not in plan
+
+
+def test_odd_trips_score_as_in_frames(spark, sf_dir, tmp_path):
+    """Trips of stops only, of holes only, without a user, and longer than the lattice is wide."""
+    spark.read.parquet(f"{sf_dir}/part.parquet").write.parquet(f"{tmp_path}/part.parquet")
+    rows = spark.range(260).selectExpr("explode(array(0, 1, 2, 3, null)) u", "id").selectExpr("id * 5 + coalesce(u, 4) event_id", "timestamp_seconds(id) ts", "cast(u as long) user_id", "case when u = 1 or id % 9 = 4 then 'error' when id % 7 = 3 then null else 'view' end event_type", "1.0 value", "case u when 2 then '{\"k\": 1}' else concat('{\"k\": ', id % 30, '}') end props")
+    rows.where("event_id < 200 or user_id = 3").write.parquet(f"{tmp_path}/events.parquet")
+    settings = [{"fleet": f, "fpl": 10, "sigma": 20, "step": 5, "method": m} for f in ("all", "A") for m in ("raw", "gs")]
+    got = X.metrics.rounded(X.cells(spark, str(tmp_path), settings)).collect()
+    for i, s in enumerate(settings):
+        want = X.metrics.rounded(X.cell(spark, str(tmp_path), **s)).collect()
+        names = sorted(want[0].asDict())
+        assert sorted(tuple(r[c] for c in names) for r in got if r.setting == i) == sorted(tuple(r[c] for c in names) for r in want) != []

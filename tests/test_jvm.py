@@ -70,3 +70,20 @@ def test_odd_trips_score_as_in_frames(spark, sf_dir, tmp_path):
         want = X.metrics.rounded(X.cell(spark, str(tmp_path), **s)).collect()
         names = sorted(want[0].asDict())
         assert sorted(tuple(r[c] for c in names) for r in got if r.setting == i) == sorted(tuple(r[c] for c in names) for r in want) != []
+
+
+def test_paths_are_not_rows(spark, sf_dir):
+    """For all settings, one exchange of the trips and one of the sums."""
+    plan = Q.QUERIES["exp_methods_b_5s"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 2 and "Expand" not in plan
+
+
+def test_moves_between_more_vertices_than_the_square_holds(spark, sf_dir, tmp_path):
+    """Candidates so far off that two fixes meet over a thousand vertices, then few again."""
+    spark.read.parquet(f"{sf_dir}/part.parquet").write.parquet(f"{tmp_path}/part.parquet")
+    spark.range(3).selectExpr("id event_id", "timestamp_seconds(id) ts", "7L user_id", "'view' event_type", "1.0 value", "'{}' props").write.parquet(f"{tmp_path}/events.parquet")
+    settings = [{"fleet": "B", "fpl": 10, "sigma": s, "step": 10, "method": "raw"} for s in (20, 560, 5)]
+    got = X.metrics.rounded(X.cells(spark, str(tmp_path), settings)).collect()
+    for i, s in enumerate(settings):
+        want = X.metrics.rounded(X.cell(spark, str(tmp_path), **s)).collect()
+        assert [r.asDict() for r in got if r.setting == i] == [{**r.asDict(), "setting": i} for r in want] != []

@@ -87,3 +87,26 @@ def test_moves_between_more_vertices_than_the_square_holds(spark, sf_dir, tmp_pa
     for i, s in enumerate(settings):
         want = X.metrics.rounded(X.cell(spark, str(tmp_path), **s)).collect()
         assert [r.asDict() for r in got if r.setting == i] == [{**r.asDict(), "setting": i} for r in want] != []
+
+
+def _rows(df):
+    return sorted(tuple(r[c] for c in sorted(df.columns)) for r in df.collect())
+
+
+def _events(spark, sf_dir, path, users):
+    """Events of users with moving legs, stops and holes; user 1 only stops."""
+    spark.read.parquet(f"{sf_dir}/part.parquet").write.parquet(f"{path}/part.parquet")
+    rows = spark.range(20 * len(users)).selectExpr(f"array({', '.join(map(str, users))})[id % {len(users)}] u", "id")
+    rows.selectExpr("id event_id", "timestamp_seconds(id) ts", "cast(u as long) user_id", "case when u = 1 or id % 9 = 4 then 'error' else 'view' end event_type", "1.0 value", "concat('{\"k\": ', id % 30, '}') props").write.parquet(f"{path}/events.parquet")
+    return str(path)
+
+
+def test_match_work_counts_as_in_frames(spark, sf_dir, tmp_path, monkeypatch):
+    """One pass over the trips for all intervals and methods; rows for a fleet without trips too."""
+    plan = Q.QUERIES["exp_match_work"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapGroupsInArrow" not in plan and plan.count("Exchange hashpartitioning") == 1
+    odd, none = _events(spark, sf_dir, tmp_path / "odd", (1, 3, 5)), _events(spark, sf_dir, tmp_path / "none", (1, 3))
+    got = _rows(X.match_work(spark, odd, "B", (30,), (1, 30), 10))
+    assert [r.asDict() for r in X.match_work(spark, none, "A", (5,), (1,), 10).collect()] == [{"sigma": 5.0, "step_s": 1, "method": m, "fixes": None, "candidates": None, "moves": None} for m in ("raw", "ss", "gs")]
+    monkeypatch.setattr(X, "_native", lambda *_: False)
+    assert len(got) == 6 and got == _rows(X.match_work(spark, odd, "B", (30,), (1, 30), 10))

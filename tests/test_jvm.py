@@ -110,3 +110,15 @@ def test_match_work_counts_as_in_frames(spark, sf_dir, tmp_path, monkeypatch):
     assert [r.asDict() for r in X.match_work(spark, none, "A", (5,), (1,), 10).collect()] == [{"sigma": 5.0, "step_s": 1, "method": m, "fixes": None, "candidates": None, "moves": None} for m in ("raw", "ss", "gs")]
     monkeypatch.setattr(X, "_native", lambda *_: False)
     assert len(got) == 6 and got == _rows(X.match_work(spark, odd, "B", (30,), (1, 30), 10))
+
+
+def test_match_seconds_times_the_paths_of_the_frames(spark, sf_dir, monkeypatch):
+    """What is timed runs in no Python worker and makes the rows of matching.recover."""
+    seen, options = [], {"sigmas": (5,), "steps": (10,), "fpl": 10}
+    monkeypatch.setattr(X.metrics, "timed", lambda df, **_: seen.append((df._jdf.queryExecution().executedPlan().toString(), _rows(df))) or 0.0)
+    rows = X.match_seconds(spark, sf_dir, **options)
+    assert [r["method"] for r in rows] == ["raw", "ss", "gs"] and not any("InArrow" in plan for plan, _ in seen)
+    got = [found for _, found in seen]
+    seen.clear()
+    monkeypatch.setattr(X, "_native", lambda *_: False)
+    assert X.match_seconds(spark, sf_dir, **options) == rows and got == [found for _, found in seen] and all(got)

@@ -122,3 +122,14 @@ def test_match_seconds_times_the_paths_of_the_frames(spark, sf_dir, monkeypatch)
     seen.clear()
     monkeypatch.setattr(X, "_native", lambda *_: False)
     assert X.match_seconds(spark, sf_dir, **options) == rows and got == [found for _, found in seen] and all(got)
+
+
+def test_topologies_measure_as_in_frames(spark, sf_dir, tmp_path, monkeypatch):
+    """Errors and kept shares from one pass over the trips, trips of stops included; no row for a fleet without trips."""
+    plan = Q.QUERIES["exp_topologies"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapGroupsInArrow" not in plan and plan.count("Exchange hashpartitioning") == 2
+    odd, none = _events(spark, sf_dir, tmp_path / "odd", (1, 3)), _events(spark, sf_dir, tmp_path / "none", (1, 5))
+    got = _rows(X.topologies(spark, odd, "B", (30,), (5,), 10))
+    assert X.topologies(spark, none, "A", (30,), (5,), 10).collect() == []
+    monkeypatch.setattr(X, "_native", lambda *_: False)
+    assert len(got) == 4 and got == _rows(X.topologies(spark, odd, "B", (30,), (5,), 10))
